@@ -9,8 +9,8 @@ Queries are read in blocks of bounded size, one broadcast and one pass over the
 among the block's own vectors gives every query a score that its k-th best reaches at least; it starts the pruning.
 
 Components become floor(1024 * x).  Defined cases: vectors that are null or hold a null or non-finite component, and
-null ids, take no part; an empty vector scores 0 everywhere, shorter vectors count as filled with zeros; fewer
-than k candidates give all; ties go to the smaller id; a repeated row is a candidate like any other (rows with
+null ids, take no part; an empty vector scores 0 everywhere, shorter vectors count as filled with zeros; scores outside 64 bits are
+cut to their limits; fewer than k candidates give all; ties go to the smaller id; a repeated row is a candidate like any other (rows with
 the query's own id never are) and a repeated query id is asked once, with its first vector in order; an empty table gives
 no rows; further columns are ignored.
 """
@@ -103,7 +103,7 @@ def k_best(queries, query_ids, vectors, ids, floor, k) -> list[tuple[int, int, i
             take = sorted(range(len(s)), key=lambda j: (-s[j], v[j]))[:k]
         else:
             take = best_of(s, v, k)
-        out += [(int(query_ids[i]), int(v[j]), int(s[j])) for j in take]
+        out += [(int(query_ids[i]), int(v[j]), max(-(2**63), min(2**63 - 1, int(s[j])))) for j in take]
     return out
 
 

@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 from rowbridge.llm.common import crc_mod, table
 from rowbridge.llm.ngrams import char_ngrams, row_sums, sigmoid
 
-SIZES, BITS = (2, 3, 4), 18
+SIZES, BITS = (3, 4, 5), 18
 
 
 def training_sample(docs: DataFrame, labels: DataFrame, label: str, max_per_class: int, classes: list[int]) -> DataFrame:
@@ -48,12 +48,13 @@ def gathered(sample: DataFrame, sizes: tuple[int, ...], bits: int) -> tuple[np.n
     return np.array([r.y for r in rows], float), np.cumsum([0, *map(len, lists)]), np.concatenate([np.zeros(0, np.uint32), *lists])
 
 
-def fit_nb_linear(y: np.ndarray, starts: np.ndarray, flat: np.ndarray, bits: int, steps: int = 60, reg: float = 1e-3, rate: float = 0.01) -> tuple[np.ndarray, float]:
+def fit_nb_linear(y: np.ndarray, starts: np.ndarray, flat: np.ndarray, bits: int, steps: int = 60, reg: float = 1e-2, rate: float = 0.01) -> tuple[np.ndarray, float]:
     """Weights already multiplied by the log-count ratios, and the intercept at balanced classes."""
     size, lengths = 1 << bits, np.diff(starts)
     of_toxic = np.repeat(y, lengths)
-    p, q = 1 + np.bincount(flat, of_toxic, size), 1 + np.bincount(flat, 1 - of_toxic, size)
-    ratio = np.log(p / p.sum()) - np.log(q / q.sum())
+    # Shares of documents that have a feature, as features are present or absent.
+    toxic, clean = y.sum(), len(y) - y.sum()
+    ratio = np.log((np.bincount(flat, of_toxic, size) + 1) / (toxic + 2)) - np.log((np.bincount(flat, 1 - of_toxic, size) + 1) / (clean + 2))
     scaled = ratio[flat]
     balance = np.where(y == 1, 0.5 / y.mean(), 0.5 / (1 - y.mean())) / len(y)
     w, m, v, bias = np.zeros(size), np.zeros(size), np.zeros(size), 0.0
@@ -75,8 +76,8 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, max_per_class: int = 2000,
     if not len(flat) or y.min() == y.max():
         return np.zeros(1 << bits), prior
     weights, bias = fit_nb_linear(y, starts, flat, bits)
-    # Balanced classes were fitted; half of the prior is put back, so that a text without evidence is clean.
-    return weights, bias + min(0.0, prior) / 2
+    # Balanced classes were fitted; a part of the prior is put back, so that a text without evidence is clean.
+    return weights, bias + min(0.0, prior) / 4
 
 
 def score_toxicity(spark: SparkSession, docs: DataFrame, model: tuple[np.ndarray, float], sizes: tuple[int, ...] = SIZES, bits: int = BITS) -> DataFrame:
