@@ -15,8 +15,12 @@ There each set is judged: similar sets share at least `need` signatures, so one
 partner, and any need - 1 may be ignored.  The most frequent are, which takes common passages out.
 
 Within a signature's group every set is checked against one hub, the set with the most company, so copies and near
-copies make as many pairs as members.  Only groups that the resulting components leave split are checked again, across
-components.  Similarities are exact counts on the sets.
+copies make as many pairs as members; those that the hub does not take are checked against a second one.  What is
+left are pairs across components within a group.  For these every member is written as its difference from the
+hub: two members differ by the difference of their differences, so a member x that is not similar to the hub and a
+member m can be similar only if they share over percent / (100 + percent) of m's difference, and from the place of a first common
+element in rarity order follows how many can be common at most.  So members join on rare differences, not on what the
+group has in common.  Similarities are exact counts on the sets.
 
 Equal sets are one entity (64-bit key; two different sets of one key have probability 2**-64 a pair).
 
@@ -33,7 +37,7 @@ import math
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from rowbridge.llm.common import staged, table, text_bytes
@@ -284,7 +288,7 @@ GROUPED_DDL = "kind string, sig long, x long, y long, nx int, ny int"
 
 
 def hubs_of(percent: int):
-    """Of one hash range: (hub, member) pairs of sizes that can be similar (kind p) and the members of groups of three or more (kind g)."""
+    """Of one hash range: (hub, member) pairs of sizes that can be similar (kind p) and the members x of groups of three or more, with the hub y and the company ny (kind g)."""
 
     def run(t: pa.Table) -> pa.Table:
         rows = t.to_pylist()
@@ -298,7 +302,7 @@ def hubs_of(percent: int):
         last = np.concatenate([(sig[1:] != sig[:-1]) | (key[1:] != key[:-1]), [True]])
         sig, key, size, company = sig[last], key[last], size[last], company[last]
         order = np.lexsort((-key, company, sig))
-        sig, key, size = sig[order], key[order], size[order]
+        sig, key, size, company = sig[order], key[order], size[order], company[order]
         first = np.flatnonzero(np.concatenate([[True], sig[1:] != sig[:-1]]))
         count = np.diff(np.append(first, len(sig)))
         hub = np.repeat(first + count - 1, count)
@@ -309,7 +313,7 @@ def hubs_of(percent: int):
         many = np.flatnonzero(np.repeat(count, count) > 2)
         batches = [
             pa.RecordBatch.from_arrays([pa.array(["p"] * len(at), pa.string()), pa.array(np.zeros(len(at), np.int64)), pa.array(low[at]), pa.array(high[at]), pa.array(np.zeros(len(at), np.int32)), pa.array(np.zeros(len(at), np.int32))], names=list(GROUPED)),
-            pa.RecordBatch.from_arrays([pa.array(["g"] * len(many), pa.string()), pa.array(sig[many].astype(np.int64)), pa.array(key[many]), pa.array(np.zeros(len(many), np.int64)), pa.array(size[many]), pa.array(np.zeros(len(many), np.int32))], names=list(GROUPED)),
+            pa.RecordBatch.from_arrays([pa.array(["g"] * len(many), pa.string()), pa.array(sig[many].astype(np.int64)), pa.array(key[many]), pa.array(key[hub[many]]), pa.array(size[many]), pa.array(np.minimum(company[many], 2**31 - 128).astype(np.int32))], names=list(GROUPED)),
         ]
         return pa.Table.from_batches(batches, schema=pa.schema(GROUPED))
 
@@ -347,6 +351,54 @@ def verified(spark: SparkSession, docs: DataFrame, first: DataFrame, pairs: Data
     return both.filter(common * 100 >= (F.size("sx") + F.size("sy") - common) * percent).select(F.col("x").alias("a"), F.col("y").alias("b"))
 
 
+def split_groups(spark: SparkSession, groups: DataFrame, comps: DataFrame) -> DataFrame:
+    """(sig, x, hub, nx, company, comp, hub_comp) of the groups whose members are in more than one component."""
+    at = groups.join(comps.withColumnRenamed("v", "x"), "x", "left").withColumn("comp", F.coalesce("comp", "x"))
+    at = staged(spark, at, "group-components")
+    split = at.groupBy("sig").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.max(F.when(F.col("x") == F.col("hub"), F.col("comp"))).alias("hub_comp")).filter("lo <> hi")
+    split = staged(spark, split.select("sig", "hub_comp"), "split-groups")
+    return staged(spark, at.join(split, "sig"), "open-groups")
+
+
+def fitting(a: str, b: str, percent: int):
+    return F.least(a, b).cast("long") * 100 >= F.greatest(a, b).cast("long") * percent
+
+
+def second_star(spark: SparkSession, docs: DataFrame, sets: DataFrame, open_: DataFrame, percent: int, width: int) -> DataFrame:
+    """(x, y): members outside the hub's component with the one among them that has most company."""
+    outside = open_.filter(F.col("comp") != F.col("hub_comp")).select("sig", "x", "nx", "comp", "company")
+    hubs = staged(spark, outside.groupBy("sig").agg(F.max(F.struct("company", "x", "nx", "comp")).alias("h")).select("sig", F.col("h.x").alias("h"), F.col("h.nx").alias("nh"), F.col("h.comp").alias("hc")), "second-hubs")
+    met = outside.join(hubs, "sig").filter((F.col("comp") != F.col("hc")) & fitting("nx", "nh", percent))
+    return met.select(F.least("x", "h").alias("x"), F.greatest("x", "h").alias("y")).distinct()
+
+
+def across_by_differences(spark: SparkSession, docs: DataFrame, sets: DataFrame, open_: DataFrame, percent: int, width: int) -> DataFrame:
+    """(x, y): members of a hub's groups, of different components, whose differences from the hub leave a similarity possible.
+
+    With D the difference of a member from the hub h, |x + m| the sum of sizes and t the allowed difference for that sum:
+    similar x and m share at least (|Dx| + |Dm| - t(x, m)) / 2 elements of their differences.
+    """
+    members = staged(spark, open_.filter(F.col("x") != F.col("hub")).select("hub", "x", "nx", "comp", "hub_comp").distinct(), "hub-members")
+    ends = members.select(F.col("hub").alias("key")).union(members.select(F.col("x").alias("key"))).distinct()
+    whole = staged(spark, sets_of(docs, sets.join(ends, "key").select("doc_id", "key"), width), "open-sets").dropDuplicates(["key"])
+    whole = staged(spark, whole, "open-sets-once")
+    near = staged(spark, members.join(whole.select(F.col("key").alias("x"), F.col("s").alias("sx")), "x"), "open-members")
+    both = near.join(whole.select(F.col("key").alias("hub"), F.col("s").alias("sh")), "hub")
+    differ = F.concat(F.array_except("sh", "sx"), F.array_except("sx", "sh"))
+    each = both.select("hub", "x", "nx", "comp", "hub_comp", differ.alias("d")).select("hub", "x", "nx", "comp", "hub_comp", F.size("d").alias("nd"), F.explode("d").alias("e"))
+    each = staged(spark, each, "differences")
+    often = staged(spark, each.groupBy("hub", "e").agg(F.count("*").alias("often")), "difference-counts")
+    order = Window.partitionBy("hub", "x").orderBy("often", "e")
+    placed = each.join(often, ["hub", "e"]).withColumn("at", F.row_number().over(order)).filter("often > 1")
+    placed = staged(spark, placed, "placed-differences")
+    m = placed.filter(F.col("at") <= F.col("nd") - F.floor(F.col("nd") * percent / (100 + percent))).select("hub", "e", "x", "nx", "comp", "nd", "at")
+    o = placed.filter(F.col("comp") != F.col("hub_comp")).select("hub", "e", F.col("x").alias("y"), F.col("nx").alias("ny"), F.col("comp").alias("comp2"), F.col("nd").alias("nd2"), F.col("at").alias("at2"))
+    allowed = F.floor((F.col("nx").cast("long") + F.col("ny")) * (100 - percent) / (100 + percent))
+    possible = 2 * (1 + F.least(F.col("nd") - F.col("at"), F.col("nd2") - F.col("at2"))) >= F.col("nd") + F.col("nd2") - allowed
+    met = m.join(o, ["hub", "e"]).filter((F.col("comp") != F.col("comp2")) & possible & fitting("nx", "ny", percent))
+    return met.select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).distinct()
+
+
 def unreliable_pairs(spark: SparkSession, docs: DataFrame, weak: DataFrame, percent: int, width: int, block: int = 500) -> DataFrame | None:
     """(x, y) of each set in weak(key, doc_id) with every similar set, by a scan of all documents a block of sets; such sets are about one in 10**9."""
     found = None
@@ -400,19 +452,17 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, percent: int = 75, wid
     links = staged(spark, verified(spark, docs, sets, pairs, percent, width), "links")
     comps = components(spark, links)
 
-    # Groups that the hubs' links leave in several components: all pairs across these, none within.
-    at = grouped.filter("kind = 'g'").select("sig", "x", "nx").join(comps.withColumnRenamed("v", "x"), "x", "left").withColumn("comp", F.coalesce("comp", "x"))
-    at = staged(spark, at, "group-components")
-    split = at.groupBy("sig").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select("sig")
-    open_ = staged(spark, at.join(split, "sig"), "open-groups")
-    left, right = open_.select("sig", "x", "nx", "comp"), open_.select("sig", F.col("x").alias("y"), F.col("nx").alias("ny"), F.col("comp").alias("comp2"))
-    fits = (F.least("nx", "ny") * 100 >= F.greatest("nx", "ny") * percent) & (F.col("x") < F.col("y")) & (F.col("comp") != F.col("comp2"))
-    across = left.join(right, "sig").filter(fits).select("x", "y").distinct()
-    across = staged(spark, across.join(pairs, ["x", "y"], "left_anti"), "pairs-across")
-    if not across.isEmpty():
-        more_links = staged(spark, verified(spark, docs, sets, across, percent, width), "links-across")
-        if not more_links.isEmpty():
-            comps = components(spark, links.union(more_links))
+    # Groups that the hubs' links leave in several components.
+    groups = grouped.filter("kind = 'g'").select("sig", "x", F.col("y").alias("hub"), "nx", F.col("ny").alias("company"))
+    for step in (second_star, across_by_differences):
+        open_ = split_groups(spark, groups, comps)
+        more = staged(spark, step(spark, docs, sets, open_, percent, width).join(pairs, ["x", "y"], "left_anti"), "more-pairs")
+        if not more.isEmpty():
+            fresh = staged(spark, verified(spark, docs, sets, more, percent, width), "more-links")
+            pairs = pairs.unionByName(more)
+            if not fresh.isEmpty():
+                links = links.unionByName(fresh)
+                comps = components(spark, links)
 
     linked = comps.withColumnRenamed("v", "key").join(sets, "key")
     names = linked.groupBy("comp").agg(F.min("doc_id").alias("component_id"))
