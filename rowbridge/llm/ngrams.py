@@ -26,8 +26,11 @@ def char_ngrams(text: str | None, sizes: tuple[int, ...], bits: int) -> np.ndarr
 
 def row_sums(values: np.ndarray, starts: np.ndarray) -> np.ndarray:
     """Sums of the runs that begin at starts (one longer than the rows); empty runs give 0."""
-    sums = np.concatenate([[0.0], np.cumsum(values)])
-    return sums[starts[1:]] - sums[starts[:-1]]
+    full = starts[1:] > starts[:-1]
+    out = np.zeros(len(starts) - 1)
+    if full.any():
+        out[full] = np.add.reduceat(values, starts[:-1][full], dtype=np.float64)
+    return out
 
 
 def sigmoid(x):

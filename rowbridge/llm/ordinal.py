@@ -47,13 +47,13 @@ def fit_ordinal(y: np.ndarray, starts: np.ndarray, flat: np.ndarray, weight: np.
     free = np.zeros(grades - 1)
     fm, fv = np.zeros_like(free), np.zeros_like(free)
     for step in range(1, steps + 1):
-        z, cuts = row_sums(w[flat], starts) * scale, cut_points(free)
+        z, cuts = row_sums(w.astype(np.float32)[flat], starts) * scale, cut_points(free)
         low = np.where(y == 0, 0.0, sigmoid(cuts[np.maximum(y - 1, 0)] - z))
         high = np.where(y == grades - 1, 1.0, sigmoid(cuts[np.minimum(y, grades - 2)] - z))
         mass = np.maximum(high - low, 1e-9)
         # d(-log mass): each sigmoid's slope is s(1-s).
         d_low, d_high = low * (1 - low) / mass * weight, high * (1 - high) / mass * weight
-        grad = np.bincount(flat, np.repeat((d_high - d_low) * scale, lengths), size) + reg * w
+        grad = np.bincount(flat, np.repeat(((d_high - d_low) * scale).astype(np.float32), lengths), size) + reg * w
         at_cut = np.bincount(np.maximum(y - 1, 0), np.where(y > 0, d_low, 0), grades - 1)[: grades - 1] - np.bincount(np.minimum(y, grades - 2), np.where(y < grades - 1, d_high, 0), grades - 1)[: grades - 1]
         tail = np.cumsum(at_cut[::-1])[::-1]
         free_grad = np.concatenate([[tail[0]], tail[1:] * np.exp(free[1:])])
@@ -64,7 +64,7 @@ def fit_ordinal(y: np.ndarray, starts: np.ndarray, flat: np.ndarray, weight: np.
     return w, cut_points(free)
 
 
-def fit_quality(docs: DataFrame, labels: DataFrame, max_per_class: int = 1500, sizes: tuple[int, ...] = SIZES, bits: int = BITS) -> tuple[np.ndarray, np.ndarray]:
+def fit_quality(docs: DataFrame, labels: DataFrame, max_per_class: int = 1000, sizes: tuple[int, ...] = SIZES, bits: int = BITS) -> tuple[np.ndarray, np.ndarray]:
     train = graded(labels).filter(crc_mod("doc_id", 5) != 0)
     counts = {r.grade: r["count"] for r in train.groupBy("grade").count().collect()}
     y, starts, flat = gathered(training_sample(docs, train, "grade", max_per_class, list(range(GRADES))), sizes, bits)

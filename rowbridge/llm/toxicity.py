@@ -43,31 +43,31 @@ def gathered(sample: DataFrame, sizes: tuple[int, ...], bits: int) -> tuple[np.n
             texts = b.column("text").to_pylist()
             yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), b.column("y").cast(pa.int32()), pa.array([char_ngrams(t, sizes, bits).tobytes() for t in texts], pa.binary())], names=["doc_id", "y", "f"])
 
-    rows = sorted(sample.mapInArrow(extract, "doc_id long, y int, f binary").collect(), key=lambda r: (r.doc_id, r.y, bytes(r.f)))
-    lists = [np.frombuffer(r.f, np.uint32) for r in rows]
-    return np.array([r.y for r in rows], float), np.cumsum([0, *map(len, lists)]), np.concatenate([np.zeros(0, np.uint32), *lists])
+    found = sample.mapInArrow(extract, "doc_id long, y int, f binary").toArrow().sort_by([("doc_id", "ascending"), ("y", "ascending")])
+    lists = [np.frombuffer(f.as_buffer(), np.uint32).astype(np.int32) for f in found.column("f")]
+    return found.column("y").to_numpy().astype(float), np.cumsum([0, *map(len, lists)]), np.concatenate([np.zeros(0, np.int32), *lists])
 
 
 def fit_nb_linear(y: np.ndarray, starts: np.ndarray, flat: np.ndarray, bits: int, steps: int = 60, reg: float = 1e-2, rate: float = 0.01) -> tuple[np.ndarray, float]:
     """Weights already multiplied by the log-count ratios, and the intercept at balanced classes."""
     size, lengths = 1 << bits, np.diff(starts)
-    of_toxic = np.repeat(y, lengths)
+    of_toxic = np.repeat(y.astype(np.float32), lengths)
     # Shares of documents that have a feature, as features are present or absent.
     toxic, clean = y.sum(), len(y) - y.sum()
     ratio = np.log((np.bincount(flat, of_toxic, size) + 1) / (toxic + 2)) - np.log((np.bincount(flat, 1 - of_toxic, size) + 1) / (clean + 2))
-    scaled = ratio[flat]
+    scaled = ratio.astype(np.float32)[flat]
     balance = np.where(y == 1, 0.5 / y.mean(), 0.5 / (1 - y.mean())) / len(y)
     w, m, v, bias = np.zeros(size), np.zeros(size), np.zeros(size), 0.0
     for step in range(1, steps + 1):
-        error = (sigmoid(row_sums(scaled * w[flat], starts) + bias) - y) * balance
-        grad = np.bincount(flat, np.repeat(error, lengths) * scaled, size) + reg * w
+        error = (sigmoid(row_sums(scaled * w.astype(np.float32)[flat], starts) + bias) - y) * balance
+        grad = np.bincount(flat, np.repeat(error.astype(np.float32), lengths) * scaled, size) + reg * w
         m, v = 0.9 * m + 0.1 * grad, 0.999 * v + 0.001 * grad * grad
         w -= rate * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-6)
         bias -= 0.1 * error.sum()
     return w * ratio, bias
 
 
-def fit_toxicity(docs: DataFrame, labels: DataFrame, max_per_class: int = 2000, sizes: tuple[int, ...] = SIZES, bits: int = BITS) -> tuple[np.ndarray, float]:
+def fit_toxicity(docs: DataFrame, labels: DataFrame, max_per_class: int = 1000, sizes: tuple[int, ...] = SIZES, bits: int = BITS) -> tuple[np.ndarray, float]:
     train = labels.filter("toxic IS NOT NULL AND doc_id IS NOT NULL").filter(crc_mod("doc_id", 5) != 0)
     counts = {r.toxic: r["count"] for r in train.groupBy("toxic").count().collect()}
     toxic, clean = counts.get(1, 0), counts.get(0, 0)
