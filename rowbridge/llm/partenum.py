@@ -237,29 +237,33 @@ def shared_only(table_: pa.Table) -> pa.Table:
         for i, r in enumerate(rows):
             at = by[cuts[i] : cuts[i + 1]]
             if len(at):
-                out.append((r["chunk"], "r", r["chunk"], sig[at].tobytes(), owner[at].tobytes(), np.minimum(times[at], 2**31 - 1).astype(np.int32).tobytes(), None))
+                step = np.diff(sig[at], prepend=sig[at[:1]])
+                wide = bool((step >> np.uint64(32)).any())
+                # Frequencies only order signatures; all from 65,535 on rank alike.
+                out.append((r["chunk"], "r", r["chunk"], sig[at[:1]].tobytes(), step.astype(np.uint64 if wide else np.uint32).tobytes(), owner[at].astype(np.uint16 if owner[at].max() <= 0xFFFF else np.uint32).tobytes(), np.minimum(times[at], 65535).astype(np.uint16).tobytes()))
     return pa.Table.from_batches([packed(BLOCK, out)])
 
 
 def judged(buckets: int):
-    """Of one chunk: sets that share enough signatures, with the rarest of these, by hash range (kind k); sets with too few signatures to rely on (kind f)."""
+    """Of one chunk: sets that share enough signatures, with the rarest of these, by hash range (kind k); sets with too few signatures to rely on (kind f); documents passed on (kind m)."""
 
     def run(t: pa.Table) -> pa.Table:
         rows = t.to_pylist()
+        out = [tuple(r[c] for c in BLOCK) for r in rows if r["kind"] == "m"]
         mine = next((r for r in rows if r["kind"] == "e"), None)
         if mine is None:
-            return pa.Table.from_batches([packed(BLOCK, [])])
+            return pa.Table.from_batches([packed(BLOCK, out)])
         chunk = mine["chunk"]
         key, need, size = np.frombuffer(mine["a"], np.int64), np.frombuffer(mine["b"], np.int32), np.frombuffer(mine["c"], np.int32)
-        out = []
         weak = np.unique(key[need < 1])
         if len(weak):
             out.append((-1, "f", chunk, weak.tobytes(), None, None, None))
         back = [r for r in rows if r["kind"] == "r"]
         if back:
-            sig = np.concatenate([np.frombuffer(r["a"], np.uint64) for r in back])
-            owner = np.concatenate([np.frombuffer(r["b"], np.uint32) for r in back])
-            times = np.concatenate([np.frombuffer(r["c"], np.int32) for r in back])
+            times = [np.frombuffer(r["d"], np.uint16) for r in back]
+            sig = np.concatenate([np.frombuffer(r["a"], np.uint64)[0] + np.cumsum(np.frombuffer(r["b"], np.uint32 if len(r["b"]) == 4 * len(n) else np.uint64), dtype=np.uint64) for r, n in zip(back, times, strict=True)])
+            owner = np.concatenate([np.frombuffer(r["c"], np.uint16 if len(r["c"]) == 2 * len(n) else np.uint32).astype(np.int64) for r, n in zip(back, times, strict=True)])
+            times = np.concatenate(times)
             shared = np.bincount(owner, minlength=len(key))
             alive = shared[owner] >= need[owner]
             sig, owner, times = sig[alive], owner[alive], times[alive]
@@ -378,19 +382,22 @@ def across_by_differences(spark: SparkSession, docs: DataFrame, sets: DataFrame,
     With D the difference of a member from the hub h, |x + m| the sum of sizes and t the allowed difference for that sum:
     similar x and m share at least (|Dx| + |Dm| - t(x, m)) / 2 elements of their differences.
     """
-    members = staged(spark, open_.filter(F.col("x") != F.col("hub")).select("hub", "x", "nx", "comp", "hub_comp").distinct(), "hub-members")
+    members = open_.filter(F.col("x") != F.col("hub")).select("hub", "x", "nx", "comp", "hub_comp").distinct()
+    several = members.groupBy("hub").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select("hub")
+    members = staged(spark, staged(spark, members, "hub-members").join(staged(spark, several, "open-hubs"), "hub", "left_semi"), "open-hub-members")
     ends = members.select(F.col("hub").alias("key")).union(members.select(F.col("x").alias("key"))).distinct()
     whole = staged(spark, sets_of(docs, sets.join(ends, "key").select("doc_id", "key"), width), "open-sets").dropDuplicates(["key"])
     whole = staged(spark, whole, "open-sets-once")
     near = staged(spark, members.join(whole.select(F.col("key").alias("x"), F.col("s").alias("sx")), "x"), "open-members")
     both = near.join(whole.select(F.col("key").alias("hub"), F.col("s").alias("sh")), "hub")
     differ = F.concat(F.array_except("sh", "sx"), F.array_except("sx", "sh"))
-    each = both.select("hub", "x", "nx", "comp", "hub_comp", differ.alias("d")).select("hub", "x", "nx", "comp", "hub_comp", F.size("d").alias("nd"), F.explode("d").alias("e"))
+    each = both.select("hub", "x", differ.alias("d")).select("hub", "x", F.size("d").alias("nd"), F.explode("d").alias("e"))
     each = staged(spark, each, "differences")
-    often = staged(spark, each.groupBy("hub", "e").agg(F.count("*").alias("often")), "difference-counts")
-    order = Window.partitionBy("hub", "x").orderBy("often", "e")
-    placed = each.join(often, ["hub", "e"]).withColumn("at", F.row_number().over(order)).filter("often > 1")
-    placed = staged(spark, placed, "placed-differences")
+    # What one member alone has cannot be common: it only takes the first places.
+    often = staged(spark, each.groupBy("hub", "e").agg(F.count("*").alias("often")).filter("often > 1"), "difference-counts")
+    own = Window.partitionBy("hub", "x")
+    placed = each.join(often, ["hub", "e"]).withColumn("at", F.col("nd") - F.count("*").over(own) + F.row_number().over(own.orderBy("often", "e")))
+    placed = staged(spark, placed.select("hub", "x", "e", "nd", "at").join(members, ["hub", "x"]), "placed-differences")
     m = placed.filter(F.col("at") <= F.col("nd") - F.floor(F.col("nd") * percent / (100 + percent))).select("hub", "e", "x", "nx", "comp", "nd", "at")
     o = placed.filter(F.col("comp") != F.col("hub_comp")).select("hub", "e", F.col("x").alias("y"), F.col("nx").alias("ny"), F.col("comp").alias("comp2"), F.col("nd").alias("nd2"), F.col("at").alias("at2"))
     allowed = F.floor((F.col("nx").cast("long") + F.col("ny")) * (100 - percent) / (100 + percent))
@@ -429,9 +436,8 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, percent: int = 75, wid
     docs = docs.select("doc_id", "text")
     buckets = max(64, math.ceil(text_bytes(docs, "text") / block_bytes))
     blocks = signed_blocks(docs, percent, buckets, width)
-    answers = staged(spark, blocks.groupBy("grp").applyInArrow(shared_only, BLOCK_DDL), "signatures", by=["kind"])
-    kept = answers.filter("kind <> 'm'").groupBy("chunk").applyInArrow(judged(buckets), BLOCK_DDL)
-    kept = staged(spark, kept, "kept-signatures", by=["kind"])
+    answers = blocks.groupBy("grp").applyInArrow(shared_only, BLOCK_DDL)
+    kept = staged(spark, answers.groupBy("chunk").applyInArrow(judged(buckets), BLOCK_DDL), "kept-signatures", by=["kind"])
     grouped = staged(spark, kept.filter("kind = 'k'").groupBy("grp").applyInArrow(hubs_of(percent), GROUPED_DDL), "groups", by=["kind"])
 
     def members(batches):
@@ -439,7 +445,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, percent: int = 75, wid
             for ids, keys, sizes, known in zip(*(b.column(c).to_pylist() for c in "abcd"), strict=True):
                 yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(ids, np.int64), mask=np.frombuffer(known, np.uint8) == 0), pa.array(np.frombuffer(keys, np.int64)), pa.array(np.frombuffer(sizes, np.int32).astype(np.int64))], names=["doc_id", "key", "n_shingles"])
 
-    docs_of = staged(spark, answers.filter("kind = 'm'").select("a", "b", "c", "d").mapInArrow(members, "doc_id long, key long, n_shingles long"), "members")
+    docs_of = staged(spark, kept.filter("kind = 'm'").select("a", "b", "c", "d").mapInArrow(members, "doc_id long, key long, n_shingles long"), "members")
     sets = staged(spark, docs_of.filter("n_shingles > 0").groupBy("key").agg(F.min("doc_id").alias("doc_id")), "sets-first")
 
     pairs = grouped.filter("kind = 'p'").select("x", "y").distinct()
