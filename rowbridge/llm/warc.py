@@ -133,34 +133,41 @@ def read_warc(spark: SparkSession, out_dir: str, keep_payload: bool = True) -> D
     """All records of the committed files; digests are computed again and compared."""
 
     def parse(batches):
+        from pyarrow import fs
+
+        store, root = fs.FileSystem.from_uri(out_dir)
         for batch in batches:
-            for path, content in zip(batch.column("path").to_pylist(), batch.column("content"), strict=True):
+            for name, size in zip(batch.column("file").to_pylist(), batch.column("bytes").to_pylist(), strict=True):
                 rows = []
-                for at, h, block in members(memoryview(content.as_buffer())):
-                    http, _, body = block.partition(b"\r\n\r\n")
-                    length = int(re.search(rb"Content-Length: (\d+)", http)[1])
-                    digest, kind = h["WARC-Payload-Digest"].removeprefix("sha1:"), h["WARC-Type"]
-                    ok = base32_sha1(block) == h["WARC-Block-Digest"].removeprefix("sha1:") and (kind == "revisit" or base32_sha1(body) == digest and len(body) == length)
-                    rows.append((h.get("WARC-Row-Key"), h["WARC-Target-URI"], length, digest, kind, h.get("WARC-Refers-To-Row-Key"), path.rpartition("/")[2], at, ok, body if keep_payload and kind == "response" else None))
-                    if len(rows) == 2000:
-                        yield packed(rows)
-                        rows = []
+                with store.open_input_stream(f"{root}/{name}") as stream:
+                    for at, h, block in members(stream, name, size):
+                        http, _, body = block.partition(b"\r\n\r\n")
+                        length = int(re.search(rb"Content-Length: (\d+)", http)[1])
+                        digest, kind = h["WARC-Payload-Digest"].removeprefix("sha1:"), h["WARC-Type"]
+                        ok = base32_sha1(block) == h["WARC-Block-Digest"].removeprefix("sha1:") and (kind == "revisit" or base32_sha1(body) == digest and len(body) == length)
+                        rows.append((h.get("WARC-Row-Key"), h["WARC-Target-URI"], length, digest, kind, h.get("WARC-Refers-To-Row-Key"), name, at, ok, body if keep_payload and kind == "response" else None))
+                        if len(rows) == 500:
+                            yield packed(rows)
+                            rows = []
                 if rows:
                     yield packed(rows)
 
-    def members(view):
-        # Members are inflated from bounded slices: no copy of the whole rest for each record.
-        at, size = 0, len(view)
+    def members(stream, name, size):
+        """(offset, headers, block) of each gzip member; the file is streamed."""
+        at, held = 0, b""
         while at < size:
-            z, parts, pos = zlib.decompressobj(31), [], at
+            z, parts, used = zlib.decompressobj(31), [], 0
             while not z.eof:
-                chunk = view[pos : pos + 65536]
-                parts.append(z.decompress(chunk))
-                pos += len(chunk)
+                held = held or stream.read(1 << 16)
+                if not held:
+                    raise ValueError(f"{name} ends inside a record")
+                parts.append(z.decompress(held))
+                used += len(held) - len(z.unused_data)
+                held = z.unused_data
             head, _, rest = b"".join(parts).partition(b"\r\n\r\n")
             fields = dict(x.split(": ", 1) for x in head.decode().split("\r\n")[1:])
             yield at, fields, rest[: int(fields["Content-Length"])]
-            at = pos - len(z.unused_data)
+            at += used
 
     schema = T._parse_datatype_string(RECORDS)
     arrow = pa.schema([(f.name, {"string": pa.string(), "bigint": pa.int64(), "boolean": pa.bool_(), "binary": pa.binary()}[f.dataType.simpleString()]) for f in schema.fields])
@@ -169,12 +176,9 @@ def read_warc(spark: SparkSession, out_dir: str, keep_payload: bool = True) -> D
         return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), arrow, strict=True)], schema=arrow)
 
     manifest = spark.read.schema(T._parse_datatype_string(MANIFEST)).parquet(f"{out_dir}/_manifest")
-    if manifest.isEmpty():
-        return spark.createDataFrame([], schema)
-    files = spark.read.format("binaryFile").option("pathGlobFilter", "*.warc.gz").load(out_dir)
-    known = manifest.select(F.col("file").alias("f"), F.col("bytes").alias("b"))
-    files = files.join(known, (F.element_at(F.split("path", "/"), -1) == F.col("f")) & (F.col("length") == F.col("b")), "left_semi")
-    return files.select("path", "content").mapInArrow(parse, RECORDS)
+    files = manifest.count()
+    # A few files a task; only committed files are opened.
+    return manifest.select("file", "bytes").repartition(max(1, min(files, 1 + files // 4, 10_000)), "file").mapInArrow(parse, RECORDS)
 
 
 def op1_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
