@@ -97,7 +97,7 @@ def write_warc(spark: SparkSession, rows: DataFrame, out_dir: str, key: str = "p
             data = buffer.getvalue()
             name = f"shard-{shard_no:06d}-{len(done):05d}.warc.gz"
             temporary = f"{root}/.{name}.{uuid.uuid4().hex}"
-            with store.open_output_stream(temporary) as out:
+            with store.open_output_stream(temporary, compression=None) as out:
                 out.write(data)
             store.move(temporary, f"{root}/{name}")
             done.append((shard_no, name, len(data), records, first_key, last_key, hashlib.sha256(data).hexdigest()))
@@ -139,7 +139,7 @@ def read_warc(spark: SparkSession, out_dir: str, keep_payload: bool = True) -> D
         for batch in batches:
             for name, size in zip(batch.column("file").to_pylist(), batch.column("bytes").to_pylist(), strict=True):
                 rows = []
-                with store.open_input_stream(f"{root}/{name}") as stream:
+                with store.open_input_stream(f"{root}/{name}", compression=None) as stream:
                     for at, h, block in members(stream, name, size):
                         http, _, body = block.partition(b"\r\n\r\n")
                         length = int(re.search(rb"Content-Length: (\d+)", http)[1])
