@@ -43,9 +43,14 @@ def fresh_dir(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
 
-def staged(spark: SparkSession, df: DataFrame, name: str, by: list[str] | None = None) -> DataFrame:
-    """Writes df to the shared folder and reads it back: cuts lineage and survives lost executors."""
+def staged(spark: SparkSession, df: DataFrame, name: str, by: list[str] | None = None, few_files: bool = False) -> DataFrame:
+    """Writes df to the shared folder and reads it back: cuts lineage and survives lost executors.
+
+    few_files deals a small table to a tenth of the shuffle partitions, so that it is not thousands of tiny files.
+    """
     path = fresh_dir(spark, name)
+    if few_files:
+        df = df.repartition(max(8, int(spark.conf.get("spark.sql.shuffle.partitions")) // 10))
     writer = df.write.option("compression", "zstd")
     (writer.partitionBy(*by) if by else writer).parquet(path)
     return spark.read.schema(df.schema).parquet(path)

@@ -358,10 +358,10 @@ def verified(spark: SparkSession, docs: DataFrame, first: DataFrame, pairs: Data
 def split_groups(spark: SparkSession, groups: DataFrame, comps: DataFrame) -> DataFrame:
     """(sig, x, hub, nx, company, comp, hub_comp) of the groups whose members are in more than one component."""
     at = groups.join(comps.withColumnRenamed("v", "x"), "x", "left").withColumn("comp", F.coalesce("comp", "x"))
-    at = staged(spark, at, "group-components")
+    at = staged(spark, at, "group-components", few_files=True)
     split = at.groupBy("sig").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.max(F.when(F.col("x") == F.col("hub"), F.col("comp"))).alias("hub_comp")).filter("lo <> hi")
-    split = staged(spark, split.select("sig", "hub_comp"), "split-groups")
-    return staged(spark, at.join(split, "sig"), "open-groups")
+    split = staged(spark, split.select("sig", "hub_comp"), "split-groups", few_files=True)
+    return staged(spark, at.join(split, "sig"), "open-groups", few_files=True)
 
 
 def fitting(a: str, b: str, percent: int):
@@ -371,7 +371,7 @@ def fitting(a: str, b: str, percent: int):
 def second_star(spark: SparkSession, docs: DataFrame, sets: DataFrame, open_: DataFrame, percent: int, width: int) -> DataFrame:
     """(x, y): members outside the hub's component with the one among them that has most company."""
     outside = open_.filter(F.col("comp") != F.col("hub_comp")).select("sig", "x", "nx", "comp", "company")
-    hubs = staged(spark, outside.groupBy("sig").agg(F.max(F.struct("company", "x", "nx", "comp")).alias("h")).select("sig", F.col("h.x").alias("h"), F.col("h.nx").alias("nh"), F.col("h.comp").alias("hc")), "second-hubs")
+    hubs = staged(spark, outside.groupBy("sig").agg(F.max(F.struct("company", "x", "nx", "comp")).alias("h")).select("sig", F.col("h.x").alias("h"), F.col("h.nx").alias("nh"), F.col("h.comp").alias("hc")), "second-hubs", few_files=True)
     met = outside.join(hubs, "sig").filter((F.col("comp") != F.col("hc")) & fitting("nx", "nh", percent))
     return met.select(F.least("x", "h").alias("x"), F.greatest("x", "h").alias("y")).distinct()
 
@@ -384,7 +384,7 @@ def across_by_differences(spark: SparkSession, docs: DataFrame, sets: DataFrame,
     """
     members = open_.filter(F.col("x") != F.col("hub")).select("hub", "x", "nx", "comp", "hub_comp").distinct()
     several = members.groupBy("hub").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select("hub")
-    members = staged(spark, staged(spark, members, "hub-members").join(staged(spark, several, "open-hubs"), "hub", "left_semi"), "open-hub-members")
+    members = staged(spark, staged(spark, members, "hub-members", few_files=True).join(staged(spark, several, "open-hubs", few_files=True), "hub", "left_semi"), "open-hub-members", few_files=True)
     ends = members.select(F.col("hub").alias("key")).union(members.select(F.col("x").alias("key"))).distinct()
     whole = staged(spark, sets_of(docs, sets.join(ends, "key").select("doc_id", "key"), width), "open-sets").dropDuplicates(["key"])
     whole = staged(spark, whole, "open-sets-once")
@@ -445,8 +445,8 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, percent: int = 75, wid
             for ids, keys, sizes, known in zip(*(b.column(c).to_pylist() for c in "abcd"), strict=True):
                 yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(ids, np.int64), mask=np.frombuffer(known, np.uint8) == 0), pa.array(np.frombuffer(keys, np.int64)), pa.array(np.frombuffer(sizes, np.int32).astype(np.int64))], names=["doc_id", "key", "n_shingles"])
 
-    docs_of = staged(spark, kept.filter("kind = 'm'").select("a", "b", "c", "d").mapInArrow(members, "doc_id long, key long, n_shingles long"), "members")
-    sets = staged(spark, docs_of.filter("n_shingles > 0").groupBy("key").agg(F.min("doc_id").alias("doc_id")), "sets-first")
+    docs_of = staged(spark, kept.filter("kind = 'm'").select("a", "b", "c", "d").mapInArrow(members, "doc_id long, key long, n_shingles long"), "members", few_files=True)
+    sets = staged(spark, docs_of.filter("n_shingles > 0").groupBy("key").agg(F.min("doc_id").alias("doc_id")), "sets-first", few_files=True)
 
     pairs = grouped.filter("kind = 'p'").select("x", "y").distinct()
     weak = kept.filter("kind = 'f'")
@@ -454,17 +454,17 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, percent: int = 75, wid
         keys = weak.select(F.col("a")).mapInArrow(lambda it: (pa.RecordBatch.from_arrays([pa.array(np.concatenate([np.frombuffer(x, np.int64) for x in b.column("a").to_pylist()]))], names=["key"]) for b in it if b.num_rows), "key long").distinct()
         more = unreliable_pairs(spark, docs, sets.join(keys, "key"), percent, width)
         pairs = pairs.union(more).distinct() if more is not None else pairs
-    pairs = staged(spark, pairs, "pairs")
-    links = staged(spark, verified(spark, docs, sets, pairs, percent, width), "links")
+    pairs = staged(spark, pairs, "pairs", few_files=True)
+    links = staged(spark, verified(spark, docs, sets, pairs, percent, width), "links", few_files=True)
     comps = components(spark, links)
 
     # Groups that the hubs' links leave in several components.
     groups = grouped.filter("kind = 'g'").select("sig", "x", F.col("y").alias("hub"), "nx", F.col("ny").alias("company"))
     for step in (second_star, across_by_differences):
         open_ = split_groups(spark, groups, comps)
-        more = staged(spark, step(spark, docs, sets, open_, percent, width).join(pairs, ["x", "y"], "left_anti"), "more-pairs")
+        more = staged(spark, step(spark, docs, sets, open_, percent, width).join(pairs, ["x", "y"], "left_anti"), "more-pairs", few_files=True)
         if not more.isEmpty():
-            fresh = staged(spark, verified(spark, docs, sets, more, percent, width), "more-links")
+            fresh = staged(spark, verified(spark, docs, sets, more, percent, width), "more-links", few_files=True)
             pairs = pairs.unionByName(more)
             if not fresh.isEmpty():
                 links = links.unionByName(fresh)
@@ -473,7 +473,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, percent: int = 75, wid
     linked = comps.withColumnRenamed("v", "key").join(sets, "key")
     names = linked.groupBy("comp").agg(F.min("doc_id").alias("component_id"))
     by_set = sets.join(linked.select("key", "comp").join(names, "comp").select("key", "component_id"), "key", "left").select("key", F.coalesce("component_id", "doc_id").alias("component_id"))
-    by_set = staged(spark, by_set, "set-components")
+    by_set = staged(spark, by_set, "set-components", few_files=True)
     some = docs_of.filter("n_shingles > 0").join(by_set, "key").select("doc_id", "n_shingles", "component_id")
     none = docs_of.filter("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
     return some.unionByName(none)

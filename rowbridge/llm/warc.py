@@ -73,7 +73,7 @@ def write_warc(spark: SparkSession, rows: DataFrame, out_dir: str, key: str = "p
     slim = staged(spark, base.select("ord", "key", F.sha1("body").alias("sha"), F.length("body").cast("long").alias("n")), "warc-slim")
     # Partial sums first: a payload that a third of the rows share is one row a task.
     first = slim.filter(F.col("n") >= revisit_min_bytes).groupBy("sha").agg(F.min("ord").alias("lead_ord"), F.count("*").alias("c")).filter("c > 1")
-    first = staged(spark, first.select("sha", F.col("lead_ord").cast("string").alias("leader")), "warc-first")
+    first = staged(spark, first.select("sha", F.col("lead_ord").cast("string").alias("leader")), "warc-first", few_files=True)
     marks = slim.select("ord", "key", "sha").join(first, "sha").select("ord", "key", F.lit(None).cast("string").alias("url"), F.lit(None).cast("binary").alias("body"), "sha", "leader", F.lit(0).alias("kind")).distinct()
     pages = base.select("ord", "key", "url", "body", F.sha1("body").alias("sha"), F.lit(None).cast("string").alias("leader"), F.lit(1).alias("kind"))
     total = slim.agg(F.sum("n").alias("n")).first().n or 0
