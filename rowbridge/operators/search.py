@@ -7,7 +7,10 @@ times the other side's largest weight, and at most the product of the norms of t
 K-th score beats that bound the answer is final.  Budgets grow geometrically, so rounds are few and each is a
 job of the whole cluster; tokens that a large share of the rows have are normally never joined.
 
-Scores found stay in a pool in the shared folder.  Resuming goes on at the same band: nothing scored is scored again.
+Scores found stay in a pool in the shared folder.  A round leaves out rows that cannot reach the K-th score of that
+time; the score is kept with the band.  Resuming for more pairs lowers the K-th score, so bands whose rows were left
+out by a higher one are gone through again for these rows; then the search goes on at the next band.  Nothing
+scored is scored again.
 """
 
 from __future__ import annotations
@@ -37,6 +40,7 @@ class SearchState:
     kth: float = -math.inf
     emitted: int = 0
     pools: list[DataFrame] = field(default_factory=list)
+    floors: dict[int, float] = field(default_factory=dict)
     counters: dict = field(default_factory=lambda: {"rounds": 0, "scored": 0, "work": 0.0, "full_work": 0.0})
 
     @property
@@ -96,38 +100,42 @@ def salted_join(left: DataFrame, right: DataFrame, hot: DataFrame, salts: int =
     return marked_l.withColumn("_salt", F.explode(each)).drop("_hot").join(r, ["token", "_salt"]).drop("_salt")
 
 
-def bounds(state: SearchState) -> DataFrame:
-    """(side, tid, u, rest): what a row can reach at most with tokens of bands from next_band on."""
-    later = state.profile.withColumn("band", band_column(state.cuts)).filter(F.col("band") >= state.next_band)
+def bounds(state: SearchState, first: int) -> DataFrame:
+    """(side, tid, u, rest): what a row can reach at most with tokens of bands from first on."""
+    later = state.profile.withColumn("band", band_column(state.cuts)).filter(F.col("band") >= first)
     met = state.post.join(later.select("token", "max_w_r", "max_w_s"), "token")
     other = F.when(F.col("side") == 0, F.col("max_w_s")).otherwise(F.col("max_w_r"))
     return met.groupBy("side", "tid").agg(F.sum(F.col("w") * other).alias("u"), F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("rest"))
 
 
-def advance(spark: SparkSession, state: SearchState, k: int) -> None:
-    """One round: the next band over the rows whose bound reaches the present K-th score."""
-    band = state.next_band
+def expand(spark: SparkSession, state: SearchState, band: int) -> None:
+    """Scores the band's pairs that are new, over the rows whose bound from this band on reaches the present K-th score."""
     chosen = state.profile.withColumn("band", band_column(state.cuts)).filter(F.col("band") == band).select("token", "work")
     left, right = sides(state.post)
     if state.kth > -math.inf:
-        # These bounds were taken before this band, so they cover it.
-        alive = staged(spark, bounds(state).filter(F.col("u") >= state.kth - SLACK).select("side", "tid"), "alive")
+        alive = staged(spark, bounds(state, band).filter(F.col("u") >= state.kth - SLACK).select("side", "tid"), "alive")
         left = left.join(alive.filter("side = 0").select(F.col("tid").alias("rid")), "rid", "left_semi")
         right = right.join(alive.filter("side = 1").select(F.col("tid").alias("sid")), "sid", "left_semi")
+    state.floors[band] = state.kth
     left, right = left.join(chosen, "token", "left_semi"), right.join(chosen, "token", "left_semi")
     found = left.select("token", "rid").join(right.select("token", "sid"), "token").select("rid", "sid").distinct()
     known = state.pool()
     if known is not None:
         found = found.join(known.select("rid", "sid"), ["rid", "sid"], "left_anti")
     state.pools.append(staged(spark, rescored(found, state.post), "scored"))
-    state.next_band += 1
     state.counters["rounds"] += 1
     state.counters["work"] += chosen.agg(F.sum("work").alias("w")).first().w or 0
     state.counters["scored"] += state.pools[-1].count()
+
+
+def advance(spark: SparkSession, state: SearchState, k: int) -> None:
+    """One round: the next band, then the bound on what is left."""
+    expand(spark, state, state.next_band)
+    state.next_band += 1
     if state.next_band > len(state.cuts):
         state.bound = 0.0
     else:
-        most = {r.side: (r.u, r.rest) for r in bounds(state).groupBy("side").agg(F.max("u").alias("u"), F.max("rest").alias("rest")).collect()}
+        most = {r.side: (r.u, r.rest) for r in bounds(state, state.next_band).groupBy("side").agg(F.max("u").alias("u"), F.max("rest").alias("rest")).collect()}
         state.bound = min(most[0][0], most[1][0], most[0][1] * most[1][1]) if len(most) == 2 else 0.0
     score_at(state, k)
 
@@ -142,6 +150,10 @@ def best_first_topk(spark: SparkSession, post: DataFrame, k: int, state: SearchS
     state = state or start(spark, post, k, **how)
     if state.pools:
         score_at(state, k)
+        for band in range(state.next_band):
+            if state.floors[band] > state.kth:
+                expand(spark, state, band)
+                score_at(state, k)
     while not state.exhausted and not (state.kth > state.bound + SLACK):
         advance(spark, state, k)
     state.emitted = k
