@@ -145,12 +145,13 @@ BLOCK = {"grp": pa.int64(), "kind": pa.string(), "chunk": pa.int64(), "a": pa.bi
 BLOCK_DDL = "grp long, kind string, chunk long, a binary, b binary, c binary, d binary"
 
 
-def signed_blocks(docs: DataFrame, percent: int, buckets: int, width: int, chunk_sets: int = 8000) -> DataFrame:
+def signed_blocks(docs: DataFrame, percent: int, buckets: int, width: int, chunk_sets: int = 8000, chunk_signatures: int = 1_000_000) -> DataFrame:
     """Blocks of sorted signatures by hash range (kind s), and by chunk its documents (m) and signing sets (e)."""
 
     def run(batches):
         from pyspark import TaskContext
 
+        assert 2 * chunk_sets <= 1 << 16, "places in a chunk take 16 bits"
         part, made = TaskContext.get().partitionId(), 0
         shingle = Shingler(width)
         ids, keys, sizes = [], [], []
@@ -168,20 +169,21 @@ def signed_blocks(docs: DataFrame, percent: int, buckets: int, width: int, chunk
             if entries:
                 e = np.array(entries, np.int64)
                 rows.append((where, "e", chunk, e[:, 0].tobytes(), e[:, 1].astype(np.int32).tobytes(), e[:, 2].astype(np.int32).tobytes(), None))
-                flat = np.concatenate(sigs)
-                owner = np.repeat(np.arange(len(sigs), dtype=np.uint32), [len(x) for x in sigs])
-                order = np.argsort(flat, kind="stable")
-                flat, owner = flat[order], owner[order]
+                # A set signs at most twice, so its place in the chunk fits beside the signature's bits and one sort in place does.
+                flat = np.concatenate([x << np.uint64(16) | np.uint64(i) for i, x in enumerate(sigs)])
+                sigs.clear()
+                flat.sort()
+                owner = (flat & np.uint64(0xFFFF)).astype(np.uint16)
+                flat >>= np.uint64(16)
                 bucket = (flat >> np.uint64(16)) * np.uint64(buckets) >> np.uint64(SIG_BITS - 16)
                 cuts = np.searchsorted(bucket, np.arange(buckets + 1, dtype=np.uint64))
-                small = len(sigs) <= 0xFFFF
                 for k in range(buckets):
                     lo, hi = cuts[k], cuts[k + 1]
                     if hi > lo:
                         step = np.diff(flat[lo:hi], prepend=flat[lo])
                         # Differences of sorted values, four bytes each unless one is too wide.
                         wide = bool((step >> np.uint64(32)).any())
-                        rows.append((k, "s", chunk, flat[lo : lo + 1].tobytes(), step.astype(np.uint64 if wide else np.uint32).tobytes(), owner[lo:hi].astype(np.uint16 if small else np.uint32).tobytes(), b"w" if wide else b""))
+                        rows.append((k, "s", chunk, flat[lo : lo + 1].tobytes(), step.astype(np.uint64 if wide else np.uint32).tobytes(), owner[lo:hi].tobytes(), b"w" if wide else b""))
             for i in range(0, len(rows), 64):
                 yield packed(BLOCK, rows[i : i + 64])
             ids, keys, sizes, seen, entries, sigs, held = [], [], [], set(), [], [], 0
@@ -201,7 +203,7 @@ def signed_blocks(docs: DataFrame, percent: int, buckets: int, width: int, chunk
                         entries.append((key, min(need, 1) if not countable else need, len(s)))
                         sigs.append(sig)
                         held += len(sig)
-                if len(ids) >= chunk_sets or held >= 2_500_000:
+                if len(ids) >= chunk_sets or held >= chunk_signatures:
                     yield from flush()
         if ids:
             yield from flush()
@@ -221,11 +223,10 @@ def shared_only(table_: pa.Table) -> pa.Table:
         for i, r in enumerate(rows):
             step = np.frombuffer(r["b"], np.uint64 if r["d"] else np.uint32).astype(np.uint64)
             sig.append(np.frombuffer(r["a"], np.uint64)[0] + np.cumsum(step, dtype=np.uint64))
-            small = len(r["c"]) == 2 * len(step)
-            owner.append(np.frombuffer(r["c"], np.uint16 if small else np.uint32).astype(np.uint32))
+            owner.append(np.frombuffer(r["c"], np.uint16))
             block.append(np.full(len(step), i, np.int32))
         sig, block, owner = map(np.concatenate, (sig, block, owner))
-        order = np.argsort(sig, kind="stable")
+        order = np.argsort(sig)
         sig, block, owner = sig[order], block[order], owner[order]
         first = np.flatnonzero(np.concatenate([[True], sig[1:] != sig[:-1]]))
         count = np.diff(np.append(first, len(sig)))
@@ -240,7 +241,7 @@ def shared_only(table_: pa.Table) -> pa.Table:
                 step = np.diff(sig[at], prepend=sig[at[:1]])
                 wide = bool((step >> np.uint64(32)).any())
                 # Frequencies only order signatures; all from 65,535 on rank alike.
-                out.append((r["chunk"], "r", r["chunk"], sig[at[:1]].tobytes(), step.astype(np.uint64 if wide else np.uint32).tobytes(), owner[at].astype(np.uint16 if owner[at].max() <= 0xFFFF else np.uint32).tobytes(), np.minimum(times[at], 65535).astype(np.uint16).tobytes()))
+                out.append((r["chunk"], "r", r["chunk"], sig[at[:1]].tobytes(), step.astype(np.uint64 if wide else np.uint32).tobytes(), owner[at].tobytes(), np.minimum(times[at], 65535).astype(np.uint16).tobytes()))
     return pa.Table.from_batches([packed(BLOCK, out)])
 
 
@@ -262,7 +263,7 @@ def judged(buckets: int):
         if back:
             times = [np.frombuffer(r["d"], np.uint16) for r in back]
             sig = np.concatenate([np.frombuffer(r["a"], np.uint64)[0] + np.cumsum(np.frombuffer(r["b"], np.uint32 if len(r["b"]) == 4 * len(n) else np.uint64), dtype=np.uint64) for r, n in zip(back, times, strict=True)])
-            owner = np.concatenate([np.frombuffer(r["c"], np.uint16 if len(r["c"]) == 2 * len(n) else np.uint32).astype(np.int64) for r, n in zip(back, times, strict=True)])
+            owner = np.concatenate([np.frombuffer(r["c"], np.uint16) for r in back])
             times = np.concatenate(times)
             shared = np.bincount(owner, minlength=len(key))
             alive = shared[owner] >= need[owner]
