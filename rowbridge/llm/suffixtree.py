@@ -1,19 +1,21 @@
-"""Language-model scores by a probabilistic suffix tree.
+"""Language-model scores by probabilistic suffix trees.
 
-A text is its lower-cased words, each followed by one space, then an end mark.  Symbols are bytes; a state is the
-suffix of what stands since the last word boundary, that boundary included, of at most max_depth symbols.
-A context becomes a state if it is frequent (min_share of all symbols, which bounds the number of states by
-max_depth / min_share whatever the data) and if its next-symbol distribution diverges from that of its own
-suffix (count times relative entropy of at least min_gain nats).  Next-symbol distributions are smoothed by
-those of the suffix: P(x|s) = (n(s, x) + mass P(x|suffix)) / (n(s) + mass), down to add-one at the root.  A symbol is
-scored in the state of its longest suffix that was retained.
+word_scores (the query) grows the tree over word tokens.  A text is a start mark, its lower-cased words and an end
+mark; a state is a run of up to `depth` symbols just before the one to be scored, across any word boundary but not
+beyond the text's start.  A context becomes a state if training texts hold it MIN_COUNT times, whatever their size,
+and if its next-symbol distribution diverges from that of its own suffix (count times relative entropy of at least
+min_gain nats).  Next-symbol distributions are smoothed by those of the suffix:
+P(x|s) = (n(s, x) + mass P(x|suffix)) / (n(s) + mass), down to add-one at the root.  A symbol is scored in the state of
+its longest suffix that was retained.
 
-As states never look beyond a word, a word's probability depends on the word alone: counts are taken over the
-table of distinct words, and each distinct word is scored once.
+lm_scores grows the tree over the bytes of a word instead: there a state is the suffix of what stands since the last
+word boundary, of at most max_depth bytes, with a share of all symbols as least count; it is collected to the driver.
 
 Counting and looking up go by blocks.  Texts are read once and become chunks of word numbers with the chunk's own
-list of words; the lists are exchanged by hash range, added up and answered chunk by chunk.  No token
-travels as a row.
+list of words; the lists are exchanged by hash range, added up and answered chunk by chunk.  Contexts are exchanged by
+hash range of their last word, so a state, its suffixes and all that is scored in them meet in one range: states are
+never collected, and only sums by document go back.  Contexts with a word that is rarer than MIN_COUNT cannot be
+states and are not exchanged.  No token travels as a row.
 
 Defined cases: null, empty and blank texts have the end mark only; a null id is held out never and is kept;
 repeated rows count each time; with no training rows every count is 0; an empty table gives no rows; further columns are
@@ -34,7 +36,11 @@ from rowbridge.llm.common import staged, table, text_bytes
 
 BLOCK = {"grp": pa.int64(), "kind": pa.string(), "chunk": pa.int64(), "a": pa.binary(), "b": pa.binary(), "c": pa.binary(), "d": pa.binary()}
 BLOCK_DDL = "grp long, kind string, chunk long, a binary, b binary, c binary, d binary"
+SCORES = {"doc_id": pa.int64(), "held_out": pa.bool_(), "n_tokens": pa.int64(), "n_known": pa.int64(), "train_tokens": pa.int64(), "base_score": pa.float64(), "score": pa.float64()}
+SCORES_DDL = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 SPACE, END = 0x20, 0x0A  # neither occurs inside a word
+MIN_COUNT = 2  # occurrences that make a context of words a candidate, at any size of the table
+END_ID, START_ID = 1 << 62, (1 << 62) + 1  # beside the word ids, range << 32 | position
 
 
 def block_rows(rows: list[tuple]) -> pa.RecordBatch:
@@ -113,6 +119,24 @@ def added_up(t: pa.Table) -> pa.Table:
     return table_of([(grp, "w", None, zlib.compress(b"\n".join(total), 1), counts.tobytes(), np.array([counts.sum(), (counts > 0).sum()], np.int64).tobytes(), None)])
 
 
+def sizes(read: DataFrame, vocabulary: DataFrame) -> tuple[int, int, int]:
+    """Training documents, their words, and their distinct words."""
+
+    def summed(batches):
+        for b in batches:
+            sums = np.array([np.frombuffer(x, np.int64) for x in b.column("c").to_pylist()]).reshape(-1, 2)
+            yield pa.RecordBatch.from_arrays([pa.array(sums[:, 0]), pa.array(sums[:, 1])], names=["n", "v"])
+
+    def trained(batches):
+        for b in batches:
+            heads = [np.frombuffer(x, np.int64).reshape(-1, 4) for x in b.column("a").to_pylist()]
+            yield pa.RecordBatch.from_arrays([pa.array([int((h[:, 1] == 0).sum()) for h in heads], pa.int64())], names=["n"])
+
+    sums = vocabulary.select("c").mapInArrow(summed, "n long, v long").agg(F.sum("n").alias("n"), F.sum("v").alias("v")).first()
+    documents = read.filter("kind = 'd'").select("a").mapInArrow(trained, "n long").agg(F.sum("n").alias("n")).first().n or 0
+    return documents, sums.n or 0, sums.v or 0
+
+
 def symbol_stream(words: list[bytes], counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Bytes of " word " for each word; how far back the boundary is; the word number; the word's count, by symbol."""
     raw = np.frombuffer(b" " + b"  ".join(words) + b" ", np.uint8) if words else np.zeros(0, np.uint8)
@@ -256,19 +280,8 @@ def lm_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_rest
     lists = read.filter("kind = 'v'")
     vocabulary = staged(spark, lists.groupBy("grp").applyInArrow(added_up, BLOCK_DDL), "lm-words")
 
-    def summed(batches):
-        for b in batches:
-            sums = np.array([np.frombuffer(x, np.int64) for x in b.column("c").to_pylist()]).reshape(-1, 2)
-            yield pa.RecordBatch.from_arrays([pa.array(sums[:, 0]), pa.array(sums[:, 1])], names=["n", "v"])
-
-    def trained(batches):
-        for b in batches:
-            heads = [np.frombuffer(x, np.int64).reshape(-1, 4) for x in b.column("a").to_pylist()]
-            yield pa.RecordBatch.from_arrays([pa.array([int((h[:, 1] == 0).sum()) for h in heads], pa.int64())], names=["n"])
-
-    sums = vocabulary.select("c").mapInArrow(summed, "n long, v long").agg(F.sum("n").alias("n"), F.sum("v").alias("v")).first()
-    documents = read.filter("kind = 'd'").select("a").mapInArrow(trained, "n long").agg(F.sum("n").alias("n")).first().n or 0
-    all_tokens, distinct = (sums.n or 0) + documents, (sums.v or 0) + (documents > 0)
+    documents, tokens, words = sizes(read, vocabulary)
+    all_tokens, distinct = tokens + documents, words + (documents > 0)
     tree = fit_tree(spark, vocabulary, documents, max_depth, min_share)
     # Plain arrays: executors rebuild the tree around them.
     shared = spark.sparkContext.broadcast((tree.counts, tree.mass, tree.levels))
@@ -309,13 +322,180 @@ def lm_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_rest
             for i in range(len(head)):
                 mine = flat[cuts[i] : cuts[i + 1]]
                 out.append((int(head[i, 0]) if head[i, 3] else None, bool(head[i, 1]), len(mine) + 1, int((count[mine] > 0).sum()) + (documents > 0), int(all_tokens), float(base[mine].sum()) + end_base, float(log[mine].sum()) + end_log))
-        names = {"doc_id": pa.int64(), "held_out": pa.bool_(), "n_tokens": pa.int64(), "n_known": pa.int64(), "train_tokens": pa.int64(), "base_score": pa.float64(), "score": pa.float64()}
-        columns = list(zip(*out, strict=True)) if out else [[]] * len(names)
-        return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(columns, names.values(), strict=True)], names=list(names))
+        columns = list(zip(*out, strict=True)) if out else [[]] * len(SCORES)
+        return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(columns, SCORES.values(), strict=True)], names=list(SCORES))
 
     texts = read.filter("kind = 'd'")
-    return texts.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(scored, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+    return texts.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(scored, SCORES_DDL)
+
+
+def packed(x: np.ndarray) -> bytes:
+    """Integers by byte planes, which compress better than whole numbers."""
+    return zlib.compress(np.ascontiguousarray(x.view(np.uint8).reshape(-1, x.itemsize).T).tobytes(), 1)
+
+
+def unpacked(blob: bytes, kind: type) -> np.ndarray:
+    size = np.dtype(kind).itemsize
+    return np.ascontiguousarray(np.frombuffer(zlib.decompress(blob), np.uint8).reshape(size, -1).T).view(kind).ravel()
+
+
+def range_of(ids: np.ndarray, ranges: int) -> np.ndarray:
+    return ((ids.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(32)) * np.uint64(ranges) >> np.uint64(32)).astype(np.int64)
+
+
+def context_logs(symbol: np.ndarray, before: list[np.ndarray], root: np.ndarray, train: np.ndarray, min_gain: float, mass: float) -> np.ndarray:
+    """Natural logs of P(symbol | longest retained suffix) by position.
+
+    before[d-1] is the symbol d places back, -1 where contexts of d symbols end; root is P(symbol | no context).  All
+    positions of a last context symbol must be given at once.
+    """
+    p = root.copy()
+    at, state = np.arange(len(symbol)), np.zeros(len(symbol), np.int64)
+    span = np.int64(max([symbol.max(initial=0), *(b.max(initial=0) for b in before)]) + 1)
+    for back in before:
+        go = back[at] >= 0
+        at = at[go]
+        if not len(at):
+            break
+        names, state = np.unique(state[go] * span + back[at], return_inverse=True)
+        edges, edge = np.unique(state * span + symbol[at], return_inverse=True)
+        n, total = np.bincount(edge, train[at], len(edges)), np.bincount(state, train[at], len(names))
+        below = np.ones(len(edges))
+        below[edge] = p[at]
+        owner, seen = edges // span, n > 0
+        gain = np.bincount(owner[seen], n[seen] * (np.log(n[seen] / total[owner[seen]]) - np.log(below[seen])), len(names))
+        kept = (total >= MIN_COUNT) & (gain >= min_gain)
+        smooth = np.where(kept[owner], (n + mass * below) / (total[owner] + mass), below)
+        p[at] = smooth[edge]
+    return np.log(p)
+
+
+def word_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_rest: int = 2, depth: int = 3, min_gain: float = 8.0, mass: float = 4.0, chunk_tokens: int = 1_500_000, block_bytes: int = 4 << 20) -> DataFrame:
+    """docs(doc_id, text) to doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, by a tree over words."""
+    size = text_bytes(docs, "text")
+    buckets, ranges = max(32, math.ceil(size / block_bytes / 2)), max(32, math.ceil(size / block_bytes / 4))
+    read = staged(spark, chunks(docs, buckets, held_mod, held_rest, chunk_tokens), "lm-chunks", by=["kind"])
+    lists = read.filter("kind = 'v'")
+    vocabulary = staged(spark, lists.groupBy("grp").applyInArrow(added_up, BLOCK_DDL), "lm-words")
+    documents, tokens, words = sizes(read, vocabulary)
+    all_tokens, distinct = tokens + documents, words + (documents > 0)
+    scale = float(all_tokens + distinct + 1)
+
+    def answered(asked: pa.Table, found: pa.Table) -> pa.Table:
+        """Counts and ids of each chunk's words in one hash range (kind r)."""
+        place: dict[bytes, int] = {}
+        counts = [np.zeros(0, np.int64)]
+        for r in found.select(["a", "b"]).to_pylist():
+            names = words_of(r["a"])
+            place.update(zip(names, range(len(place), len(place) + len(names)), strict=True))
+            counts.append(np.frombuffer(r["b"], np.int64))
+        count = np.concatenate(counts)
+        rows = []
+        for r in asked.select(["grp", "chunk", "a", "c"]).to_pylist():
+            mine = np.array([place[w] for w in words_of(r["a"])], np.int64)
+            rows.append((r["chunk"], "r", r["chunk"], r["c"], packed(count[mine]), packed(mine | (r["grp"] << 32)), None))
+        return table_of(rows)
+
+    answers = lists.groupBy("grp").cogroup(vocabulary.groupBy("grp")).applyInArrow(answered, BLOCK_DDL)
+
+    def dealt(texts: pa.Table, back: pa.Table) -> pa.Table:
+        """A chunk's documents with what needs no context (kind s), and its contexts by range of their last word (kind o)."""
+        found = [(np.frombuffer(r["a"], np.int32), unpacked(r["b"], np.int64), unpacked(r["c"], np.int64)) for r in back.select(["a", "b", "c"]).to_pylist()]
+        n = sum(len(f[0]) for f in found)
+        count, ids = np.full(n + 2, documents, np.int64), np.zeros(n + 2, np.int64)
+        ids[n:] = END_ID, START_ID
+        for at, c, i in found:
+            count[at], ids[at] = c, i
+        base, rare, home = np.log10((count + 1) / scale), count < MIN_COUNT, range_of(ids, ranges)
+        rows = []
+        for r in texts.select(["chunk", "a", "b"]).to_pylist():
+            head = np.frombuffer(r["a"], np.int64).reshape(-1, 4)
+            flat = np.frombuffer(zlib.decompress(r["b"]), np.int32)
+            lengths = head[:, 2] + 2
+            starts = np.cumsum(lengths) - lengths
+            line = np.empty(lengths.sum(), np.int32)
+            inner = np.ones(len(line), bool)
+            inner[starts] = inner[starts + lengths - 1] = False
+            line[inner], line[starts], line[starts + lengths - 1] = flat, n + 1, n
+            doc = np.repeat(np.arange(len(head), dtype=np.int32), lengths)
+            offset = np.arange(len(line)) - np.repeat(starts, lengths)
+            scored = np.flatnonzero(offset > 0)
+            before, open_ = [], np.ones(len(scored), bool)
+            for d in range(1, depth + 1):
+                # At most as many places back as the text has; a rare word ends the context.
+                back_ = np.where(offset[scored] >= d, line[scored - np.minimum(d, offset[scored])], n)
+                open_ = open_ & (offset[scored] >= d) & ~rare[back_]
+                before.append(np.where(open_, back_, -1).astype(np.int32))
+            x, owner = line[scored], doc[scored]
+            alone = before[0] < 0
+            known = np.bincount(owner, count[x] > 0, len(head))
+            rows.append((r["chunk"], "s", r["chunk"], r["a"], known.astype(np.int64).tobytes(), np.bincount(owner, base[x], len(head)).tobytes(), np.bincount(owner[alone], base[x[alone]], len(head)).tobytes()))
+            shared = np.flatnonzero(~alone)
+            to = home[before[0][shared]]
+            order = np.argsort(to, kind="stable")
+            cuts = np.searchsorted(to[order], np.arange(ranges + 1))
+            for k in range(ranges):
+                mine = shared[order[cuts[k] : cuts[k + 1]]]
+                if not len(mine):
+                    continue
+                parts = np.concatenate([x[mine], *(b[mine] for b in before)])
+                used, local = np.unique(parts, return_inverse=True)
+                shift = int(used[0] < 0)  # contexts that end stand first
+                listed = used[shift:]
+                per_doc = np.bincount(owner[mine], minlength=len(head)).astype(np.int32)
+                rows.append((k, "o", r["chunk"], packed((local - shift).astype(np.int32)), packed(np.concatenate([per_doc, head[:, 1].astype(np.int32)])), packed(ids[listed]), packed(count[listed])))
+        return table_of(rows)
+
+    exchanged = staged(spark, read.filter("kind = 'd'").groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(dealt, BLOCK_DDL), "lm-contexts", by=["kind"])
+
+    def solved(t: pa.Table) -> pa.Table:
+        """Of one range of last words, the states and the sums of logs by document of each chunk (kind p)."""
+        rows = t.select(["chunk", "b", "c", "d"]).to_pylist()
+        ids = [unpacked(r["c"], np.int64) for r in rows]
+        names, number = np.unique(np.concatenate(ids), return_inverse=True)
+        number, cuts = number.astype(np.int32), np.cumsum([0, *map(len, ids)])
+        root = np.zeros(len(names))
+        for i, r in enumerate(rows):
+            root[number[cuts[i] : cuts[i + 1]]] = unpacked(r["d"], np.int64) + 1
+        root /= scale
+        del ids, names
+        parts, owners, train, docs_of = [], [], [], []
+        for i, r in enumerate(rows):
+            local = unpacked(t.column("a")[i].as_py(), np.int32).reshape(depth + 1, -1)
+            parts.append(np.where(local >= 0, number[cuts[i] : cuts[i + 1]][np.maximum(local, 0)], np.int32(-1)))
+            per_doc, held = np.split(unpacked(r["b"], np.int32), 2)
+            owners.append(np.repeat(np.arange(len(per_doc), dtype=np.int32), per_doc))
+            train.append(np.repeat(held == 0, per_doc))
+            docs_of.append(len(per_doc))
+        parts = np.concatenate(parts, axis=1)
+        train = np.concatenate(train)
+        # Subtrees of different last words are apart: some last words at a time bound what is held beside the input.
+        logs = np.zeros(parts.shape[1])
+        turns = max(1, parts.shape[1] // 500_000)
+        turn = parts[1] % turns
+        for k in range(turns):
+            mine = np.flatnonzero(turn == k)
+            logs[mine] = context_logs(parts[0, mine], list(parts[1:, mine]), root[parts[0, mine]], train[mine], min_gain, mass)
+        logs /= math.log(10)
+        ends = np.cumsum([0, *map(len, owners)])
+        return table_of([(r["chunk"], "p", r["chunk"], np.bincount(owners[i], logs[ends[i] : ends[i + 1]], docs_of[i]).tobytes(), None, None, None) for i, r in enumerate(rows)])
+
+    sums = exchanged.filter("kind = 'o'").groupBy("grp").applyInArrow(solved, BLOCK_DDL)
+
+    def joined(heads: pa.Table, parts: pa.Table) -> pa.Table:
+        out = []
+        for r in heads.select(["a", "b", "c", "d"]).to_pylist():
+            head = np.frombuffer(r["a"], np.int64).reshape(-1, 4)
+            score = np.frombuffer(r["d"], float).copy()
+            # In one order, so that sums are the same in each run.
+            for _, blob in sorted((p["grp"], p["a"]) for p in parts.select(["grp", "a"]).to_pylist()):
+                score += np.frombuffer(blob, float)
+            out += zip([int(i) if k else None for i, k in head[:, [0, 3]]], (head[:, 1] == 1).tolist(), (head[:, 2] + 1).tolist(), np.frombuffer(r["b"], np.int64).tolist(), [int(all_tokens)] * len(head), np.frombuffer(r["c"], float).tolist(), score.tolist(), strict=True)
+        columns = list(zip(*out, strict=True)) if out else [[]] * len(SCORES)
+        return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(columns, SCORES.values(), strict=True)], names=list(SCORES))
+
+    return exchanged.filter("kind = 's'").groupBy("chunk").cogroup(sums.groupBy("chunk")).applyInArrow(joined, SCORES_DDL)
 
 
 def op8_suffix_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lm_scores(spark, table(spark, sf_dir, "documents"))
+    return word_scores(spark, table(spark, sf_dir, "documents"))

@@ -373,6 +373,63 @@ def test_suffix_tree_equals_brute_force(spark):
         assert abs(got[i] - score(t)) < 1e-3 * abs(score(t)) + 1e-3
 
 
+def brute_word_tree(texts, depth, gain=8.0, mass=4.0):
+    """P(x | the tokens before it) by the definition, over word tokens with a start and an end mark."""
+    lines = [["", *words(t), "\n"] for t in texts]
+    counts = {}
+    for s in lines:
+        for i in range(1, len(s)):
+            for d in range(0, min(i, depth) + 1):
+                counts.setdefault(tuple(s[i - d : i]), Counter())[s[i]] += 1
+    root = counts.get((), Counter())
+    total, kept = sum(root.values()), set()
+
+    def p(ctx, x):
+        if not ctx:
+            return (root[x] + 1) / (total + len(root) + 1)
+        below = p(ctx[1:], x)
+        return (counts[ctx][x] + mass * below) / (sum(counts[ctx].values()) + mass) if ctx in kept else below
+
+    for c in sorted(counts, key=len):
+        n = sum(counts[c].values())
+        if c and n >= 2 and sum(k * (math.log(k / n) - math.log(p(c[1:], x))) for x, k in counts[c].items()) >= gain:
+            kept.add(c)
+
+    def score(text):
+        s = ["", *words(text), "\n"]
+        return sum(math.log10(p(tuple(s[max(0, i - depth) : i]), s[i])) for i in range(1, len(s)))
+
+    return kept, score
+
+
+def test_word_tree_equals_brute_force(spark):
+    rows = ODD[:6] + ODD[7:] + [(r.doc_id + 50, r.text) for r in spark.read.parquet(f"{SF}/documents.parquet").limit(40).collect()]
+    rows += [(900, rows[-1][1]), (901, rows[-1][1]), (902, "p x y q r x y s " * 30)]
+    kept, score = brute_word_tree([t for i, t in rows if i is None or zlib.crc32(str(i).encode()) % 7 != 2], 3)
+    assert {len(c) for c in kept} == {1, 2, 3}
+    got = suffixtree.word_scores(spark, docs_of(spark, rows), chunk_tokens=700, block_bytes=1 << 12).collect()
+    assert Counter((r.doc_id, r.n_tokens, r.n_known, r.train_tokens, round(r.base_score, 6)) for r in got) == brute_base(rows)
+    assert Counter((r.doc_id, round(r.score, 5)) for r in got) == Counter((i, round(score(t), 5)) for i, t in rows)
+    assert suffixtree.word_scores(spark, docs_of(spark, [])).count() == 0
+    held = [(i, "a b a b") for i in range(200) if zlib.crc32(str(i).encode()) % 7 == 2]
+    assert all(r.score == r.base_score and r.n_known == 0 for r in suffixtree.word_scores(spark, docs_of(spark, held)).collect())
+
+
+def op8(spark, rows, at):
+    docs_of(spark, rows).select("doc_id", "text").write.parquet(f"{at}/documents.parquet")
+    return {r.doc_id: r.score for r in suffixtree.op8_suffix_tree(spark, str(at)).collect()}
+
+
+def test_suffix_tree_keeps_rare_contexts_on_large_tables(spark, tmp_path):
+    train = [i for i in range(400) if zlib.crc32(str(i).encode()) % 7 != 2]
+    rare = "zyxwv quokka ramble tunket"
+    # 400,000 further symbols: two occurrences of a context stay enough.
+    held = [i for i in range(1000, 1050) if zlib.crc32(str(i).encode()) % 7 == 2]
+    rows = [(train[0], rare), (train[1], rare), (held[0], rare), (held[1], "quokka zyxwv tunket ramble")] + [(i, f"filler{i % 7} text " * 500) for i in train[2:]]
+    got = op8(spark, rows, tmp_path)
+    assert got[held[0]] > got[held[1]] + 5
+
+
 # --- search
 def test_top_k_equals_brute_force(spark):
     rng = np.random.default_rng(2)
