@@ -339,6 +339,16 @@ def unpacked(blob: bytes, kind: type) -> np.ndarray:
     return np.ascontiguousarray(np.frombuffer(zlib.decompress(blob), np.uint8).reshape(size, -1).T).view(kind).ravel()
 
 
+def dropped(spark: SparkSession, df: DataFrame, part: str) -> None:
+    """Deletes one partition of a staged table, and the shuffle files that nothing refers to any more."""
+    jvm = spark.sparkContext._jvm
+    folder = jvm.org.apache.hadoop.fs.Path(df.inputFiles()[0]).getParent().getParent() if df.inputFiles() else None
+    if folder is not None:
+        at = jvm.org.apache.hadoop.fs.Path(folder, part)
+        at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+    jvm.System.gc()
+
+
 def range_of(ids: np.ndarray, ranges: int) -> np.ndarray:
     return ((ids.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(32)) * np.uint64(ranges) >> np.uint64(32)).astype(np.int64)
 
@@ -375,28 +385,25 @@ def word_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_re
     size = text_bytes(docs, "text")
     buckets, ranges = max(32, math.ceil(size / block_bytes / 2)), max(32, math.ceil(size / block_bytes / 4))
     read = staged(spark, chunks(docs, buckets, held_mod, held_rest, chunk_tokens), "lm-chunks", by=["kind"])
-    lists = read.filter("kind = 'v'")
-    vocabulary = staged(spark, lists.groupBy("grp").applyInArrow(added_up, BLOCK_DDL), "lm-words")
-    documents, tokens, words = sizes(read, vocabulary)
-    all_tokens, distinct = tokens + documents, words + (documents > 0)
-    scale = float(all_tokens + distinct + 1)
 
-    def answered(asked: pa.Table, found: pa.Table) -> pa.Table:
-        """Counts and ids of each chunk's words in one hash range (kind r)."""
+    def answered(lists: pa.Table) -> pa.Table:
+        """Of one hash range, counts and ids of each chunk's words (kind r) and the sums of the range (kind w)."""
         place: dict[bytes, int] = {}
-        counts = [np.zeros(0, np.int64)]
-        for r in found.select(["a", "b"]).to_pylist():
-            names = words_of(r["a"])
-            place.update(zip(names, range(len(place), len(place) + len(names)), strict=True))
-            counts.append(np.frombuffer(r["b"], np.int64))
-        count = np.concatenate(counts)
-        rows = []
-        for r in asked.select(["grp", "chunk", "a", "c"]).to_pylist():
-            mine = np.array([place[w] for w in words_of(r["a"])], np.int64)
-            rows.append((r["chunk"], "r", r["chunk"], r["c"], packed(count[mine]), packed(mine | (r["grp"] << 32)), None))
-        return table_of(rows)
-
-    answers = lists.groupBy("grp").cogroup(vocabulary.groupBy("grp")).applyInArrow(answered, BLOCK_DDL)
+        rows, counts = lists.select(["grp", "chunk", "a", "b", "c"]).to_pylist(), []
+        for r in rows:
+            at = np.array([place.setdefault(w, len(place)) for w in words_of(r["a"])], np.int64)
+            counts.append((at, np.frombuffer(r["b"], np.int32)))
+        count = np.zeros(len(place), np.int64)
+        for at, n in counts:
+            count[at] += n  # a list names each word once
+        out = [(r["chunk"], "r", r["chunk"], r["c"], packed(count[at]), packed(at | (r["grp"] << 32)), None) for r, (at, _) in zip(rows, counts, strict=True)]
+        return table_of([*out, (rows[0]["grp"], "w", None, None, None, np.array([count.sum(), (count > 0).sum()], np.int64).tobytes(), None)])
+
+    answers = staged(spark, read.filter("kind = 'v'").groupBy("grp").applyInArrow(answered, BLOCK_DDL), "lm-answers", by=["kind"])
+    dropped(spark, read, "kind=v")
+    documents, tokens, words = sizes(read, answers.filter("kind = 'w'"))
+    all_tokens, distinct = tokens + documents, words + (documents > 0)
+    scale = float(all_tokens + distinct + 1)
 
     def dealt(texts: pa.Table, back: pa.Table) -> pa.Table:
         """A chunk's documents with what needs no context (kind s), and its contexts by range of their last word (kind o)."""
@@ -429,7 +436,7 @@ def word_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_re
             x, owner = line[scored], doc[scored]
             alone = before[0] < 0
             known = np.bincount(owner, count[x] > 0, len(head))
-            rows.append((r["chunk"], "s", r["chunk"], r["a"], known.astype(np.int64).tobytes(), np.bincount(owner, base[x], len(head)).tobytes(), np.bincount(owner[alone], base[x[alone]], len(head)).tobytes()))
+            rows.append((r["chunk"] % ranges, "s", r["chunk"], r["a"], known.astype(np.int64).tobytes(), np.bincount(owner, base[x], len(head)).tobytes(), np.bincount(owner[alone], base[x[alone]], len(head)).tobytes()))
             shared = np.flatnonzero(~alone)
             to = home[before[0][shared]]
             order = np.argsort(to, kind="stable")
@@ -446,11 +453,16 @@ def word_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_re
                 rows.append((k, "o", r["chunk"], packed((local - shift).astype(np.int32)), packed(np.concatenate([per_doc, head[:, 1].astype(np.int32)])), packed(ids[listed]), packed(count[listed])))
         return table_of(rows)
 
-    exchanged = staged(spark, read.filter("kind = 'd'").groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(dealt, BLOCK_DDL), "lm-contexts", by=["kind"])
+    exchanged = read.filter("kind = 'd'").groupBy("chunk").cogroup(answers.filter("kind = 'r'").groupBy("chunk")).applyInArrow(dealt, BLOCK_DDL)
 
     def solved(t: pa.Table) -> pa.Table:
-        """Of one range of last words, the states and the sums of logs by document of each chunk (kind p)."""
+        """Of one range of last words, the states and the sums of logs by document of each chunk (kind p); kind s passes."""
+        is_head = np.array(t.column("kind").to_pylist()) == "s"
+        heads, t = t.filter(pa.array(is_head)), t.filter(pa.array(~is_head))
+        if not t.num_rows:
+            return heads
         rows = t.select(["chunk", "b", "c", "d"]).to_pylist()
+        grp = t.column("grp")[0].as_py()
         ids = [unpacked(r["c"], np.int64) for r in rows]
         names, number = np.unique(np.concatenate(ids), return_inverse=True)
         number, cuts = number.astype(np.int32), np.cumsum([0, *map(len, ids)])
@@ -478,23 +490,23 @@ def word_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_re
             logs[mine] = context_logs(parts[0, mine], list(parts[1:, mine]), root[parts[0, mine]], train[mine], min_gain, mass)
         logs /= math.log(10)
         ends = np.cumsum([0, *map(len, owners)])
-        return table_of([(r["chunk"], "p", r["chunk"], np.bincount(owners[i], logs[ends[i] : ends[i + 1]], docs_of[i]).tobytes(), None, None, None) for i, r in enumerate(rows)])
+        parts = [(grp, "p", r["chunk"], np.bincount(owners[i], logs[ends[i] : ends[i + 1]], docs_of[i]).tobytes(), None, None, None) for i, r in enumerate(rows)]
+        return pa.concat_tables([heads.cast(table_of([]).schema), table_of(parts)])
 
-    sums = exchanged.filter("kind = 'o'").groupBy("grp").applyInArrow(solved, BLOCK_DDL)
-
-    def joined(heads: pa.Table, parts: pa.Table) -> pa.Table:
-        out = []
-        for r in heads.select(["a", "b", "c", "d"]).to_pylist():
+    def joined(t: pa.Table) -> pa.Table:
+        out, rows = [], t.select(["grp", "kind", "a", "b", "c", "d"]).to_pylist()
+        parts = sorted((r["grp"], r["a"]) for r in rows if r["kind"] == "p")
+        for r in (r for r in rows if r["kind"] == "s"):
             head = np.frombuffer(r["a"], np.int64).reshape(-1, 4)
             score = np.frombuffer(r["d"], float).copy()
             # In one order, so that sums are the same in each run.
-            for _, blob in sorted((p["grp"], p["a"]) for p in parts.select(["grp", "a"]).to_pylist()):
+            for _, blob in parts:
                 score += np.frombuffer(blob, float)
             out += zip([int(i) if k else None for i, k in head[:, [0, 3]]], (head[:, 1] == 1).tolist(), (head[:, 2] + 1).tolist(), np.frombuffer(r["b"], np.int64).tolist(), [int(all_tokens)] * len(head), np.frombuffer(r["c"], float).tolist(), score.tolist(), strict=True)
         columns = list(zip(*out, strict=True)) if out else [[]] * len(SCORES)
         return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(columns, SCORES.values(), strict=True)], names=list(SCORES))
 
-    return exchanged.filter("kind = 's'").groupBy("chunk").cogroup(sums.groupBy("chunk")).applyInArrow(joined, SCORES_DDL)
+    return exchanged.groupBy("grp").applyInArrow(solved, BLOCK_DDL).groupBy("chunk").applyInArrow(joined, SCORES_DDL)
 
 
 def op8_suffix_tree(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -430,6 +430,15 @@ def test_suffix_tree_keeps_rare_contexts_on_large_tables(spark, tmp_path):
     assert got[held[0]] > got[held[1]] + 5
 
 
+def test_suffix_tree_tells_shuffled_words(spark, tmp_path):
+    train = [i for i in range(60) if zlib.crc32(str(i).encode()) % 7 != 2]
+    held, other = [i for i in range(1000, 1050) if zlib.crc32(str(i).encode()) % 7 == 2][:2]
+    text = "one after another the remarkable sentences came in their proper order today"
+    shuffled = " ".join(sorted(text.split(), key=lambda w: w[::-1]))
+    got = op8(spark, [(i, text) for i in train] + [(held, text), (other, shuffled)], tmp_path)
+    assert got[held] > got[other] + 10
+
+
 # --- search
 def test_top_k_equals_brute_force(spark):
     rng = np.random.default_rng(2)
