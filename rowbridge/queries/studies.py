@@ -351,12 +351,14 @@ def w8_rounds(spark, sf):
 
 # --- natural and constructed table pairs
 def docs_groups(spark, sf) -> DataFrame:
-    """Four tables of documents by source number, with eleven derived columns."""
-    d = read(spark, sf, "documents").select("doc_id", F.substring("text", 1, 2000).alias("text"), "lang", "source", "n_chars")
+    """Four tables of documents by source number, with eleven derived columns; sources without a number are dealt by hash."""
+    d = read(spark, sf, "documents").select("doc_id", "text", "lang", "source", "n_chars")
+    number = F.expr("try_cast(regexp_extract(source, '([0-9]+)', 1) AS bigint)")
+    group = F.coalesce(F.floor(number / 5), F.crc32(F.col("source").cast("binary")), F.lit(0)) % 4
     lines = F.filter(F.split("text", "\n"), lambda x: F.trim(x) != "")
     ws = F.filter(F.split("text", r"\s+"), lambda x: x != "")
     longest = lambda a: F.aggregate(a, F.lit(""), lambda s, x: F.when(F.length(x) > F.length(s), x).otherwise(s))
-    return d.withColumn("grp", (F.regexp_extract("source", r"(\d+)", 1).cast("int") / 5).cast("int")).select(
+    return d.withColumn("grp", group.cast("int")).select(
         "grp", "doc_id", F.get(lines, F.lit(0)).alias("first_line"), F.element_at(lines, F.when(F.size(lines) > 0, -1).otherwise(None)).alias("last_line"), longest(lines).alias("longest_line"), F.get(ws, F.lit(0)).alias("first_word"),
         F.element_at(ws, F.when(F.size(ws) > 0, -1).otherwise(None)).alias("last_word"), "lang", F.col("n_chars").cast("string").alias("chars"), F.size(ws).cast("string").alias("words"), F.size(lines).cast("string").alias("lines"), longest(ws).alias("longest_word"), F.get(F.split("text", r"[.!?]\s+"), F.lit(1)).alias("second_sentence"), "text",
     )
@@ -386,14 +388,14 @@ def ad_pairs(spark, sf, k: int = 10):
 @query(None)
 def w1_pairs(spark, sf):
     """Precision at K of the six pairs of document tables."""
-    _, _, marked, _ = ad_pairs(spark, sf, 5)
+    _, _, marked, _ = ad_pairs(spark, sf)
     return rounded(marked.groupBy("cfg").agg(F.count("*").alias("k"), F.avg("hit").alias("precision")), "precision")
 
 
 @query(None)
 def w1_match(spark, sf):
     """Match quality of the six pairs: all eleven columns correspond."""
-    fields, pairs, _, cols = ad_pairs(spark, sf, 5)
+    fields, pairs, _, cols = ad_pairs(spark, sf)
     truth = pairs.select("cfg").distinct().crossJoin(spark.createDataFrame([(c, c) for c in cols], "left_col string, right_col string"))
     return rounded(M.match_quality(swept_matches(fields, pairs, 0.3, ["cfg"]), truth, ["cfg"]), "precision", "recall", "f1")
 

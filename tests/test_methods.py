@@ -17,6 +17,7 @@ from rowbridge.operators.weights import postings
 from rowbridge.plans.baselines import allpairs_topk, block_moves
 from rowbridge.plans.config import MatchConfig
 from rowbridge.plans.pipeline import cells_of, match_fields, match_schemas
+from rowbridge.queries.studies import ad_pairs, docs_groups
 from rowbridge.plans.metrics import interpolated_curve, match_quality, pair_quality
 
 # The two small tables of the worked example.
@@ -185,3 +186,16 @@ def test_plans_have_no_python_and_one_top_k(spark):
     post = postings(row_tokens(field_tokens(tiny(spark, 1))))
     plan = topk_pairs(tupsim(post), 10)._jdf.queryExecution().executedPlan().toString()
     assert plan.count("TakeOrderedAndProject") == 1 and "Python" not in plan and "Cartesian" not in plan and "NestedLoopJoin Cross" not in plan
+
+
+# --- natural table pairs
+def docs_at(spark, rows, at):
+    spark.createDataFrame([(i, t, "en", s, len(t)) for i, t, s in rows], "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{at}/documents.parquet")
+    return str(at)
+
+
+def test_document_tables_hold_whole_documents_of_all_sources(spark, tmp_path):
+    long = "word " * 500
+    got = {r.doc_id: r for r in docs_groups(spark, docs_at(spark, [(1, long + "tail", "src3"), (2, long + "other", "src27"), (3, "a", "web"), (4, "b", None)], tmp_path)).collect()}
+    assert got[1].last_word == "tail" and got[2].last_word == "other" and got[1].text != got[2].text and got[1].words == "501"
+    assert got[1].grp == 0 and got[2].grp == 1 and all(r.grp in range(4) for r in got.values())
