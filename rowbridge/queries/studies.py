@@ -9,6 +9,7 @@ from rowbridge.operators.assign import assign, assign_groups
 from rowbridge.operators.fieldsim import columns_of, field_postings, fieldsim, mean_matrix, token_pairs
 from rowbridge.operators.pairs import topk_pairs, tupsim
 from rowbridge.operators.partial import etupsim
+from rowbridge.operators.search import best_first_topk
 from rowbridge.operators.tokens import field_tokens, fields_of, row_tokens
 from rowbridge.operators.weights import postings
 from rowbridge.plans import baselines as B
@@ -372,13 +373,12 @@ def ad_pairs(spark, sf, k: int = 10):
     right = rows.join(F.broadcast(couples), F.col("grp") == F.col("b")).drop("a", "b", "grp")
     cols = [c for c in left.columns if c not in ("cfg", "doc_id", "text")]
     fields = staged(spark, fields_of(left, "doc_id", 0, ["cfg"], cols).unionByName(fields_of(right, "doc_id", 1, ["cfg"], cols)), "ad-fields")
-    post = postings(row_tokens(field_tokens(fields, by=["cfg"]), ["cfg"]), by=["cfg"])
-    # Tokens of a few documents decide: candidates by rare tokens, scores over all.
-    rare = post.groupBy("cfg", "token").agg(F.count("*").alias("df")).filter("df <= 50").select("cfg", "token")
-    cand = tupsim(post.join(rare, ["cfg", "token"], "left_semi"), ["cfg"]).select("cfg", "rid", "sid")
-    l, r = post.filter("side = 0").select("cfg", F.col("tid").alias("rid"), "token", F.col("w").alias("wr")), post.filter("side = 1").select("cfg", F.col("tid").alias("sid"), "token", F.col("w").alias("ws"))
-    sim = cand.join(l, ["cfg", "rid"]).join(r, ["cfg", "sid", "token"]).groupBy("cfg", "rid", "sid").agg(F.sum(F.col("wr") * F.col("ws")).alias("sim"))
-    pairs = staged(spark, topk_pairs(sim, k, ["cfg"]), "ad-pairs")
+    post = staged(spark, postings(row_tokens(field_tokens(fields, by=["cfg"]), ["cfg"]), by=["cfg"]), "ad-postings")
+    found = None
+    for c in sorted(r.cfg for r in couples.collect()):
+        best = best_first_topk(spark, post.filter(F.col("cfg") == c).drop("cfg"), k)[0].select(F.lit(c).alias("cfg"), "rid", "sid", "sim", "rank")
+        found = best if found is None else found.unionByName(best)
+    pairs = staged(spark, found, "ad-pairs")
     bag = rows.select("doc_id", "text", F.array_distinct(F.filter(F.split(F.lower("text"), r"\s+"), lambda x: x != "")).alias("bag"))
     both = pairs.join(bag.select(F.col("doc_id").alias("rid"), F.col("text").alias("ta"), F.col("bag").alias("a")), "rid").join(bag.select(F.col("doc_id").alias("sid"), F.col("text").alias("tb"), F.col("bag").alias("b")), "sid")
     hit = (F.col("ta") == F.col("tb")) | (F.size(F.array_intersect("a", "b")) >= 0.8 * F.size(F.array_union("a", "b")))

@@ -199,3 +199,14 @@ def test_document_tables_hold_whole_documents_of_all_sources(spark, tmp_path):
     got = {r.doc_id: r for r in docs_groups(spark, docs_at(spark, [(1, long + "tail", "src3"), (2, long + "other", "src27"), (3, "a", "web"), (4, "b", None)], tmp_path)).collect()}
     assert got[1].last_word == "tail" and got[2].last_word == "other" and got[1].text != got[2].text and got[1].words == "501"
     assert got[1].grp == 0 and got[2].grp == 1 and all(r.grp in range(4) for r in got.values())
+
+
+def test_many_copies_are_found_as_pairs(spark, tmp_path):
+    rng = random.Random(1)
+    name = lambda: "".join(rng.choice("abcdefghij") for _ in range(6))
+    copy = " ".join(name() for _ in range(12))
+    rows = [(i, copy, f"src{i % 2 * 5}") for i in range(120)]
+    rows += [(i, " ".join(name() for _ in range(12)), f"src{i % 2 * 5}") for i in range(200, 400)]
+    _, pairs, marked, _ = ad_pairs(spark, docs_at(spark, rows, tmp_path))
+    got = marked.filter("cfg = '0-1'").collect()
+    assert len(got) == 10 and all(r.hit == 1 and r.rid < 120 and r.sid < 120 for r in got)
