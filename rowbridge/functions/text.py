@@ -80,11 +80,11 @@ def termsim(a: Column, b: Column) -> Column:
 
 
 def close_term(a: Column, b: Column, theta: float) -> Column:
-    """termsim where it exceeds theta, else NULL.  The banded distance gives up beyond the largest useful distance."""
+    """termsim where it exceeds theta, else NULL.  Where no useful distance exceeds 64 the banded distance gives up beyond that."""
     longest = F.greatest(F.length(a), F.length(b))
     if theta <= 0:
         sim = termsim(a, b)
         return F.when(sim > theta, sim)
-    distance = F.levenshtein(a, b, threshold=64)
+    distance = F.when(longest * (1 - theta) <= 64, F.levenshtein(a, b, threshold=64)).otherwise(F.levenshtein(a, b))
     sim = F.when(longest == 0, F.lit(1.0)).otherwise(1.0 - distance / longest)
     return F.when((distance >= 0) & (sim > theta), sim)

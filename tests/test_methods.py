@@ -7,6 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from rowbridge.functions.edit import gap_distance
+from rowbridge.functions.text import close_term
 from rowbridge.operators.assign import greedy, matched, solve, total
 from rowbridge.operators.fieldsim import columns_of, field_postings, fieldsim, full_grid, mean_matrix, token_pairs
 from rowbridge.operators.pairs import topk_pairs, tupsim
@@ -210,3 +211,9 @@ def test_many_copies_are_found_as_pairs(spark, tmp_path):
     _, pairs, marked, _ = ad_pairs(spark, docs_at(spark, rows, tmp_path))
     got = marked.filter("cfg = '0-1'").collect()
     assert len(got) == 10 and all(r.hit == 1 and r.rid < 120 and r.sid < 120 for r in got)
+
+
+def test_close_terms_of_any_length(spark):
+    rows = [("a" * 400, "a" * 300 + "b" * 100), ("a" * 400, "a" * 200 + "b" * 200), ("abcde", "abcdx"), ("abcde", "vwxyz"), ("", "")]
+    got = [r.s for r in spark.createDataFrame(rows, "a string, b string").coalesce(1).select(close_term(F.col("a"), F.col("b"), 0.6).alias("s")).collect()]
+    assert got == [0.75, None, 0.8, None, 1.0]
