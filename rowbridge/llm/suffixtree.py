@@ -1,25 +1,24 @@
-"""Language-model scores by probabilistic suffix trees.
+"""Language-model scores by a probabilistic suffix tree over word tokens.
 
-word_scores (the query) grows the tree over word tokens.  A text is a start mark, its lower-cased words and an end
-mark; a state is a run of up to `depth` symbols just before the one to be scored, across any word boundary but not
-beyond the text's start.  A context becomes a state if training texts hold it MIN_COUNT times, whatever their size,
-and if its next-symbol distribution diverges from that of its own suffix (count times relative entropy of at least
-min_gain nats).  Next-symbol distributions are smoothed by those of the suffix:
-P(x|s) = (n(s, x) + mass P(x|suffix)) / (n(s) + mass), down to add-one at the root.  A symbol is scored in the state of
-its longest suffix that was retained.
-
-lm_scores grows the tree over the bytes of a word instead: there a state is the suffix of what stands since the last
-word boundary, of at most max_depth bytes, with a share of all symbols as least count; it is collected to the driver.
+A text is a start mark, its lower-cased words and an end mark; a state is a run of up to `depth` symbols just before the
+one to be scored, across any word boundary but not beyond the text's start.  A context becomes a state if training texts
+hold it MIN_COUNT times, at any size of the table, and if its next-symbol distribution diverges from that of its own
+suffix (count times relative entropy of at least min_gain nats).  Next-symbol distributions are smoothed by those of the
+suffix: P(x|s) = (n(s, x) + mass P(x|suffix)) / (n(s) + mass), down to add-one at the root.  A symbol is scored in the
+state of its longest suffix that was retained.
 
 Counting and looking up go by blocks.  Texts are read once and become chunks of word numbers with the chunk's own
-list of words; the lists are exchanged by hash range, added up and answered chunk by chunk.  Contexts are exchanged by
-hash range of their last word, so a state, its suffixes and all that is scored in them meet in one range: states are
-never collected, and only sums by document go back.  Contexts with a word that is rarer than MIN_COUNT cannot be
-states and are not exchanged.  No token travels as a row.
+list of words; the lists are exchanged by hash range, added up and answered chunk by chunk with counts and with ids that
+follow frequency, so that ids of common words are short.  Contexts are exchanged by range of their last word, so a
+state, its suffixes and all that is scored in them meet in one range: states are never collected, and only sums by
+document go back.  Contexts with a word that is rarer than MIN_COUNT cannot be states and are not exchanged.  No token
+travels as a row; numbers travel by byte planes, which compress better than whole numbers.
+
+A last word is one range: one with a large share of all tokens is solved by one task.
 
 Defined cases: null, empty and blank texts have the end mark only; a null id is held out never and is kept;
 repeated rows count each time; with no training rows every count is 0; an empty table gives no rows; further columns are
-ignored.
+ignored; of very long texts a chunk holds one at least.
 """
 
 from __future__ import annotations
@@ -29,18 +28,19 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from rowbridge.llm.common import staged, table, text_bytes
 
-BLOCK = {"grp": pa.int64(), "kind": pa.string(), "chunk": pa.int64(), "a": pa.binary(), "b": pa.binary(), "c": pa.binary(), "d": pa.binary()}
-BLOCK_DDL = "grp long, kind string, chunk long, a binary, b binary, c binary, d binary"
+BLOCK = {"grp": pa.int64(), "kind": pa.string(), "chunk": pa.int64(), "a": pa.binary(), "b": pa.binary()}
+BLOCK_DDL = "grp long, kind string, chunk long, a binary, b binary"
 SCORES = {"doc_id": pa.int64(), "held_out": pa.bool_(), "n_tokens": pa.int64(), "n_known": pa.int64(), "train_tokens": pa.int64(), "base_score": pa.float64(), "score": pa.float64()}
 SCORES_DDL = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-SPACE, END = 0x20, 0x0A  # neither occurs inside a word
 MIN_COUNT = 2  # occurrences that make a context of words a candidate, at any size of the table
-END_ID, START_ID = 1 << 62, (1 << 62) + 1  # beside the word ids, range << 32 | position
+END_ID, START_ID, FIRST_ID = 0, 1, 2
+FIXED = 1 << 26  # sums of logs travel as whole numbers of this fraction
 
 
 def block_rows(rows: list[tuple]) -> pa.RecordBatch:
@@ -52,6 +52,41 @@ def table_of(rows: list[tuple]) -> pa.Table:
     return pa.Table.from_batches([block_rows(rows)])
 
 
+def packed(*arrays: np.ndarray) -> bytes:
+    """Arrays of numbers from 0 on, each by the byte planes that its largest number needs."""
+    press, parts = zstandard.ZstdCompressor(level=1), []
+    for x in arrays:
+        width = max(1, (int(x.max(initial=0)).bit_length() + 7) // 8)
+        planes = np.ascontiguousarray(x.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width].T)
+        body = b"".join(press.compress(p.tobytes()) for p in planes) if len(x) else b""
+        sizes = [len(x), width, len(body)]
+        parts += [np.array(sizes, np.int64).tobytes(), body]
+    return b"".join(parts)
+
+
+def unpacked(blob: bytes) -> list[np.ndarray]:
+    found, at = [], 0
+    while at < len(blob):
+        n, width, size = np.frombuffer(blob, np.int64, 3, at)
+        at += 24
+        raw = np.zeros((n, 8), np.uint8)
+        if n:
+            read = zstandard.ZstdDecompressor().stream_reader(blob[at : at + size], read_across_frames=True)
+            for k in range(width):
+                raw[:, k] = np.frombuffer(read.read(int(n)), np.uint8)
+        found.append(raw.view("<i8").ravel())
+        at += size
+    return found
+
+
+def listed(words: list[bytes]) -> bytes:
+    return zstandard.ZstdCompressor(level=3).compress(b"\n".join(words))
+
+
+def words_of(blob: bytes) -> list[bytes]:
+    return zstandard.ZstdDecompressor().decompress(blob).split(b"\n")
+
+
 def chunks(docs: DataFrame, buckets: int, held_mod: int, held_rest: int, chunk_tokens: int) -> DataFrame:
     """Chunks of documents as word numbers (kind d) and their lists of words with training counts by hash range (kind v)."""
 
@@ -67,10 +102,10 @@ def chunks(docs: DataFrame, buckets: int, held_mod: int, held_rest: int, chunk_t
             chunk, made = (part << 24) | made, made + 1
             flat = np.concatenate([*tokens, np.zeros(0, np.int32)])
             train = np.repeat(~np.array(held, bool), lengths)
-            counts = np.bincount(flat[train], minlength=len(number)).astype(np.int32)
-            known = np.array([i is not None for i in ids], np.uint8)
+            counts = np.bincount(flat[train], minlength=len(number))
+            known = [i is not None for i in ids]
             head = np.array([(i or 0, h, n, k) for i, h, n, k in zip(ids, held, lengths, known, strict=True)], np.int64)
-            yield block_rows([(None, "d", chunk, head.tobytes(), zlib.compress(flat.astype(np.int32).tobytes(), 1), None, None)])
+            yield block_rows([(None, "d", chunk, head.tobytes(), packed(flat))])
             words = list(number)
             at = np.array([zlib.crc32(w) for w in words], np.uint64) * np.uint64(buckets) >> np.uint64(32)
             order = np.argsort(at, kind="stable")
@@ -79,7 +114,7 @@ def chunks(docs: DataFrame, buckets: int, held_mod: int, held_rest: int, chunk_t
             for k in range(buckets):
                 mine = order[cuts[k] : cuts[k + 1]]
                 if len(mine):
-                    rows.append((k, "v", chunk, zlib.compress(b"\n".join([words[i] for i in mine]), 1), counts[mine].tobytes(), mine.astype(np.int32).tobytes(), None))
+                    rows.append((k, "v", chunk, listed([words[i] for i in mine]), packed(counts[mine], mine)))
                 if len(rows) == 32:
                     yield block_rows(rows)
                     rows = []
@@ -104,239 +139,46 @@ def chunks(docs: DataFrame, buckets: int, held_mod: int, held_rest: int, chunk_t
     return docs.select("doc_id", "text").mapInArrow(run, BLOCK_DDL)
 
 
-def words_of(blob: bytes) -> list[bytes]:
-    return zlib.decompress(blob).split(b"\n")
+def counted(buckets: int):
+    """Of one hash range, counts and ids of each chunk's words (kind r) and the sums of the range (kind w)."""
 
+    def run(lists: pa.Table) -> pa.Table:
+        place: dict[bytes, int] = {}
+        rows, seen = lists.select(["grp", "chunk", "a", "b"]).to_pylist(), []
+        for r in rows:
+            n, number = unpacked(r["b"])
+            seen.append((np.array([place.setdefault(w, len(place)) for w in words_of(r["a"])], np.int64), n, number))
+        count = np.zeros(len(place), np.int64)
+        for at, n, _ in seen:
+            count[at] += n  # a list names each word once
+        # The order of equal counts is that of the words, the same in each run.
+        names = list(place)
+        order = sorted(range(len(names)), key=lambda i: (-count[i], names[i]))
+        rank = np.empty(len(place), np.int64)
+        rank[order] = np.arange(len(place))
+        grp = rows[0]["grp"]
+        out = [(r["chunk"], "r", r["chunk"], packed(number, count[at], FIRST_ID + rank[at] * buckets + grp), None) for r, (at, _, number) in zip(rows, seen, strict=True)]
+        return table_of([*out, (grp, "w", None, np.array([count.sum(), (count > 0).sum()], np.int64).tobytes(), None)])
 
-def added_up(t: pa.Table) -> pa.Table:
-    """Of one hash range, the distinct words and their training counts (kind w)."""
-    total: dict[bytes, int] = {}
-    for r in t.select(["grp", "a", "b"]).to_pylist():
-        for w, n in zip(words_of(r["a"]), np.frombuffer(r["b"], np.int32).tolist(), strict=True):
-            total[w] = total.get(w, 0) + n
-    counts = np.array(list(total.values()), np.int64)
-    grp = t.column("grp")[0].as_py()
-    return table_of([(grp, "w", None, zlib.compress(b"\n".join(total), 1), counts.tobytes(), np.array([counts.sum(), (counts > 0).sum()], np.int64).tobytes(), None)])
+    return run
 
 
-def sizes(read: DataFrame, vocabulary: DataFrame) -> tuple[int, int, int]:
+def sizes(read: DataFrame, sums: DataFrame) -> tuple[int, int, int]:
     """Training documents, their words, and their distinct words."""
 
     def summed(batches):
         for b in batches:
-            sums = np.array([np.frombuffer(x, np.int64) for x in b.column("c").to_pylist()]).reshape(-1, 2)
-            yield pa.RecordBatch.from_arrays([pa.array(sums[:, 0]), pa.array(sums[:, 1])], names=["n", "v"])
+            both = np.array([np.frombuffer(x, np.int64) for x in b.column("a").to_pylist()]).reshape(-1, 2)
+            yield pa.RecordBatch.from_arrays([pa.array(both[:, 0]), pa.array(both[:, 1])], names=["n", "v"])
 
     def trained(batches):
         for b in batches:
             heads = [np.frombuffer(x, np.int64).reshape(-1, 4) for x in b.column("a").to_pylist()]
             yield pa.RecordBatch.from_arrays([pa.array([int((h[:, 1] == 0).sum()) for h in heads], pa.int64())], names=["n"])
 
-    sums = vocabulary.select("c").mapInArrow(summed, "n long, v long").agg(F.sum("n").alias("n"), F.sum("v").alias("v")).first()
+    words = sums.select("a").mapInArrow(summed, "n long, v long").agg(F.sum("n").alias("n"), F.sum("v").alias("v")).first()
     documents = read.filter("kind = 'd'").select("a").mapInArrow(trained, "n long").agg(F.sum("n").alias("n")).first().n or 0
-    return documents, sums.n or 0, sums.v or 0
-
-
-def symbol_stream(words: list[bytes], counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Bytes of " word " for each word; how far back the boundary is; the word number; the word's count, by symbol."""
-    raw = np.frombuffer(b" " + b"  ".join(words) + b" ", np.uint8) if words else np.zeros(0, np.uint8)
-    lengths = np.array([len(w) + 2 for w in words], np.int64)
-    owner = np.repeat(np.arange(len(words)), lengths)
-    offset = np.arange(len(raw)) - np.repeat(np.cumsum(lengths) - lengths, lengths)
-    return raw, offset, owner, counts[owner] if len(words) else np.zeros(0, np.int64)
-
-
-def suffix_codes(raw: np.ndarray, offset: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
-    """Positions with depth symbols before them in their word, and these symbols as one number."""
-    at = np.flatnonzero(offset >= depth)
-    code = np.zeros(len(at), np.uint64)
-    for j in range(depth, 0, -1):
-        code = (code << np.uint64(8)) | raw[at - j]
-    return at, code
-
-
-class SuffixTree:
-    """States by depth: sorted codes, their totals, and (state, next) counts; scores bytes of words.
-
-    A context of d bytes is its code in 8 d bits; with its next byte it fits 64 bits for d up to 7.
-    """
-
-    def __init__(self, root: np.ndarray, mass: float, levels: list | None = None):
-        self.counts, self.mass, self.levels = root, mass, levels or []
-        self.root = np.log((root + 1.0) / (root.sum() + 256.0))
-
-    def add(self, codes: np.ndarray, totals: np.ndarray, edges: np.ndarray, counts: np.ndarray) -> None:
-        order = np.argsort(edges)
-        self.levels.append((codes, totals.astype(float), edges[order], counts[order].astype(float)))
-
-    def next_logs(self, contexts: list[np.ndarray], symbols: np.ndarray, deepest: int) -> np.ndarray:
-        """Natural logs of P(symbol | longest retained suffix up to deepest); contexts[d-1] holds the codes of d symbols, with the highest bit set where there are fewer."""
-        p = np.exp(self.root[symbols])
-        for d in range(1, min(deepest, len(self.levels)) + 1):
-            codes, totals, edges, counts = self.levels[d - 1]
-            if not len(codes):
-                continue
-            c, valid = contexts[d - 1]
-            at = np.minimum(np.searchsorted(codes, c), len(codes) - 1)
-            hit = valid & (codes[at] == c)
-            if not hit.any():
-                continue
-            h = np.flatnonzero(hit)
-            e = (c[h] << np.uint64(8)) | symbols[h].astype(np.uint64)
-            j = np.minimum(np.searchsorted(edges, e), len(edges) - 1)
-            n = np.where(edges[j] == e, counts[j], 0.0)
-            p[h] = (n + self.mass * p[h]) / (totals[at[h]] + self.mass)
-        return np.log(p)
-
-    def contexts_of(self, raw: np.ndarray, offset: np.ndarray) -> list[tuple[np.ndarray, np.ndarray]]:
-        found, code = [], np.zeros(len(raw), np.uint64)
-        for d in range(1, len(self.levels) + 1):
-            shifted = np.zeros(len(raw), np.uint64)
-            shifted[d:] = raw[:-d]
-            code = code | (shifted << np.uint64(8 * (d - 1)))
-            found.append((code, offset >= d))
-        return found
-
-    def word_logs(self, words: list[bytes]) -> np.ndarray:
-        """log10 P(word and its closing space | boundary) of each word."""
-        raw, offset, owner, _ = symbol_stream(words, np.zeros(len(words), np.int64))
-        if not len(raw):
-            return np.zeros(0)
-        logs = self.next_logs(self.contexts_of(raw, offset), raw, len(self.levels))
-        logs[offset == 0] = 0.0  # the opening boundary is given
-        return np.bincount(owner, logs, len(words)) / math.log(10)
-
-    def end_log(self) -> float:
-        raw, offset = np.array([SPACE, END], np.uint8), np.array([0, 1])
-        return float(self.next_logs(self.contexts_of(raw, offset), raw, len(self.levels))[1]) / math.log(10)
-
-
-def fit_tree(spark: SparkSession, words: DataFrame, documents: int, max_depth: int = 6, min_share: float = 1e-5, min_gain: float = 8.0, mass: float = 4.0) -> SuffixTree:
-    """A tree from the word table (kind w); one pass over it for each depth.  What comes to the driver is bounded by max_depth / min_share states."""
-    if not 1 <= max_depth <= 7:
-        raise ValueError("max_depth must be 1 to 7")
-
-    def counted(depth: int, parents: np.ndarray | None):
-        def run(batches):
-            for b in batches:
-                for blob, n in zip(b.column("a").to_pylist(), b.column("b").to_pylist(), strict=True):
-                    counts = np.frombuffer(n, np.int64)
-                    raw, offset, _, weight = symbol_stream(words_of(blob), counts)
-                    at, code = suffix_codes(raw, offset, depth) if depth else (np.flatnonzero(offset > 0), None)
-                    if depth == 0:
-                        edge = raw[at].astype(np.uint64)
-                    else:
-                        if parents is not None:
-                            # A context can be frequent only if its suffix is.
-                            tail = code & np.uint64((1 << 8 * (depth - 1)) - 1)
-                            j = np.minimum(np.searchsorted(parents, tail), max(len(parents) - 1, 0))
-                            ok = parents[j] == tail if len(parents) else np.zeros(len(tail), bool)
-                            at, code = at[ok], code[ok]
-                        edge = (code << np.uint64(8)) | raw[at]
-                    w = weight[at]
-                    edge, w = edge[w > 0], w[w > 0]
-                    found, inverse = np.unique(edge, return_inverse=True)
-                    sums = np.bincount(inverse, w, len(found)).astype(np.int64)
-                    yield pa.RecordBatch.from_arrays([pa.array((found >> np.uint64(8)).view(np.int64)), pa.array((found & np.uint64(255)).astype(np.int32)), pa.array(sums)], names=["ctx", "next", "n"])
-
-        return words.select("a", "b").mapInArrow(run, "ctx long, next int, n long").groupBy("ctx", "next").agg(F.sum("n").alias("n"))
-
-    root = np.zeros(256)
-    for r in counted(0, None).collect():
-        root[r.next] = r.n
-    root[END] = documents
-    symbols = root.sum()
-    tree = SuffixTree(root, mass)
-    parents = None
-    for depth in range(1, max_depth + 1):
-        edges = counted(depth, parents)
-        if depth == 1:
-            # After a boundary a text can also end.
-            edges = edges.unionByName(spark.createDataFrame([(SPACE, END, int(documents))], "ctx long, next int, n long"))
-        # Totals and rows of a frequent context stay together: at most 256 of them.
-        frequent = edges.groupBy("ctx").agg(F.sum("n").alias("total"), F.collect_list(F.struct("next", "n")).alias("nexts")).filter(F.col("total") >= max(min_share * symbols, 2.0))
-        rows = sorted(frequent.collect(), key=lambda r: r.ctx & 0xFFFFFFFFFFFFFFFF)
-        if not rows:
-            break
-        parents = np.array([r.ctx for r in rows], np.int64).view(np.uint64)
-        owner = np.repeat(np.arange(len(rows)), [len(r.nexts) for r in rows])
-        nexts = np.array([x.next for r in rows for x in r.nexts], np.int64)
-        n = np.array([x.n for r in rows for x in r.nexts], float)
-        totals = np.array([r.total for r in rows], float)
-        below = [(np.array(parents[owner] & np.uint64((1 << 8 * d) - 1)), np.ones(len(owner), bool)) for d in range(1, depth)]
-        q = tree.next_logs(below, nexts, depth - 1)
-        gain = np.bincount(owner, n * (np.log(n / totals[owner]) - q), len(rows))
-        kept = gain >= min_gain
-        edge = (parents[owner] << np.uint64(8)) | nexts.astype(np.uint64)
-        of_kept = kept[owner]
-        tree.add(parents[kept], totals[kept], edge[of_kept], n[of_kept])
-    return tree
-
-
-def lm_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_rest: int = 2, max_depth: int = 6, min_share: float = 1e-5, chunk_tokens: int = 1_500_000, block_bytes: int = 4 << 20) -> DataFrame:
-    """docs(doc_id, text) to doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score."""
-    buckets = max(32, math.ceil(text_bytes(docs, "text") / block_bytes / 2))
-    read = staged(spark, chunks(docs, buckets, held_mod, held_rest, chunk_tokens), "lm-chunks", by=["kind"])
-    lists = read.filter("kind = 'v'")
-    vocabulary = staged(spark, lists.groupBy("grp").applyInArrow(added_up, BLOCK_DDL), "lm-words")
-
-    documents, tokens, words = sizes(read, vocabulary)
-    all_tokens, distinct = tokens + documents, words + (documents > 0)
-    tree = fit_tree(spark, vocabulary, documents, max_depth, min_share)
-    # Plain arrays: executors rebuild the tree around them.
-    shared = spark.sparkContext.broadcast((tree.counts, tree.mass, tree.levels))
-
-    def answered(asked: pa.Table, words: pa.Table) -> pa.Table:
-        """Counts and logs of each chunk's words in one hash range (kind r)."""
-        here = SuffixTree(*shared.value)
-        count: dict[bytes, int] = {}
-        log: dict[bytes, float] = {}
-        for r in words.select(["a", "b"]).to_pylist():
-            names = words_of(r["a"])
-            count.update(zip(names, np.frombuffer(r["b"], np.int64).tolist(), strict=True))
-            log.update(zip(names, here.word_logs(names).tolist(), strict=True))
-        rows = []
-        for r in asked.select(["chunk", "a", "c"]).to_pylist():
-            names = words_of(r["a"])
-            rows.append((r["chunk"], "r", r["chunk"], r["c"], np.array([count[w] for w in names], np.int64).tobytes(), np.array([log[w] for w in names], np.float32).tobytes(), None))
-        return table_of(rows)
-
-    answers = lists.groupBy("grp").cogroup(vocabulary.groupBy("grp")).applyInArrow(answered, BLOCK_DDL)
-    answers = staged(spark, answers, "lm-answers")
-    end_log = tree.end_log()
-    scale = float(all_tokens + 1 * (distinct + 1))
-
-    def scored(texts: pa.Table, back: pa.Table) -> pa.Table:
-        out = []
-        place = [(np.frombuffer(r["a"], np.int32), np.frombuffer(r["b"], np.int64), np.frombuffer(r["c"], np.float32)) for r in back.select(["a", "b", "c"]).to_pylist()]
-        size = sum(len(p[0]) for p in place)
-        count, log = np.zeros(size, np.int64), np.zeros(size)
-        for at, c, x in place:
-            count[at], log[at] = c, x
-        base = np.log10((count + 1) / scale)
-        end_base = math.log10((documents + 1) / scale)
-        for r in texts.select(["a", "b"]).to_pylist():
-            head = np.frombuffer(r["a"], np.int64).reshape(-1, 4)
-            flat = np.frombuffer(zlib.decompress(r["b"]), np.int32)
-            cuts = np.concatenate([[0], np.cumsum(head[:, 2])])
-            for i in range(len(head)):
-                mine = flat[cuts[i] : cuts[i + 1]]
-                out.append((int(head[i, 0]) if head[i, 3] else None, bool(head[i, 1]), len(mine) + 1, int((count[mine] > 0).sum()) + (documents > 0), int(all_tokens), float(base[mine].sum()) + end_base, float(log[mine].sum()) + end_log))
-        columns = list(zip(*out, strict=True)) if out else [[]] * len(SCORES)
-        return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(columns, SCORES.values(), strict=True)], names=list(SCORES))
-
-    texts = read.filter("kind = 'd'")
-    return texts.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(scored, SCORES_DDL)
-
-
-def packed(x: np.ndarray) -> bytes:
-    """Integers by byte planes, which compress better than whole numbers."""
-    return zlib.compress(np.ascontiguousarray(x.view(np.uint8).reshape(-1, x.itemsize).T).tobytes(), 1)
-
-
-def unpacked(blob: bytes, kind: type) -> np.ndarray:
-    size = np.dtype(kind).itemsize
-    return np.ascontiguousarray(np.frombuffer(zlib.decompress(blob), np.uint8).reshape(size, -1).T).view(kind).ravel()
+    return documents, words.n or 0, words.v or 0
 
 
 def dropped(spark: SparkSession, df: DataFrame, part: str) -> None:
@@ -349,10 +191,6 @@ def dropped(spark: SparkSession, df: DataFrame, part: str) -> None:
     jvm.System.gc()
 
 
-def range_of(ids: np.ndarray, ranges: int) -> np.ndarray:
-    return ((ids.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(32)) * np.uint64(ranges) >> np.uint64(32)).astype(np.int64)
-
-
 def context_logs(symbol: np.ndarray, before: list[np.ndarray], root: np.ndarray, train: np.ndarray, min_gain: float, mass: float) -> np.ndarray:
     """Natural logs of P(symbol | longest retained suffix) by position.
 
@@ -385,21 +223,7 @@ def word_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_re
     size = text_bytes(docs, "text")
     buckets, ranges = max(32, math.ceil(size / block_bytes / 2)), max(32, math.ceil(size / block_bytes / 4))
     read = staged(spark, chunks(docs, buckets, held_mod, held_rest, chunk_tokens), "lm-chunks", by=["kind"])
-
-    def answered(lists: pa.Table) -> pa.Table:
-        """Of one hash range, counts and ids of each chunk's words (kind r) and the sums of the range (kind w)."""
-        place: dict[bytes, int] = {}
-        rows, counts = lists.select(["grp", "chunk", "a", "b", "c"]).to_pylist(), []
-        for r in rows:
-            at = np.array([place.setdefault(w, len(place)) for w in words_of(r["a"])], np.int64)
-            counts.append((at, np.frombuffer(r["b"], np.int32)))
-        count = np.zeros(len(place), np.int64)
-        for at, n in counts:
-            count[at] += n  # a list names each word once
-        out = [(r["chunk"], "r", r["chunk"], r["c"], packed(count[at]), packed(at | (r["grp"] << 32)), None) for r, (at, _) in zip(rows, counts, strict=True)]
-        return table_of([*out, (rows[0]["grp"], "w", None, None, None, np.array([count.sum(), (count > 0).sum()], np.int64).tobytes(), None)])
-
-    answers = staged(spark, read.filter("kind = 'v'").groupBy("grp").applyInArrow(answered, BLOCK_DDL), "lm-answers", by=["kind"])
+    answers = staged(spark, read.filter("kind = 'v'").groupBy("grp").applyInArrow(counted(buckets), BLOCK_DDL), "lm-answers", by=["kind"])
     dropped(spark, read, "kind=v")
     documents, tokens, words = sizes(read, answers.filter("kind = 'w'"))
     all_tokens, distinct = tokens + documents, words + (documents > 0)
@@ -407,17 +231,16 @@ def word_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_re
 
     def dealt(texts: pa.Table, back: pa.Table) -> pa.Table:
         """A chunk's documents with what needs no context (kind s), and its contexts by range of their last word (kind o)."""
-        found = [(np.frombuffer(r["a"], np.int32), unpacked(r["b"], np.int64), unpacked(r["c"], np.int64)) for r in back.select(["a", "b", "c"]).to_pylist()]
+        found = [unpacked(x) for x in back.column("a").to_pylist()]
         n = sum(len(f[0]) for f in found)
         count, ids = np.full(n + 2, documents, np.int64), np.zeros(n + 2, np.int64)
         ids[n:] = END_ID, START_ID
-        for at, c, i in found:
-            count[at], ids[at] = c, i
-        base, rare, home = np.log10((count + 1) / scale), count < MIN_COUNT, range_of(ids, ranges)
+        for number, c, i in found:
+            count[number], ids[number] = c, i
+        base, rare, home = np.log10((count + 1) / scale), count < MIN_COUNT, ids % ranges
         rows = []
         for r in texts.select(["chunk", "a", "b"]).to_pylist():
-            head = np.frombuffer(r["a"], np.int64).reshape(-1, 4)
-            flat = np.frombuffer(zlib.decompress(r["b"]), np.int32)
+            head, (flat,) = np.frombuffer(r["a"], np.int64).reshape(-1, 4), unpacked(r["b"])
             lengths = head[:, 2] + 2
             starts = np.cumsum(lengths) - lengths
             line = np.empty(lengths.sum(), np.int32)
@@ -435,8 +258,9 @@ def word_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_re
                 before.append(np.where(open_, back_, -1).astype(np.int32))
             x, owner = line[scored], doc[scored]
             alone = before[0] < 0
-            known = np.bincount(owner, count[x] > 0, len(head))
-            rows.append((r["chunk"] % ranges, "s", r["chunk"], r["a"], known.astype(np.int64).tobytes(), np.bincount(owner, base[x], len(head)).tobytes(), np.bincount(owner[alone], base[x[alone]], len(head)).tobytes()))
+            known = np.bincount(owner, count[x] > 0, len(head)).astype(np.int64)
+            sums = np.stack([np.bincount(owner, base[x], len(head)), np.bincount(owner[alone], base[x[alone]], len(head))])
+            rows.append((r["chunk"] % ranges, "s", r["chunk"], r["a"], known.tobytes() + sums.tobytes()))
             shared = np.flatnonzero(~alone)
             to = home[before[0][shared]]
             order = np.argsort(to, kind="stable")
@@ -445,12 +269,12 @@ def word_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_re
                 mine = shared[order[cuts[k] : cuts[k + 1]]]
                 if not len(mine):
                     continue
-                parts = np.concatenate([x[mine], *(b[mine] for b in before)])
-                used, local = np.unique(parts, return_inverse=True)
-                shift = int(used[0] < 0)  # contexts that end stand first
-                listed = used[shift:]
-                per_doc = np.bincount(owner[mine], minlength=len(head)).astype(np.int32)
-                rows.append((k, "o", r["chunk"], packed((local - shift).astype(np.int32)), packed(np.concatenate([per_doc, head[:, 1].astype(np.int32)])), packed(ids[listed]), packed(count[listed])))
+                met, local = np.unique(x[mine], return_inverse=True)
+                by_id = np.argsort(ids[met], kind="stable")
+                # The range is known, so its part of the last word's id need not travel; 0 ends a context.
+                contexts = [ids[before[0][mine]] // ranges, *(np.where(b[mine] >= 0, ids[b[mine]] + 1, 0) for b in before[1:])]
+                per_doc = np.bincount(owner[mine], minlength=len(head))
+                rows.append((k, "o", r["chunk"], packed(ids[met][local], *contexts), packed(per_doc, head[:, 1], count[met][by_id])))
         return table_of(rows)
 
     exchanged = read.filter("kind = 'd'").groupBy("chunk").cogroup(answers.filter("kind = 'r'").groupBy("chunk")).applyInArrow(dealt, BLOCK_DDL)
@@ -461,48 +285,41 @@ def word_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_re
         heads, t = t.filter(pa.array(is_head)), t.filter(pa.array(~is_head))
         if not t.num_rows:
             return heads
-        rows = t.select(["chunk", "b", "c", "d"]).to_pylist()
-        grp = t.column("grp")[0].as_py()
-        ids = [unpacked(r["c"], np.int64) for r in rows]
-        names, number = np.unique(np.concatenate(ids), return_inverse=True)
-        number, cuts = number.astype(np.int32), np.cumsum([0, *map(len, ids)])
-        root = np.zeros(len(names))
-        for i, r in enumerate(rows):
-            root[number[cuts[i] : cuts[i + 1]]] = unpacked(r["d"], np.int64) + 1
-        root /= scale
-        del ids, names
-        parts, owners, train, docs_of = [], [], [], []
-        for i, r in enumerate(rows):
-            local = unpacked(t.column("a")[i].as_py(), np.int32).reshape(depth + 1, -1)
-            parts.append(np.where(local >= 0, number[cuts[i] : cuts[i + 1]][np.maximum(local, 0)], np.int32(-1)))
-            per_doc, held = np.split(unpacked(r["b"], np.int32), 2)
+        grp, of = t.column("grp")[0].as_py(), t.column("chunk").to_pylist()
+        parts, roots, owners, train, docs_of = [], [], [], [], []
+        for i in range(t.num_rows):
+            symbol, last, *further = unpacked(t.column("a")[i].as_py())
+            per_doc, held, counts = unpacked(t.column("b")[i].as_py())
+            columns = [symbol, last, *(f - 1 for f in further)]
+            width = np.int32 if max(c.max(initial=0) for c in columns) < 1 << 31 else np.int64
+            parts.append(np.stack([c.astype(width) for c in columns]))
+            roots.append((counts + 1)[np.unique(symbol, return_inverse=True)[1]].astype(float))
             owners.append(np.repeat(np.arange(len(per_doc), dtype=np.int32), per_doc))
             train.append(np.repeat(held == 0, per_doc))
             docs_of.append(len(per_doc))
-        parts = np.concatenate(parts, axis=1)
-        train = np.concatenate(train)
+        t = t.select(["chunk"])
+        root, train = np.concatenate(roots), np.concatenate(train)
+        parts = [np.concatenate([p[j] for p in parts]) for j in range(depth + 1)]
         # Subtrees of different last words are apart: some last words at a time bound what is held beside the input.
-        logs = np.zeros(parts.shape[1])
-        turns = max(1, parts.shape[1] // 500_000)
-        turn = parts[1] % turns
+        logs = np.zeros(len(root))
+        turns = max(1, len(root) // 500_000)
+        turn = (parts[1] % turns).astype(np.int32)
         for k in range(turns):
             mine = np.flatnonzero(turn == k)
-            logs[mine] = context_logs(parts[0, mine], list(parts[1:, mine]), root[parts[0, mine]], train[mine], min_gain, mass)
-        logs /= math.log(10)
+            logs[mine] = context_logs(parts[0][mine], [p[mine] for p in parts[1:]], root[mine] / scale, train[mine], min_gain, mass) / math.log(10)
         ends = np.cumsum([0, *map(len, owners)])
-        parts = [(grp, "p", r["chunk"], np.bincount(owners[i], logs[ends[i] : ends[i + 1]], docs_of[i]).tobytes(), None, None, None) for i, r in enumerate(rows)]
-        return pa.concat_tables([heads.cast(table_of([]).schema), table_of(parts)])
+        sums = [(grp, "p", of[i], packed(np.rint(np.bincount(owners[i], logs[ends[i] : ends[i + 1]], docs_of[i]) * -FIXED).astype(np.int64)), None) for i in range(len(owners))]
+        return pa.concat_tables([heads.cast(table_of([]).schema), table_of(sums)])
 
     def joined(t: pa.Table) -> pa.Table:
-        out, rows = [], t.select(["grp", "kind", "a", "b", "c", "d"]).to_pylist()
-        parts = sorted((r["grp"], r["a"]) for r in rows if r["kind"] == "p")
+        out, rows = [], t.select(["grp", "kind", "a", "b"]).to_pylist()
+        # Whole numbers, so that sums are the same in any order.
+        parts = [unpacked(r["a"])[0] for r in rows if r["kind"] == "p"]
         for r in (r for r in rows if r["kind"] == "s"):
             head = np.frombuffer(r["a"], np.int64).reshape(-1, 4)
-            score = np.frombuffer(r["d"], float).copy()
-            # In one order, so that sums are the same in each run.
-            for _, blob in parts:
-                score += np.frombuffer(blob, float)
-            out += zip([int(i) if k else None for i, k in head[:, [0, 3]]], (head[:, 1] == 1).tolist(), (head[:, 2] + 1).tolist(), np.frombuffer(r["b"], np.int64).tolist(), [int(all_tokens)] * len(head), np.frombuffer(r["c"], float).tolist(), score.tolist(), strict=True)
+            known, (base, score) = np.frombuffer(r["b"], np.int64, len(head)), np.frombuffer(r["b"], float, offset=8 * len(head)).reshape(2, -1).copy()
+            score -= sum(parts, np.zeros(len(head), np.int64)) / FIXED
+            out += zip([int(i) if k else None for i, k in head[:, [0, 3]]], (head[:, 1] == 1).tolist(), (head[:, 2] + 1).tolist(), known.tolist(), [int(all_tokens)] * len(head), base.tolist(), score.tolist(), strict=True)
         columns = list(zip(*out, strict=True)) if out else [[]] * len(SCORES)
         return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(columns, SCORES.values(), strict=True)], names=list(SCORES))
 

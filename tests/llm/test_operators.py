@@ -316,61 +316,10 @@ def brute_base(rows):
 
 def test_suffix_tree_base_scores(spark):
     rows = ODD + [(r.doc_id + 50, r.text) for r in spark.read.parquet(f"{SF}/documents.parquet").collect()]
-    got = suffixtree.lm_scores(spark, docs_of(spark, rows), chunk_tokens=3000, block_bytes=1 << 16).collect()
+    got = suffixtree.word_scores(spark, docs_of(spark, rows), chunk_tokens=3000, block_bytes=1 << 16).collect()
     assert Counter((r.doc_id, r.n_tokens, r.n_known, r.train_tokens, round(r.base_score, 6)) for r in got) == brute_base(rows)
     assert all(r.score < 0 and math.isfinite(r.score) for r in got)
-    assert suffixtree.lm_scores(spark, docs_of(spark, [])).count() == 0
-
-
-def brute_tree(texts, depth, least, gain, mass):
-    """States as byte strings to next-symbol counts, by the definition."""
-    counts = {}
-    stream = [[b" ", *[bytes([x]) for x in w], b" "] for t in texts for w in words(t)]
-    for s in stream:
-        for i in range(1, len(s)):
-            for d in range(0, min(i, depth) + 1):
-                counts.setdefault(b"".join(s[i - d : i]), Counter())[s[i]] += 1
-    counts.setdefault(b" ", Counter())[b"\n"] += len(texts)
-    counts.setdefault(b"", Counter())[b"\n"] += len(texts)
-    total = sum(counts[b""].values())
-
-    def p(ctx, x, kept):
-        if not ctx:
-            return (counts[b""][x] + 1) / (total + 256)
-        below = p(ctx[1:], x, kept)
-        return (counts[ctx][x] + mass * below) / (sum(counts[ctx].values()) + mass) if ctx in kept else below
-
-    kept, frequent = set(), {b""}
-    for d in range(1, depth + 1):
-        new = set()
-        for c in [c for c in counts if len(c) == d and c[1:] in frequent]:
-            n = sum(counts[c].values())
-            if n >= max(least * total, 2):
-                frequent.add(c)
-                if sum(k * (math.log(k / n) - math.log(p(c[1:], x, kept))) for x, k in counts[c].items()) >= gain:
-                    new.add(c)
-        kept |= new
-    return lambda ctx, x: p(ctx, x, kept)
-
-
-def test_suffix_tree_equals_brute_force(spark):
-    texts = [r.text for r in spark.read.parquet(f"{SF}/documents.parquet").limit(12).collect()]
-    rows = [(i * 7 + 1, t) for i, t in enumerate(texts)]
-    train = [t for i, t in rows if zlib.crc32(str(i).encode()) % 7 != 2]
-    p = brute_tree(train, 3, 1e-3, 8.0, 4.0)
-
-    def score(t):
-        s = 0.0
-        for w in words(t):
-            at = b" "
-            for x in [*[bytes([c]) for c in w], b" "]:
-                s += math.log10(p(at[-3:], x))
-                at += x
-        return s + math.log10(p(b" ", b"\n"))
-
-    got = {r.doc_id: r.score for r in suffixtree.lm_scores(spark, docs_of(spark, rows), max_depth=3, min_share=1e-3).collect()}
-    for i, t in rows[:6]:
-        assert abs(got[i] - score(t)) < 1e-3 * abs(score(t)) + 1e-3
+    assert suffixtree.word_scores(spark, docs_of(spark, [])).count() == 0
 
 
 def brute_word_tree(texts, depth, gain=8.0, mass=4.0):
