@@ -31,11 +31,11 @@ def dot(a: Column, b: Column) -> Column:
     return F.aggregate(F.map_entries(a), F.lit(0.0), lambda s, e: s + e.value * F.coalesce(F.try_element_at(b, e.key), F.lit(0.0)))
 
 
-def rescored(pairs: DataFrame, post: DataFrame) -> DataFrame:
-    """Exact (rid, sid, sim) of candidate pairs: each is met with its own postings only."""
-    left, right = sides(post)
-    met = pairs.select("rid", "sid").join(left, "rid").join(right, ["sid", "token"])
-    return met.groupBy("rid", "sid").agg(F.sum(F.col("wr") * F.col("ws")).alias("sim"))
+def rescored(pairs: DataFrame, post: DataFrame, by: list[str] = []) -> DataFrame:  # noqa: B006
+    """Exact (*by, rid, sid, sim) of candidate pairs: each is met with its own postings only."""
+    left, right = sides(post, by)
+    met = pairs.select(*by, "rid", "sid").join(left, [*by, "rid"]).join(right, [*by, "sid", "token"])
+    return met.groupBy(*by, "rid", "sid").agg(F.sum(F.col("wr") * F.col("ws")).alias("sim"))
 
 
 def topk_pairs(sim: DataFrame, k: int, by: list[str] = []) -> DataFrame:  # noqa: B006

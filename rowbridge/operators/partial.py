@@ -1,15 +1,23 @@
-"""Row similarity when some column pairs are already known to correspond."""
+"""Row similarity when some column pairs are already known to correspond.
+
+etupsim scores every pair that shares anything.  etupsim_best finds the K best without that: the rest's weights and
+the field weights of each known column pair are one long vector a row, whose inner product over 1 + the number of known pairs is
+the extended similarity where tokens must be equal, and no less than it where they need only be close (each left token is
+then also posted under the close tokens of the other column, by its share).  So the best-first search goes over these
+postings, skips frequent tokens by its bound, and scores the pairs it meets exactly."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rowbridge.functions.text import WORD, TokenProfile, qgrams, termsim
+from rowbridge.functions.text import WORD, TokenProfile, close_term, qgrams, termsim
 from rowbridge.operators.fieldsim import field_postings, fieldsim, token_pairs
-from rowbridge.operators.pairs import tupsim
+from rowbridge.operators.pairs import rescored, tupsim
+from rowbridge.operators.search import SearchState, best_first_topk
 from rowbridge.operators.tokens import field_tokens, row_tokens
 from rowbridge.operators.weights import postings
+from rowbridge.sources.staging import staged
 
 
 def known_from_user(spark, pairs: list[tuple[str, str]]) -> DataFrame:
@@ -69,4 +77,59 @@ def known_postings(fields: DataFrame, mine: DataFrame, profile: TokenProfile, by
     return postings(field_tokens(mine, profile, by), scope="side", level="field", by=by, words=words)
 
 
-__all__ = ["candidates", "etupsim", "field_postings", "known_from_names", "known_from_user", "unmatched"]
+def close_vocabulary(left: DataFrame, right: DataFrame, theta: float, by: list[str]) -> DataFrame:
+    """(*by, slot, ta, tb, ts) of the tokens of a known column pair that are unequal and closer than theta.
+
+    Works on distinct tokens.  Two such tokens differ in under (1 - theta) times the longer length; each edit spoils at
+    most two of that length + 1 padded 2-grams, so at theta of 0.5 and more some stay common.
+    """
+    if theta < 0.5:
+        raise ValueError("padded 2-grams meet all close tokens only from theta = 0.5 on")
+    key = [*by, "slot"]
+    grams = lambda t: F.array_distinct(F.transform(F.sequence(F.lit(1), F.length(t) + 1), lambda i: F.substring(F.concat(F.lit("\u0002"), t, F.lit("\u0003")), i, 2)))
+    one = left.select(*key, F.col("token").alias("ta")).distinct().withColumn("la", F.length("ta")).withColumn("g", F.explode(grams(F.col("ta"))))
+    two = right.select(*key, F.col("token").alias("tb")).distinct().withColumn("lb", F.length("tb")).withColumn("g", F.explode(grams(F.col("tb"))))
+    near = F.abs(F.col("la") - F.col("lb")) < (1 - theta) * F.greatest("la", "lb") + 1e-9
+    met = one.join(two, [*key, "g"]).filter(near & (F.col("ta") != F.col("tb"))).groupBy(*key, "ta", "tb").agg(F.count("*").alias("common"), F.max(F.greatest("la", "lb")).alias("l"))
+    # Repeated 2-grams count once, so the least number of common ones is kept at 1.
+    return met.withColumn("ts", close_term(F.col("ta"), F.col("tb"), theta)).filter("ts IS NOT NULL").select(*key, "ta", "tb", "ts")
+
+
+def scoped_postings(fields: DataFrame, known: DataFrame, theta: float | None, profile: TokenProfile, by: list[str]) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(scoped, rest, field): the long vectors (*by, side, tid, token, w) whose product bounds the similarity, and their two parts."""
+    spark = fields.sparkSession
+    rest = staged(spark, postings(row_tokens(field_tokens(unmatched(fields, known, by), profile, by), by), by=by), "rest-postings")
+    cols = known.select(*by, F.lit(0).alias("side"), F.col("left_col").alias("col"), F.concat_ws("=", "left_col", "right_col").alias("slot")).union(known.select(*by, F.lit(1).alias("side"), F.col("right_col").alias("col"), F.concat_ws("=", "left_col", "right_col").alias("slot")))
+    mine = fields.join(F.broadcast(cols.select(*by, "side", "col").distinct()), [*by, "side", "col"], "left_semi")
+    field = staged(spark, known_postings(fields, mine, profile, by), "known-postings")
+    slotted = field.join(F.broadcast(cols), [*by, "side", "col"]).select(*by, "side", "tid", "slot", "token", "w")
+    if theta is not None:
+        left, right = slotted.filter("side = 0"), slotted.filter("side = 1")
+        close = staged(spark, close_vocabulary(left, right, theta, by), "close-tokens")
+        more = left.join(close.withColumnRenamed("ta", "token"), [*by, "slot", "token"]).select(*by, "side", "tid", "slot", F.col("tb").alias("token"), (F.col("w") * F.col("ts")).alias("w"))
+        slotted = slotted.unionByName(more).groupBy(*by, "side", "tid", "slot", "token").agg(F.sum("w").alias("w"))
+    named = slotted.select(*by, "side", "tid", F.concat_ws("\u0001", "slot", "token").alias("token"), "w")
+    scoped = rest.select(*by, "side", "tid", "token", "w").unionByName(named)
+    k = known.groupBy(*by).agg(F.count("*").alias("k")) if by else known.agg(F.count("*").alias("k"))
+    scoped = scoped.join(F.broadcast(k), by, "left") if by else scoped.crossJoin(F.broadcast(k))
+    return scoped.withColumn("w", F.col("w") / F.sqrt(F.coalesce("k", F.lit(0)) + 1)).drop("k"), rest, field
+
+
+def etupsim_best(fields: DataFrame, known: DataFrame, k: int, theta: float | None = 0.6, direction: str = "max", profile: TokenProfile = WORD, by: list[str] = [], **how) -> tuple[DataFrame, SearchState]:  # noqa: B006
+    """The k best pairs (*by, rid, sid, sim, rank) by extended similarity, exactly, and the state to resume from."""
+    spark = fields.sparkSession
+    scoped, rest, field = scoped_postings(fields, known, theta, profile, by)
+    counted = known.groupBy(*by).agg(F.count("*").alias("k")) if by else known.agg(F.count("*").alias("k"))
+
+    def score(pairs: DataFrame) -> DataFrame:
+        pairs = staged(spark, pairs, "met-pairs")
+        sums = fieldsim(token_pairs(field, pairs, theta, by, known), direction, by).groupBy(*by, "rid", "sid").agg(F.sum("fieldsim").alias("known_sum"))
+        key = [*by, "rid", "sid"]
+        out = pairs.join(rescored(pairs, rest, by), key, "left").join(sums, key, "left")
+        out = out.join(F.broadcast(counted), by, "left") if by else out.crossJoin(F.broadcast(counted))
+        return out.select(*key, ((F.coalesce("sim", F.lit(0.0)) + F.coalesce("known_sum", F.lit(0.0))) / (F.coalesce("k", F.lit(0)) + 1)).alias("sim"))
+
+    return best_first_topk(spark, scoped, k, by=by, score=score, **how)
+
+
+__all__ = ["candidates", "etupsim", "etupsim_best", "field_postings", "known_from_names", "known_from_user", "unmatched"]

@@ -7,6 +7,11 @@ times the other side's largest weight, and at most the product of the norms of t
 K-th score beats that bound the answer is final.  Budgets grow geometrically, so rounds are few and each is a
 job of the whole cluster; tokens that a large share of the rows have are normally never joined.
 
+Postings are kept with what a round needs of their token (its pair work, the other side's largest weight), and only where
+the token is on both sides; a round then is one scan of a range of pair work, one join and one exact score, and its
+bound one aggregate.  Tokens of much pair work are dealt over salts by that work.  `by` names columns that tell
+configurations apart: all are searched in one plan, and each leaves when its own answer is final.
+
 Scores found stay in a pool in the shared folder.  A round leaves out rows that cannot reach the K-th score of that
 time; the score is kept with the band.  Resuming for more pairs lowers the K-th score, so bands whose rows were left
 out by a higher one are gone through again for these rows; then the search goes on at the next band.  Nothing
@@ -16,9 +21,10 @@ scored is scored again.
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from rowbridge.operators.pairs import rescored, sides, topk_pairs
@@ -26,26 +32,29 @@ from rowbridge.sources.staging import staged
 
 SLACK = 1e-8
 BINS_PER_DOUBLING = 4
+#: Pair work from which a token's join is dealt over several tasks.
+SALT_WORK = 4_000_000
+
+Group = tuple
+Score = Callable[[DataFrame], DataFrame]
 
 
 @dataclass
 class SearchState:
-    """Where a search stands; the pool and postings are tables in the shared folder."""
+    """Where a search stands; the pool and postings are tables in the shared folder.  Groups are those of `by`, () without."""
 
     post: DataFrame
-    profile: DataFrame
+    by: list[str]
     cuts: list[float]
-    next_band: int = 0
-    bound: float = math.inf
-    kth: float = -math.inf
+    band_work: list[float]
+    score: Score
+    next_band: dict[Group, int]
+    bound: dict[Group, float]
+    kth: dict[Group, float]
     emitted: int = 0
+    rounds: int = 0
     pools: list[DataFrame] = field(default_factory=list)
-    floors: dict[int, float] = field(default_factory=dict)
-    counters: dict = field(default_factory=lambda: {"rounds": 0, "scored": 0, "work": 0.0, "full_work": 0.0})
-
-    @property
-    def exhausted(self) -> bool:
-        return self.next_band > len(self.cuts)
+    floors: dict[int, dict[Group, float]] = field(default_factory=dict)
 
     def pool(self) -> DataFrame | None:
         out = None
@@ -53,111 +62,146 @@ class SearchState:
             out = p if out is None else out.unionByName(p)
         return out
 
+    def open(self) -> list[Group]:
+        """Groups whose K-th score does not yet beat what is left."""
+        return [g for g, b in self.next_band.items() if b <= len(self.cuts) and not self.kth[g] > self.bound[g] + SLACK]
+
+    def counters(self) -> dict:
+        bands = [b for b, met in self.floors.items() if met]
+        return {"rounds": self.rounds, "scored": sum(p.count() for p in self.pools), "work": sum(self.band_work[b] for b in bands), "full_work": sum(self.band_work)}
 
-def token_profile(post: DataFrame) -> DataFrame:
-    """(token, df_r, df_s, max_w_r, max_w_s, work) of the tokens on both sides."""
+
+def token_profile(post: DataFrame, by: list[str] = []) -> DataFrame:  # noqa: B006
+    """(*by, token, df_r, df_s, max_w_r, max_w_s, work) of the tokens on both sides."""
     left, right = F.col("side") == 0, F.col("side") == 1
-    both = post.groupBy("token").agg(F.count_if(left).alias("df_r"), F.count_if(right).alias("df_s"), F.max(F.when(left, F.col("w"))).alias("max_w_r"), F.max(F.when(right, F.col("w"))).alias("max_w_s"))
-    return both.filter("df_r > 0 AND df_s > 0").withColumn("work", F.col("df_r") * F.col("df_s"))
+    both = post.groupBy(*by, "token").agg(F.count_if(left).alias("df_r"), F.count_if(right).alias("df_s"), F.max(F.when(left, F.col("w"))).alias("max_w_r"), F.max(F.when(right, F.col("w"))).alias("max_w_s"))
+    return both.filter("df_r > 0 AND df_s > 0").withColumn("work", F.col("df_r").cast("double") * F.col("df_s"))
 
 
-def plan_bands(profile: DataFrame, first_budget: float, growth: float, bands: int) -> tuple[list[float], float]:
-    """Work limits of the bands but the last, and all work: from a histogram of at most a few hundred bins."""
-    bin_ = F.floor(F.log2("work") * BINS_PER_DOUBLING)
-    bins = sorted((r.b, r.w) for r in profile.groupBy(bin_.alias("b")).agg(F.sum("work").alias("w")).collect())
-    cuts, done, budget = [], 0.0, first_budget
-    for b, w in bins:
+def plan_bands(bins: list[tuple[int, float]], first_budget: float, growth: float, bands: int) -> tuple[list[float], list[float]]:
+    """Work limits of the bands but the last, and each band's work, from (bin, work) of at most a few hundred bins."""
+    cuts, sums, done, budget = [], [0.0], 0.0, first_budget
+    for b, w in sorted(bins):
         if done and done + w > budget and len(cuts) < bands - 1:
             cuts.append(2.0 ** (b / BINS_PER_DOUBLING) * (1 - 1e-12))
+            sums.append(0.0)
             while done + w > budget:
                 budget *= growth
+        sums[-1] += w
         done += w
-    return cuts, done
+    return cuts, sums
 
 
-def start(spark: SparkSession, post: DataFrame, k: int, bands: int = 6, first_budget: float | None = None, growth: float = 4.0) -> SearchState:
-    post = staged(spark, post, "postings")
-    profile = staged(spark, token_profile(post), "token-profile")
-    if first_budget is None:
-        rows = post.select("side", "tid").distinct().count()
-        first_budget = max(10.0 * k, 1.0 * rows)
-    cuts, work = plan_bands(profile, first_budget, growth, bands)
-    state = SearchState(post, profile, cuts)
-    state.counters["full_work"] = work
-    return state
+def start(spark: SparkSession, post: DataFrame, k: int, bands: int = 6, first_budget: float | None = None, growth: float = 4.0, by: list[str] = [], score: Score | None = None) -> SearchState:  # noqa: B006
+    """The first budget of pair work is the number of postings: a round then costs about what reading them does."""
+    post = staged(spark, post.select(*by, "side", "tid", "token", "w"), "postings")
+    other = F.when(F.col("side") == 0, F.col("max_w_s")).otherwise(F.col("max_w_r"))
+    own = F.when(F.col("side") == 0, F.col("df_r")).otherwise(F.col("df_s"))
+    met = post.join(token_profile(post, by), [*by, "token"]).select(*by, "side", "tid", "token", "w", other.alias("other"), own.alias("own"), "work")
+    met = staged(spark, met, "joinable")
+    # A token's work is counted by its left postings, each with its part.
+    bin_ = F.floor(F.log2("work") * BINS_PER_DOUBLING)
+    found = met.filter("side = 0").groupBy(*by, bin_.alias("b")).agg(F.sum(F.col("work") / F.col("own")).alias("w"), F.count("*").alias("n")).collect()
+    groups = sorted({tuple(r[c] for c in by) for r in found}, key=repr) or ([] if by else [()])
+    bins: dict[int, float] = {}
+    for r in found:
+        bins[r.b] = bins.get(r.b, 0.0) + r.w
+    cuts, work = plan_bands(list(bins.items()), first_budget or max(10.0 * k, 2.0 * sum(r.n for r in found)), growth, bands)
+    return SearchState(met, by, cuts, work, score or (lambda pairs: rescored(pairs, met, by)), dict.fromkeys(groups, 0), dict.fromkeys(groups, math.inf), dict.fromkeys(groups, -math.inf))
+
+
+def from_band(state: SearchState, first: int, last: int | None = None) -> DataFrame:
+    """Postings of tokens of bands from first to last: a range of pair work, which reaches the scan."""
+    out = state.post.filter(F.col("work") >= state.cuts[first - 1]) if first else state.post
+    return out.filter(F.col("work") < state.cuts[last]) if last is not None and last < len(state.cuts) else out
 
 
-def band_column(cuts: list[float]):
-    return sum((F.when(F.col("work") >= c, 1).otherwise(0) for c in cuts), F.lit(0))
+def with_goal(state: SearchState, df: DataFrame, groups: list[Group]) -> DataFrame:
+    """df of the given groups with their present K-th score; one row a configuration is broadcast."""
+    if not state.by:
+        return df.withColumn("kth", F.lit(state.kth[()]))
+    fields = [df.schema[c] for c in state.by]
+    ddl = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in fields) + ", kth double"
+    return df.join(F.broadcast(df.sparkSession.createDataFrame([(*g, state.kth[g]) for g in groups], ddl)), state.by)
 
 
-def salted_join(left: DataFrame, right: DataFrame, hot: DataFrame, salts: int = 8) -> DataFrame:
-    """Token join in which tokens of hot(token) are dealt over salts: the right rows by id, the left rows to each."""
-    marked_r = right.join(F.broadcast(hot.withColumn("_hot", F.lit(True))), "token", "left")
-    marked_l = left.join(F.broadcast(hot.withColumn("_hot", F.lit(True))), "token", "left")
-    r = marked_r.withColumn("_salt", F.when(F.col("_hot"), F.pmod(F.xxhash64("sid"), F.lit(salts))).otherwise(F.lit(0).cast("long"))).drop("_hot")
-    each = F.when(F.col("_hot"), F.sequence(F.lit(0).cast("long"), F.lit(salts - 1).cast("long"))).otherwise(F.array(F.lit(0).cast("long")))
-    return marked_l.withColumn("_salt", F.explode(each)).drop("_hot").join(r, ["token", "_salt"]).drop("_salt")
+def salted_join(left: DataFrame, right: DataFrame, keys: list[str], salts: Column) -> DataFrame:
+    """Join on keys in which a key's right rows are dealt over `salts` tasks and its left rows go to each of them."""
+    r = right.withColumn("_salt", F.pmod(F.xxhash64("sid"), salts.cast("long")))
+    each = left.withColumn("_salt", F.explode(F.sequence(F.lit(0).cast("long"), salts.cast("long") - 1)))
+    return each.join(r.select(*keys, "_salt", "sid"), [*keys, "_salt"]).drop("_salt")
 
 
 def bounds(state: SearchState, first: int) -> DataFrame:
-    """(side, tid, u, rest): what a row can reach at most with tokens of bands from first on."""
-    later = state.profile.withColumn("band", band_column(state.cuts)).filter(F.col("band") >= first)
-    met = state.post.join(later.select("token", "max_w_r", "max_w_s"), "token")
-    other = F.when(F.col("side") == 0, F.col("max_w_s")).otherwise(F.col("max_w_r"))
-    return met.groupBy("side", "tid").agg(F.sum(F.col("w") * other).alias("u"), F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("rest"))
+    """(*by, side, tid, u, rest): what a row can reach at most with tokens of bands from first on."""
+    return from_band(state, first).groupBy(*state.by, "side", "tid").agg(F.sum(F.col("w") * F.col("other")).alias("u"), F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("rest"))
 
 
-def expand(spark: SparkSession, state: SearchState, band: int) -> None:
+def expand(spark: SparkSession, state: SearchState, band: int, groups: list[Group]) -> None:
     """Scores the band's pairs that are new, over the rows whose bound from this band on reaches the present K-th score."""
-    chosen = state.profile.withColumn("band", band_column(state.cuts)).filter(F.col("band") == band).select("token", "work")
-    left, right = sides(state.post)
-    if state.kth > -math.inf:
-        alive = staged(spark, bounds(state, band).filter(F.col("u") >= state.kth - SLACK).select("side", "tid"), "alive")
-        left = left.join(alive.filter("side = 0").select(F.col("tid").alias("rid")), "rid", "left_semi")
-        right = right.join(alive.filter("side = 1").select(F.col("tid").alias("sid")), "sid", "left_semi")
-    state.floors[band] = state.kth
-    left, right = left.join(chosen, "token", "left_semi"), right.join(chosen, "token", "left_semi")
-    found = left.select("token", "rid").join(right.select("token", "sid"), "token").select("rid", "sid").distinct()
+    by, rows = state.by, from_band(state, band, band)
+    alive = with_goal(state, bounds(state, band), groups).filter(F.col("u") >= F.col("kth") - SLACK)
+    if any(state.kth[g] > -math.inf for g in groups) or by:
+        rows = rows.join(alive.select(*by, "side", "tid"), [*by, "side", "tid"], "left_semi")
+    state.floors.setdefault(band, {}).update({g: state.kth[g] for g in groups})
+    salts = F.ceil(F.col("work") / SALT_WORK)
+    left = rows.filter("side = 0").select(*by, "token", "work", F.col("tid").alias("rid"))
+    right = rows.filter("side = 1").select(*by, "token", "work", F.col("tid").alias("sid"))
+    found = salted_join(left, right, [*by, "token"], salts).select(*by, "rid", "sid").distinct()
     known = state.pool()
     if known is not None:
-        found = found.join(known.select("rid", "sid"), ["rid", "sid"], "left_anti")
-    state.pools.append(staged(spark, rescored(found, state.post), "scored"))
-    state.counters["rounds"] += 1
-    state.counters["work"] += chosen.agg(F.sum("work").alias("w")).first().w or 0
-    state.counters["scored"] += state.pools[-1].count()
+        found = found.join(known.select(*by, "rid", "sid"), [*by, "rid", "sid"], "left_anti")
+    state.pools.append(staged(spark, state.score(found), "scored"))
+    state.rounds += 1
 
 
 def advance(spark: SparkSession, state: SearchState, k: int) -> None:
-    """One round: the next band, then the bound on what is left."""
-    expand(spark, state, state.next_band)
-    state.next_band += 1
-    if state.next_band > len(state.cuts):
-        state.bound = 0.0
-    else:
-        most = {r.side: (r.u, r.rest) for r in bounds(state, state.next_band).groupBy("side").agg(F.max("u").alias("u"), F.max("rest").alias("rest")).collect()}
-        state.bound = min(most[0][0], most[1][0], most[0][1] * most[1][1]) if len(most) == 2 else 0.0
+    """One round: the next band of the groups that are furthest behind, then the bound on what is left for them."""
+    open_ = state.open()
+    band = min(state.next_band[g] for g in open_)
+    now = [g for g in open_ if state.next_band[g] == band]
+    expand(spark, state, band, now)
+    most: dict = {}
+    if band < len(state.cuts):
+        for r in bounds(state, band + 1).groupBy(*state.by, "side").agg(F.max("u").alias("u"), F.max("rest").alias("rest")).collect():
+            most.setdefault(tuple(r[c] for c in state.by), {})[r.side] = (r.u, r.rest)
+    for g in now:
+        state.next_band[g] = band + 1
+        side = most.get(g, {})
+        state.bound[g] = min(side[0][0], side[1][0], side[0][1] * side[1][1]) if len(side) == 2 else 0.0
     score_at(state, k)
 
 
 def score_at(state: SearchState, k: int) -> None:
-    last = state.pool().orderBy(F.desc("sim")).limit(k).agg(F.min("sim").alias("s"), F.count("*").alias("n")).first()
-    state.kth = last.s if last.n == k else -math.inf
+    """The K-th scores of the pool."""
+    if not state.by:
+        best = state.pool().select("sim").orderBy(F.desc("sim")).limit(k).collect()
+        state.kth[()] = best[-1].sim if len(best) == k else -math.inf
+        return
+    order = Window.partitionBy(*state.by).orderBy(F.desc("sim"))
+    best = state.pool().withColumn("_r", F.row_number().over(order)).filter(F.col("_r") <= k)
+    found = {tuple(r[c] for c in state.by): r for r in best.groupBy(*state.by).agg(F.min("sim").alias("s"), F.count("*").alias("n")).collect()}
+    for g in state.kth:
+        state.kth[g] = found[g].s if g in found and found[g].n == k else -math.inf
 
 
 def best_first_topk(spark: SparkSession, post: DataFrame, k: int, state: SearchState | None = None, **how) -> tuple[DataFrame, SearchState]:
-    """The k best pairs (rid, sid, sim, rank), exactly those of the full ranking, and the state to go on from."""
+    """The k best pairs (*by, rid, sid, sim, rank), exactly those of the full ranking, and the state to go on from."""
     state = state or start(spark, post, k, **how)
     if state.pools:
         score_at(state, k)
-        for band in range(state.next_band):
-            if state.floors[band] > state.kth:
-                expand(spark, state, band)
+        for band, floors in sorted(state.floors.items()):
+            lower = [g for g, floor in floors.items() if floor > state.kth[g]]
+            if lower:
+                expand(spark, state, band, lower)
                 score_at(state, k)
-    while not state.exhausted and not (state.kth > state.bound + SLACK):
+    while state.open():
         advance(spark, state, k)
     state.emitted = k
-    return topk_pairs(state.pool(), k), state
+    if not state.pools:
+        none = state.post.select(*state.by, F.col("tid").alias("rid"), F.col("tid").alias("sid"), F.col("w").alias("sim")).limit(0)
+        return topk_pairs(none, k, state.by), state
+    return topk_pairs(state.pool(), k, state.by), state
 
 
 def resume_topk(spark: SparkSession, state: SearchState, extra: int) -> tuple[DataFrame, SearchState]:
@@ -168,21 +212,23 @@ def resume_topk(spark: SparkSession, state: SearchState, extra: int) -> tuple[Da
 
 
 def counters_frame(spark: SparkSession, state: SearchState) -> DataFrame:
-    c = state.counters
+    c = state.counters()
     return spark.createDataFrame([(c["rounds"], c["scored"], float(c["work"]), float(c["full_work"]))], "rounds long, scored long, work double, full_work double")
 
 
-def running_best(pool: DataFrame, k: int) -> DataFrame:
-    """The pool's k-th best score after each rank: how the stopping score rises."""
-    w = Window.orderBy(F.desc("sim"), "rid", "sid")
-    return pool.orderBy(F.desc("sim"), "rid", "sid").limit(k).withColumn("rank", F.row_number().over(w))
+#: Share of an average posting that sampling keeps; chosen for a recall of 0.9 and more (query m_sample_recall).
+SAMPLE_RATE = 0.5
 
 
-def sampled_topk(post: DataFrame, k: int, rate: float = 0.5, seed: int = 0) -> DataFrame:
-    """Approximate top k for oversized inputs: heavier postings are kept likelier, candidates get exact scores."""
+def sampled_candidates(post: DataFrame, rate: float = SAMPLE_RATE, seed: int = 0) -> DataFrame:
+    """(rid, sid) that share a token in a sample of the postings, in which heavier ones are likelier."""
     mean = post.agg(F.avg("w").alias("mean_w"))
     u = F.conv(F.substring(F.md5(F.concat_ws(":", F.lit(seed), "side", "tid", "token").cast("binary")), 1, 7), 16, 10).cast("double") / float(16**7)
     kept = post.crossJoin(F.broadcast(mean)).filter(u < F.least(F.lit(1.0), rate * F.col("w") / F.col("mean_w")))
     left, right = sides(kept)
-    candidates = left.select("token", "rid").join(right.select("token", "sid"), "token").select("rid", "sid").distinct()
-    return topk_pairs(rescored(candidates, post), k)
+    return left.select("token", "rid").join(right.select("token", "sid"), "token").select("rid", "sid").distinct()
+
+
+def sampled_topk(post: DataFrame, k: int, rate: float = SAMPLE_RATE, seed: int = 0) -> DataFrame:
+    """Approximate top k for oversized inputs: candidates from a sample of the postings get exact scores."""
+    return topk_pairs(rescored(sampled_candidates(post, rate, seed), post), k)

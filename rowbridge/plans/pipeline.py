@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from rowbridge.operators.assign import MATCH_DDL, matched
 from rowbridge.operators.fieldsim import columns_of, field_postings, fieldsim, mean_matrix, token_pairs
 from rowbridge.operators.pairs import one_to_one, topk_pairs
-from rowbridge.operators.partial import etupsim, known_from_user
+from rowbridge.operators.partial import etupsim, etupsim_best, known_from_user
 from rowbridge.operators.search import SearchState, best_first_topk, sampled_topk
 from rowbridge.operators.tokens import field_tokens, fields_of, frequent_tokens, row_tokens, without_tokens
 from rowbridge.operators.weights import postings
@@ -38,7 +38,11 @@ def match_pairs(fields: DataFrame, pairs: DataFrame, config: MatchConfig) -> tup
 
 
 def next_pairs(spark: SparkSession, fields: DataFrame, k: int, config: MatchConfig, state: SearchState | None, post: DataFrame | None) -> tuple[DataFrame, SearchState | None]:
-    if config.known:
+    if config.known and (config.theta is None or config.theta >= 0.5):
+        if state is None:
+            return etupsim_best(fields, known_from_user(spark, list(config.known)), k, config.theta, config.direction, config.profile, bands=config.bands, first_budget=config.first_budget)
+        return best_first_topk(spark, state.post, k, state)
+    if config.known:  # terms that are close at a low theta need share no 2-gram
         return topk_pairs(etupsim(fields, known_from_user(spark, list(config.known)), config.theta, config.direction, config.soft_q, config.profile), k), None
     if config.sample_rate is not None:
         return sampled_topk(post, k, config.sample_rate, config.seed), None

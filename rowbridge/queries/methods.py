@@ -9,15 +9,15 @@ from rowbridge.functions.text import LETTERS_DIGITS_PUNCT, WHITESPACE, WORD, WOR
 from rowbridge.operators.assign import assign, assign_groups, classified
 from rowbridge.operators.fieldsim import close_terms, columns_of, field_postings, fieldsim, full_grid, matrix_wide, mean_matrix, threshold_matrix, token_pairs
 from rowbridge.operators.pairs import dot, topk_pairs, topk_per_row, tupsim, vector
-from rowbridge.operators.partial import etupsim, known_from_names, known_from_user
+from rowbridge.operators.partial import etupsim_best, known_from_names, known_from_user
 from rowbridge.operators.review import align_union, inject_false, review
-from rowbridge.operators.search import best_first_topk, counters_frame, resume_topk, sampled_topk
+from rowbridge.operators.search import SAMPLE_RATE, best_first_topk, counters_frame, resume_topk, sampled_candidates, sampled_topk
 from rowbridge.operators.tokens import field_tokens, frequent_tokens, opaque, opaque_names, row_text, row_tokens, standardised, stemmed, without_tokens, ENDINGS
 from rowbridge.operators.weights import raw_weight, vocab
 from rowbridge.plans.config import MatchConfig
 from rowbridge.plans.pipeline import match_fields
 from rowbridge.queries.base import BASE, SMALL, gen_sql, one, one_post, query, read, rounded
-from rowbridge.queries.sql import assign_cte, chain, close_cte, field_postings_cte, fieldsim_cte, matrix_cte, postings_cte, topk_cte, tokens_cte, tupsim_cte
+from rowbridge.queries.sql import assign_cte, best_sim_ctes, chain, close_cte, dots_cte, field_postings_cte, fieldsim_cte, known_sim_ctes, matrix_cte, postings_cte, topk_cte, tokens_cte, tupsim_cte
 from rowbridge.sources.staging import staged
 
 G, G_SMALL = gen_sql(), gen_sql(size=SMALL)
@@ -113,9 +113,14 @@ def tfidf_unit(spark, sf):
     return rounded(one_post(spark, sf), "w")
 
 
-@query(chain(G_SMALL, TOK, POST, SIM, select="SELECT rid, sid, round(sim, 6) AS sim FROM sim"))
+#: All pairs that share a token, told by left row: their number, the sum and the highest of their similarities.
+ROW_SUMS = "SELECT rid, count(*) AS partners, round(sum(sim), 6) AS total, round(max(sim), 6) AS best FROM sim GROUP BY rid"
+
+
+@query(chain(G, TOK, POST, SIM, select=ROW_SUMS))
 def tupsim_all(spark, sf):
-    return rounded(tupsim(one_post(spark, sf, SMALL)), "sim")
+    """Every pair of the whole tables that shares a token, summed up by left row."""
+    return rounded(tupsim(one_post(spark, sf)).groupBy("rid").agg(F.count("*").alias("partners"), F.sum("sim").alias("total"), F.max("sim").alias("best")), "total", "best")
 
 
 @query(chain(*TOP10, select="SELECT rid, sid, round(sim, 6) AS sim FROM pairs"))
@@ -132,9 +137,9 @@ def topk_pairs_query(spark, sf):
     return rounded(topk_pairs(tupsim(one_post(spark, sf)), 10), "sim")
 
 
-@query(chain(G_SMALL, TOK, POST, SIM, select="SELECT rid, sid, round(sim, 6) AS sim, rank FROM (SELECT *, row_number() OVER (PARTITION BY rid ORDER BY round(sim, 9) DESC, sid)::INT AS rank FROM sim) WHERE rank <= 3"), "topk_per_row")
+@query(chain(G, TOK, POST, SIM, select="SELECT rid, sid, round(sim, 6) AS sim, rank FROM (SELECT *, row_number() OVER (PARTITION BY rid ORDER BY round(sim, 9) DESC, sid)::INT AS rank FROM sim) WHERE rank <= 3"), "topk_per_row")
 def topk_per_row_query(spark, sf):
-    return rounded(topk_per_row(tupsim(one_post(spark, sf, SMALL)), 3), "sim").select("rid", "sid", "sim", "rank")
+    return rounded(topk_per_row(tupsim(one_post(spark, sf)), 3), "sim").select("rid", "sid", "sim", "rank")
 
 
 @query(chain(*TOP10, select="SELECT rid, sid, round(sim, 6) AS sim, rank FROM pairs"), "best_first_topk")
@@ -148,6 +153,12 @@ def resume_query(spark, sf):
     return rounded(resume_topk(spark, state, 15)[0], "sim").select("rid", "sid", "sim", "rank")
 
 
+@query(chain(gen_sql(size=1_000_000), TOK, POST, *best_sim_ctes(10), topk_cte("10"), select="SELECT rid, sid, round(sim, 6) AS sim, rank FROM pairs"))
+def best_first_all(spark, sf):
+    """The ten best pairs of tables as large as orders give, a third of it a side."""
+    return rounded(best_first_topk(spark, one_post(spark, sf, 1_000_000), 10)[0], "sim").select("rid", "sid", "sim", "rank")
+
+
 @query(None, "m_pairs_cost")
 def pairs_cost(spark, sf):
     """What the search scored against what the plain token join would make."""
@@ -157,12 +168,33 @@ def pairs_cost(spark, sf):
 _U = "('0x' || left(md5('0:' || side || ':' || tid || ':' || token), 7))::BIGINT::DOUBLE / 268435456"
 
 
-@query(chain(G, TOK, POST, f"kept AS (SELECT p.* FROM post p, (SELECT avg(w) AS mw FROM post) m WHERE {_U} < least(1.0, 0.5 * w / mw))", "cand AS (SELECT DISTINCT r.cfg, r.tid AS rid, s.tid AS sid FROM kept r JOIN kept s ON r.token = s.token AND r.side = 0 AND s.side = 1)",
-             "sim AS (SELECT c.cfg, rid, sid, sum(a.w * b.w) AS sim FROM cand c JOIN post a ON a.side = 0 AND a.tid = rid JOIN post b ON b.side = 1 AND b.tid = sid AND b.token = a.token GROUP BY 1, 2, 3)", topk_cte("10"), select="SELECT rid, sid, round(sim, 6) AS sim, rank FROM pairs"), "sampled_topk")
+def sampled_ctes(rate: float, out: str = "sim") -> tuple[str, ...]:
+    return (f"kept_{out} AS (SELECT p.* FROM post p, (SELECT avg(w) AS mw FROM post) m WHERE {_U} < least(1.0, {rate} * w / mw))", f"cand_{out} AS (SELECT DISTINCT r.cfg, r.tid AS rid, s.tid AS sid FROM kept_{out} r JOIN kept_{out} s ON r.token = s.token AND r.side = 0 AND s.side = 1)", dots_cte(f"cand_{out}", out))
+
+
+@query(chain(G, TOK, POST, *sampled_ctes(SAMPLE_RATE), topk_cte("10"), select="SELECT rid, sid, round(sim, 6) AS sim, rank FROM pairs"), "sampled_topk")
 def sampled_query(spark, sf):
     return rounded(sampled_topk(one_post(spark, sf), 10), "sim")
 
 
+RATES = (0.05, 0.1, 0.2, 0.3)
+
+
+@query(chain(G, TOK, POST, *best_sim_ctes(10), topk_cte("10"), *(c for i, r in enumerate(RATES) for c in (*sampled_ctes(r, f"sim{i}"), topk_cte("10", f"sim{i}", f"pairs{i}"))),
+             select=" UNION ALL ".join(f"SELECT {r}::DOUBLE AS rate, (SELECT count(*) FROM cand_sim{i}) AS scored, round((SELECT count(*) FROM pairs JOIN pairs{i} USING (rid, sid)) / 10.0, 6) AS recall" for i, r in enumerate(RATES))))
+def m_sample_recall(spark, sf):
+    """Share of the ten best pairs that sampling finds, and the pairs it scores, by rate."""
+    post = staged(spark, one_post(spark, sf), "postings")
+    best = staged(spark, best_first_topk(spark, post, 10)[0].select("rid", "sid"), "best")
+    out = None
+    for rate in RATES:
+        found = sampled_candidates(post, rate).agg(F.count("*").alias("scored"))
+        hits = sampled_topk(post, 10, rate).join(F.broadcast(best), ["rid", "sid"]).agg(F.round(F.count("*") / 10.0, 6).alias("recall"))
+        one_rate = found.crossJoin(hits).select(F.lit(rate).alias("rate"), "scored", "recall")
+        out = one_rate if out is None else out.unionByName(one_rate)
+    return out
+
+
 @query("SELECT a, b, round(1.0 - levenshtein(a, b) / greatest(length(a), length(b))::DOUBLE, 6) AS sim FROM (SELECT DISTINCT p_name AS a FROM part), (SELECT DISTINCT p_type AS b FROM part)", "termsim")
 def termsim_query(spark, sf):
     p = read(spark, sf, "part")
@@ -302,39 +334,35 @@ def known_columns(config, roles: tuple[str, ...]) -> list[tuple[str, str]]:
     return [(left[r], o) for _, side, _, r, o in rows if side == 1 and r in roles]
 
 
-def etupsim_ctes(known: list[tuple[str, str]], theta: float | None = None) -> tuple[str, ...]:
-    """sim for hard or soft tokens; the known columns as VALUES."""
-    rows = ", ".join(f"('x', '{a}', '{b}')" for a, b in known)
-    return (
-        f"known(cfg, left_col, right_col) AS (VALUES {rows})",
-        "rest AS (SELECT * FROM tokens t WHERE NOT EXISTS (SELECT 1 FROM known k WHERE k.cfg = t.cfg AND ((side = 0 AND t.col = k.left_col) OR (side = 1 AND t.col = k.right_col))))",
-        postings_cte(tokens="rest", name="rpost", prefix="r_"), tupsim_cte("rpost", "rsim"),
-        "cand AS (SELECT cfg, rid, sid FROM rsim UNION SELECT a.cfg, a.tid, b.tid FROM tokens a JOIN known k ON k.cfg = a.cfg AND a.side = 0 AND a.col = k.left_col JOIN tokens b ON b.cfg = a.cfg AND b.side = 1 AND b.col = k.right_col AND b.token = a.token)",
-        field_postings_cte(pairs="cand"), close_cte(theta, pairs="cand", known="JOIN known k ON k.cfg = p.cfg AND k.left_col = a.col AND k.right_col = b.col"), fieldsim_cte(),
-        "ks AS (SELECT cfg, rid, sid, sum(fieldsim) AS f FROM cells GROUP BY 1, 2, 3)",
-        f"sim AS (SELECT c.cfg, c.rid, c.sid, (coalesce(r.sim, 0) + coalesce(f, 0)) / {len(known) + 1} AS sim FROM cand c LEFT JOIN rsim r USING (cfg, rid, sid) LEFT JOIN ks USING (cfg, rid, sid))",
-    )
-
-
 _KNOWN = known_columns(BASE[0], ("surname", "birth_date"))
 
 
-@query(chain(G_SMALL, TOK, *etupsim_ctes(_KNOWN, 0.6), topk_cte("25"), select="SELECT rid, sid, round(sim, 6) AS sim, rank FROM pairs"))
+@query(chain(G, TOK, *known_sim_ctes([("x", a, b) for a, b in _KNOWN], 25, 0.6), topk_cte("25"), select="SELECT rid, sid, round(sim, 6) AS sim, rank FROM pairs"))
 def etupsim_topk(spark, sf):
-    return rounded(topk_pairs(etupsim(one(spark, sf, SMALL), known_from_user(spark, _KNOWN), 0.6), 25), "sim")
+    """The 25 best pairs by extended similarity with two known column pairs, by the bounded search."""
+    return rounded(etupsim_best(one(spark, sf), known_from_user(spark, _KNOWN), 25)[0], "sim").select("rid", "sid", "sim", "rank")
 
 
-@query(chain(G_SMALL, TOK, POST, SIM, topk_cte("25"), select="SELECT rid, sid, round(sim, 6) AS sim, rank FROM pairs"))
+@query(chain(G, TOK, POST, *best_sim_ctes(25), topk_cte("25"), select="SELECT rid, sid, round(sim, 6) AS sim, rank FROM pairs"))
 def etupsim_k0(spark, sf):
     """Without known columns the extended similarity is the plain one."""
     none = spark.createDataFrame([], "left_col string, right_col string")
-    return rounded(topk_pairs(etupsim(one(spark, sf, SMALL), none), 25), "sim")
+    return rounded(etupsim_best(one(spark, sf), none, 25)[0], "sim").select("rid", "sid", "sim", "rank")
 
 
-@query(None)
+_KNOWN_SOFT = known_columns(BASE[0], ("given", "birth_place", "sex"))
+
+
+@query(chain(G, TOK, *known_sim_ctes([("x", a, b) for a, b in _KNOWN_SOFT], 50, 0.5), topk_cte("50"), select="SELECT rid, sid, round(sim, 6) AS sim, rank FROM pairs"))
 def etupsim_soft(spark, sf):
-    """Candidates also by shared 2-grams of the known columns, so that similar but unequal tokens are met."""
-    return rounded(topk_pairs(etupsim(one(spark, sf, SMALL), known_from_user(spark, _KNOWN), 0.6, soft_q=2), 25), "sim")
+    """Three known column pairs, one of two values only, at a lower theta: similar but unequal tokens count."""
+    return rounded(etupsim_best(one(spark, sf), known_from_user(spark, _KNOWN_SOFT), 50, 0.5)[0], "sim").select("rid", "sid", "sim", "rank")
+
+
+@query(None)
+def m_known_cost(spark, sf):
+    """Pairs that the bounded search for the extended similarity scores, against those of the plain token join."""
+    return counters_frame(spark, etupsim_best(one(spark, sf), known_from_user(spark, _KNOWN), 25)[1])
 
 
 _NAME_SQL = """WITH n AS (SELECT l AS left_col, r AS right_col, 1.0 - levenshtein(l, r) / greatest(length(l), length(r))::DOUBLE AS sim FROM (SELECT unnest(['c_custkey', 'c_name', 'c_nationkey', 'c_acctbal']) AS l), (SELECT unnest(['s_suppkey', 's_name', 's_nationkey', 's_acctbal']) AS r)),

@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rowbridge.operators.assign import assign, assign_groups
 from rowbridge.operators.fieldsim import columns_of, field_postings, fieldsim, mean_matrix, token_pairs
 from rowbridge.operators.pairs import topk_pairs, tupsim
-from rowbridge.operators.partial import etupsim
+from rowbridge.operators.partial import etupsim_best
 from rowbridge.operators.search import best_first_topk
 from rowbridge.operators.tokens import field_tokens, fields_of, row_tokens
 from rowbridge.operators.weights import postings
@@ -18,14 +20,14 @@ from rowbridge.plans.config import MatchConfig
 from rowbridge.plans.pipeline import match_fields, match_schemas
 from rowbridge.queries.base import SMALL, fields_for, gen_sql, one, one_post, query, read, rounded, truths
 from rowbridge.queries.methods import G_SMALL, MATRIX, POST, SIM, TOK, TOP10, G, known_columns
-from rowbridge.queries.sql import assign_cte, chain, close_cte, field_postings_cte, fieldsim_cte, matrix_cte, postings_cte, topk_cte, tupsim_cte
+from rowbridge.queries.sql import assign_cte, best_sim_ctes, chain, close_cte, field_postings_cte, fieldsim_cte, known_sim_ctes, matrix_cte, topk_cte
 from rowbridge.sources.generator import Config
 from rowbridge.sources.staging import staged
 
 PAIRS = "SELECT rid, sid, round(sim, 6) AS sim, rank FROM pairs"
 MATCHES = "SELECT left_col, right_col, round(sim, 6) AS sim, round(delta, 6) AS delta, round(rel_delta, 6) AS rel_delta, klass FROM matches"
 M3 = ("sim", "delta", "rel_delta")
-STUDY = 1000  # rows a side of the workload queries; experiments.py runs the full 5,000
+STUDY = 5000  # rows a side of the workload queries, as published; fewer where a third of the orders is less
 
 
 def shown(df: DataFrame) -> DataFrame:
@@ -198,7 +200,7 @@ def m_match_pr(spark, sf):
 def swept_pairs(spark, sf, configs: tuple, k: int, size: int = STUDY) -> DataFrame:
     fields = fields_for(spark, sf, configs, size)
     post = postings(row_tokens(field_tokens(fields, by=["cfg"]), ["cfg"]), by=["cfg"])
-    return staged(spark, topk_pairs(tupsim(post, ["cfg"]), k, ["cfg"]), "swept-pairs")
+    return staged(spark, best_first_topk(spark, post, k, by=["cfg"])[0], "swept-pairs")
 
 
 def swept_curve(spark, sf, configs: tuple, k: int = 300, size: int = STUDY) -> DataFrame:
@@ -212,7 +214,7 @@ def by_group(curve: DataFrame) -> DataFrame:
 
 
 def curve_sql(configs: tuple, k: int = 300) -> str:
-    return chain(gen_sql(configs, STUDY), TOK, POST, SIM, topk_cte(str(k)), *curve_ctes(), select="SELECT split_part(cfg, '/', 1) AS grp, round(recall, 6) AS recall, count(*) AS runs, round(avg(precision), 6) AS precision FROM curve GROUP BY ALL")
+    return chain(gen_sql(configs, STUDY), TOK, POST, *best_sim_ctes(k), topk_cte(str(k)), *curve_ctes(), select="SELECT split_part(cfg, '/', 1) AS grp, round(recall, 6) AS recall, count(*) AS runs, round(avg(precision), 6) AS precision FROM curve GROUP BY ALL")
 
 
 SEEDS = range(5)
@@ -249,26 +251,15 @@ def known_frame(spark, configs: list[tuple[Config, int]]) -> DataFrame:
 W4 = tuple((Config(f"known{k}/{s}", s, 50, 4), k) for k in range(5) for s in SEEDS)
 
 
-def known_curve(spark, sf, configs: tuple = W4, size: int = SMALL) -> DataFrame:
+def known_curve(spark, sf, configs: tuple = W4, size: int = STUDY) -> DataFrame:
     plain = tuple(c for c, _ in configs)
-    sim = etupsim(fields_for(spark, sf, plain, size), known_frame(spark, list(configs)), 0.6, by=["cfg"])
-    pairs = staged(spark, topk_pairs(sim, 300, ["cfg"]), "known-pairs")
-    return by_group(M.interpolated_curve(pairs, truths(spark, sf, plain, size)[0], ["cfg"]))
+    best = etupsim_best(fields_for(spark, sf, plain, size), known_frame(spark, list(configs)), 300, by=["cfg"])[0]
+    return by_group(M.interpolated_curve(staged(spark, best, "known-pairs"), truths(spark, sf, plain, size)[0], ["cfg"]))
 
 
 def _w4_sql() -> str:
-    plain = tuple(c for c, _ in W4)
-    rows = ", ".join(f"('{c.cfg}', '{a}', '{b}')" for c, k in W4 for r in KNOWN_ORDER[:k] for a, b in known_columns(c, (r,)))
-    return chain(
-        gen_sql(plain, SMALL), TOK, f"known(cfg, left_col, right_col) AS (VALUES {rows})",
-        "rest AS (SELECT * FROM tokens t WHERE NOT EXISTS (SELECT 1 FROM known k WHERE k.cfg = t.cfg AND ((side = 0 AND t.col = k.left_col) OR (side = 1 AND t.col = k.right_col))))",
-        postings_cte(tokens="rest", name="rpost", prefix="r_"), tupsim_cte("rpost", "rsim"),
-        "cand AS (SELECT cfg, rid, sid FROM rsim UNION SELECT a.cfg, a.tid, b.tid FROM tokens a JOIN known k ON k.cfg = a.cfg AND a.side = 0 AND a.col = k.left_col JOIN tokens b ON b.cfg = a.cfg AND b.side = 1 AND b.col = k.right_col AND b.token = a.token)",
-        field_postings_cte(pairs="cand"), close_cte(0.6, pairs="cand", known="JOIN known k ON k.cfg = p.cfg AND k.left_col = a.col AND k.right_col = b.col"), fieldsim_cte(),
-        "ks AS (SELECT cfg, rid, sid, sum(fieldsim) AS f FROM cells GROUP BY 1, 2, 3)", "kn AS (SELECT cfg, count(*) AS kn FROM known GROUP BY cfg)",
-        "sim AS (SELECT c.cfg, c.rid, c.sid, (coalesce(r.sim, 0) + coalesce(f, 0)) / (coalesce(kn, 0) + 1) AS sim FROM cand c LEFT JOIN rsim r USING (cfg, rid, sid) LEFT JOIN ks USING (cfg, rid, sid) LEFT JOIN kn USING (cfg))",
-        topk_cte("300"), *curve_ctes(), select="SELECT split_part(cfg, '/', 1) AS grp, round(recall, 6) AS recall, count(*) AS runs, round(avg(precision), 6) AS precision FROM curve GROUP BY ALL",
-    )
+    known = [(c.cfg, a, b) for c, k in W4 for r in KNOWN_ORDER[:k] for a, b in known_columns(c, (r,))]
+    return chain(gen_sql(tuple(c for c, _ in W4), STUDY), TOK, *known_sim_ctes(known, 300, 0.6), topk_cte("300"), *curve_ctes(), select="SELECT split_part(cfg, '/', 1) AS grp, round(recall, 6) AS recall, count(*) AS runs, round(avg(precision), 6) AS precision FROM curve GROUP BY ALL")
 
 
 @query(_w4_sql())
@@ -286,57 +277,91 @@ def swept_matches(fields: DataFrame, pairs: DataFrame, threshold: float, by: lis
     return assign_groups(mean_matrix(cells, pairs, *columns_of(fields, by), by), by, threshold=threshold)
 
 
-def few_duplicates(spark, sf, configs: tuple = W5, threshold: float = 0.3, size: int = STUDY) -> DataFrame:
+THRESHOLDS = (0.1, 0.3)
+
+
+def few_duplicates(spark, sf, configs: tuple = W5, thresholds: tuple = THRESHOLDS, size: int = STUDY) -> DataFrame:
     plain = tuple(c for c, _ in configs)
     limits = spark.createDataFrame([(c.cfg, k) for c, k in configs], "cfg string, k int")
-    pairs = staged(spark, swept_pairs(spark, sf, plain, 20, size).join(F.broadcast(limits), "cfg").filter("rank <= k").drop("k"), "few-pairs")
-    matches = swept_matches(fields_for(spark, sf, plain, size), pairs, threshold, ["cfg"])
-    quality = M.match_quality(matches, truths(spark, sf, plain, size)[1], ["cfg"])
-    return rounded(M.averaged(quality.withColumn("grp", F.split("cfg", "/")[0]), ["grp"], ["precision", "recall"]), "precision", "recall")
+    pairs = staged(spark, swept_pairs(spark, sf, plain, 10, size).join(F.broadcast(limits), "cfg").filter("rank <= k").drop("k"), "few-pairs")
+    fields = fields_for(spark, sf, plain, size)
+    cells = fieldsim(token_pairs(field_postings(fields, pairs, by=["cfg"]), pairs, 0.6, ["cfg"]), "max", ["cfg"])
+    matrix = staged(spark, mean_matrix(cells, pairs, *columns_of(fields, ["cfg"]), ["cfg"]), "few-matrix")
+    return match_means(matrix, truths(spark, sf, plain, size)[1], ["cfg"], ["grp"], thresholds).withColumnRenamed("grp", "config")
 
 
-def _match_sql(configs: tuple, pairs: str, threshold: float, group: str) -> str:
-    plain = tuple(c for c, _ in configs)
-    limits = ", ".join(f"('{c.cfg}', {k})" for c, k in configs)
+def match_means(matrix: DataFrame, truth: DataFrame, by: list[str], keys: list[str], thresholds: tuple) -> DataFrame:
+    """(*keys, threshold, runs, precision, recall): means over seeds; a configuration is named group/seed."""
+    out = None
+    for t in thresholds:
+        q = M.match_quality(assign_groups(matrix, by, threshold=t), truth, by).withColumn("grp", F.split("cfg", "/")[0]).withColumn("threshold", F.lit(t))
+        out = q if out is None else out.unionByName(q)
+    return rounded(M.averaged(out, [*keys, "threshold"], ["precision", "recall"]), "precision", "recall")
+
+
+def chosen_cte(matrix: str, threshold: float, tag: str) -> tuple[str, ...]:
+    """got_<tag>(cfg, found, hits): the best one-to-one assignment's cells that reach the threshold, counted against the truth."""
+    parts = assign_cte(threshold, matrix).split("\nalt AS (")[0].rstrip(",")
+    for name in ("mx", "dims", "walk", "done", "best", "chosen"):
+        parts = re.sub(rf"\b{name}\b(?!\()", f"{name}_{tag}", parts) if name != "walk" else re.sub(r"\bwalk\b", f"walk_{tag}", parts)
+    return (parts, f"got_{tag} AS (SELECT c.cfg, count(*) AS found, count(t.cfg) AS hits FROM (SELECT * FROM chosen_{tag} WHERE raw >= {threshold}) c LEFT JOIN truth t USING (cfg, left_col, right_col) GROUP BY c.cfg)")
+
+
+def _match_sql(configs: tuple, k: int, pairs: str, keys: str, grid: tuple[str, ...]) -> str:
+    """Means of match quality over seeds and thresholds; grid ends in matrix2 and truth."""
+    limits = ", ".join(f"('{c.cfg}', {k_})" for c, k_ in configs)
+    means = " UNION ALL ".join(f"SELECT {keys}, {t}::DOUBLE AS threshold, coalesce(hits / nullif(found, 0), 0) AS p, coalesce(hits, 0) / existing AS r FROM ex LEFT JOIN got_t{i} USING (cfg)" for i, t in enumerate(THRESHOLDS))
     return chain(
-        gen_sql(plain, STUDY), TOK, POST, SIM, f"lim(cfg, k) AS (VALUES {limits})", pairs, field_postings_cte(), close_cte(0.6), fieldsim_cte(), matrix_cte(), assign_cte(threshold),
-        "got AS (SELECT cfg, count(*) AS found, count(t.cfg) AS hits FROM (SELECT * FROM matches WHERE klass <> 'non') m LEFT JOIN (SELECT * FROM truth_cols) t USING (cfg, left_col, right_col) GROUP BY cfg)",
-        "ex AS (SELECT cfg, count(*) AS existing FROM truth_cols GROUP BY cfg)",
-        select=f"SELECT {group} AS grp, count(*) AS runs, round(avg(coalesce(hits / nullif(found, 0), 0)), 6) AS precision, round(avg(coalesce(hits, 0) / existing), 6) AS recall FROM ex LEFT JOIN got USING (cfg) GROUP BY 1", recursive=True,
+        gen_sql(tuple(c for c, _ in configs), STUDY), TOK, POST, *best_sim_ctes(k), f"lim(cfg, k) AS (VALUES {limits})", pairs, field_postings_cte(), close_cte(0.6), fieldsim_cte(), *grid,
+        *(c for i, t in enumerate(THRESHOLDS) for c in chosen_cte("matrix2", t, f"t{i}")), "ex AS (SELECT cfg, count(*) AS existing FROM truth GROUP BY cfg)",
+        select=f"SELECT * EXCLUDE (p, r), count(*) AS runs, round(avg(p), 6) AS precision, round(avg(r), 6) AS recall FROM ({means}) GROUP BY ALL", recursive=True,
     )
 
 
-@query(None)
+_RANKED = "SELECT *, row_number() OVER (PARTITION BY cfg ORDER BY round(sim, 9) DESC, rid, sid)::INT AS rank FROM sim"
+
+
+@query(_match_sql(W5, 10, f"pairs AS MATERIALIZED (SELECT p.* FROM ({_RANKED}) p JOIN lim USING (cfg) WHERE rank <= k)", "split_part(cfg, '/', 1) AS config", (matrix_cte(), "matrix2 AS (SELECT * FROM matrix)", "truth AS (SELECT * FROM truth_cols)")))
 def w5_match(spark, sf):
     """Match quality with very few duplicates, four common columns, seeds that tuned nothing."""
     return few_duplicates(spark, sf)
 
 
-@query(None)
+W6 = tuple(Config(f"overlap{o}/{s}", s, 50, o) for o in (6, 4, 3) for s in range(5, 10))
+FALSE_STEPS = tuple(range(0, 21, 2))
+
+
+@query(
+    _match_sql(
+        tuple((c, 200) for c in W6), 200,
+        f"nth AS MATERIALIZED (SELECT p.*, t.rid IS NOT NULL AS hit, row_number() OVER (PARTITION BY p.cfg, t.rid IS NOT NULL ORDER BY rank) AS nth FROM (SELECT * FROM ({_RANKED}) WHERE rank <= 200) p LEFT JOIN truth_pairs t ON t.cfg = p.cfg AND t.rid = p.rid AND t.sid = p.sid), pairs AS MATERIALIZED (SELECT * FROM nth WHERE nth <= CASE WHEN hit THEN 10 ELSE 20 END)",
+        "split_part(cfg, '/', 1) AS overlap, split_part(cfg, '+', 2)::INT AS f",
+        (
+            f"grid AS (SELECT unnest({list(FALSE_STEPS)}) AS f)", "probe AS MATERIALIZED (SELECT cfg || '+' || f AS cfg, p.cfg AS c, rid, sid FROM pairs p, grid WHERE hit OR nth <= f)",
+            "cells2 AS (SELECT p.cfg, c.rid, c.sid, left_col, right_col, fieldsim FROM probe p JOIN cells c ON c.cfg = p.c AND c.rid = p.rid AND c.sid = p.sid)", "fields2 AS (SELECT DISTINCT p.cfg, side, col FROM (SELECT DISTINCT cfg, c FROM probe) p JOIN (SELECT DISTINCT cfg, side, col FROM fields) f ON f.cfg = p.c)",
+            matrix_cte("probe", "cells2", "matrix2", "fields2"), "truth AS (SELECT t.cfg || '+' || f AS cfg, left_col, right_col FROM truth_cols t, grid)",
+        ),
+    )
+)
 def w6_match(spark, sf):
     """Ten true pairs and 0 to 20 false ones, by overlap and threshold."""
     return false_pairs(spark, sf)
 
 
-W6 = tuple(Config(f"overlap{o}/{s}", s, 50, o) for o in (6, 4, 3) for s in range(5, 10))
-
-
-def false_pairs(spark, sf, configs: tuple = W6, steps=tuple(range(0, 21, 4)), thresholds=(0.1, 0.3), size: int = STUDY) -> DataFrame:
+def false_pairs(spark, sf, configs: tuple = W6, steps: tuple = FALSE_STEPS, thresholds: tuple = THRESHOLDS, size: int = STUDY) -> DataFrame:
+    """The cells of the true and false pairs are made once; each number of false pairs averages its part of them."""
     from pyspark.sql import Window
 
     marked = M.marked(swept_pairs(spark, sf, configs, 200, size), truths(spark, sf, configs, size)[0], ["cfg"])
     nth = marked.withColumn("nth", F.row_number().over(Window.partitionBy("cfg", "hit").orderBy("rank")))
-    grid = spark.createDataFrame([(f,) for f in steps], "f int")
-    chosen = nth.crossJoin(F.broadcast(grid)).filter("(hit = 1 AND nth <= 10) OR (hit = 0 AND nth <= f)").select(F.concat_ws("+", "cfg", "f").alias("cfg"), "rid", "sid")
-    chosen = staged(spark, chosen, "probe-pairs")
-    fields = fields_for(spark, sf, configs, size).crossJoin(F.broadcast(grid)).withColumn("cfg", F.concat_ws("+", "cfg", "f")).drop("f")
-    truth = truths(spark, sf, configs, size)[1].crossJoin(F.broadcast(grid)).withColumn("cfg", F.concat_ws("+", "cfg", "f")).drop("f")
-    out = None
-    for t in thresholds:
-        q = M.match_quality(swept_matches(fields, chosen, t, ["cfg"]), truth, ["cfg"])
-        q = q.withColumn("overlap", F.split("cfg", "/")[0]).withColumn("f", F.split("cfg", r"\+")[1].cast("int")).withColumn("threshold", F.lit(t))
-        out = q if out is None else out.unionByName(q)
-    return rounded(M.averaged(out, ["overlap", "threshold", "f"], ["precision", "recall"]), "precision", "recall")
+    pairs = staged(spark, nth.filter(F.col("nth") <= F.when(F.col("hit") == 1, 10).otherwise(max(steps))).select("cfg", "rid", "sid", "hit", "nth"), "probe-pairs")
+    fields = fields_for(spark, sf, configs, size)
+    cells = staged(spark, fieldsim(token_pairs(field_postings(fields, pairs, by=["cfg"]), pairs, 0.6, ["cfg"]), "max", ["cfg"]), "probe-cells")
+    grid = F.broadcast(spark.createDataFrame([(f,) for f in steps], "f int"))
+    probe = pairs.crossJoin(grid).filter("hit = 1 OR nth <= f").select("cfg", "f", "rid", "sid")
+    left, right = (c.crossJoin(grid) for c in columns_of(fields, ["cfg"]))
+    matrix = staged(spark, mean_matrix(probe.join(cells, ["cfg", "rid", "sid"]), probe, left, right, ["cfg", "f"]), "probe-matrix")
+    return match_means(matrix, truths(spark, sf, configs, size)[1].crossJoin(grid), ["cfg", "f"], ["grp", "f"], thresholds).withColumnRenamed("grp", "overlap")
 
 
 @query(None)
@@ -374,11 +399,7 @@ def ad_pairs(spark, sf, k: int = 10):
     cols = [c for c in left.columns if c not in ("cfg", "doc_id", "text")]
     fields = staged(spark, fields_of(left, "doc_id", 0, ["cfg"], cols).unionByName(fields_of(right, "doc_id", 1, ["cfg"], cols)), "ad-fields")
     post = staged(spark, postings(row_tokens(field_tokens(fields, by=["cfg"]), ["cfg"]), by=["cfg"]), "ad-postings")
-    found = None
-    for c in sorted(r.cfg for r in couples.collect()):
-        best = best_first_topk(spark, post.filter(F.col("cfg") == c).drop("cfg"), k)[0].select(F.lit(c).alias("cfg"), "rid", "sid", "sim", "rank")
-        found = best if found is None else found.unionByName(best)
-    pairs = staged(spark, found, "ad-pairs")
+    pairs = staged(spark, best_first_topk(spark, post, k, by=["cfg"])[0], "ad-pairs")
     bag = rows.select("doc_id", "text", F.array_distinct(F.filter(F.split(F.lower("text"), r"\s+"), lambda x: x != "")).alias("bag"))
     both = pairs.join(bag.select(F.col("doc_id").alias("rid"), F.col("text").alias("ta"), F.col("bag").alias("a")), "rid").join(bag.select(F.col("doc_id").alias("sid"), F.col("text").alias("tb"), F.col("bag").alias("b")), "sid")
     hit = (F.col("ta") == F.col("tb")) | (F.size(F.array_intersect("a", "b")) >= 0.8 * F.size(F.array_union("a", "b")))
@@ -426,7 +447,7 @@ def n3_match(spark, sf):
     last = l.groupBy("l_orderkey").agg(F.max(F.struct("l_shipdate", "l_quantity")).alias("x"))
     right = o.join(last, F.col("o_orderkey") == F.col("l_orderkey")).join(c, F.col("o_custkey") == F.col("c_custkey"))
     right = right.select((F.col("o_orderkey") + 1).alias("k"), F.col("c_name").alias("who"), F.date_format("o_orderdate", "dd.MM.yyyy").alias("day"), F.round("o_totalprice").cast("long").alias("whole"), F.col("o_orderpriority").alias("prio"), F.to_date("x.l_shipdate").cast("string").alias("ship"), F.col("x.l_quantity").alias("qty"))
-    return _natural(spark, left, right, "o_orderkey", "k", k0=20)
+    return _natural(spark, left, right, "o_orderkey", "k")
 
 
 @query(None)
@@ -437,7 +458,7 @@ def n4_match(spark, sf):
     return _natural(spark, e.drop("props"), right, "event_id", "id")
 
 
-@query(chain(gen_sql((Config(same_city=80),), STUDY), TOK, POST, SIM, topk_cte("10"), field_postings_cte(), close_cte(0.6), fieldsim_cte(), matrix_cte(), assign_cte(0.3), select=MATCHES, recursive=True))
+@query(chain(gen_sql((Config(same_city=80),), STUDY), TOK, POST, *best_sim_ctes(10), topk_cte("10"), field_postings_cte(), close_cte(0.6), fieldsim_cte(), matrix_cte(), assign_cte(0.3), select=MATCHES, recursive=True))
 def n5_match(spark, sf):
     """City equals birth place for most people: equal values in two columns of a row."""
     return rounded(match_fields(spark, one(spark, sf, STUDY, Config(same_city=80)), MatchConfig(refine=False)).matches, *M3)

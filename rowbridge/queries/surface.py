@@ -9,8 +9,8 @@ from pyspark.sql import types as T
 from rowbridge.functions.text import canonical_text, flattened, termsim
 from rowbridge.operators.pairs import tupsim
 from rowbridge.operators.tokens import fields_of
-from rowbridge.queries.base import SMALL, one_post, query, read, rounded
-from rowbridge.queries.methods import G_SMALL, POST, SIM, TOK
+from rowbridge.queries.base import one_post, query, read, rounded
+from rowbridge.queries.methods import POST, ROW_SUMS, SIM, TOK, G
 from rowbridge.queries.sql import chain
 from rowbridge.sources import readers
 from rowbridge.sources.staging import staged
@@ -53,9 +53,9 @@ def src_pair(spark, sf):
     return spark.read.format("opaque_pair").option("rows", 50).load()
 
 
-@query(chain(G_SMALL, TOK, POST, select="SELECT token, count(*) AS n, round(sum(w), 6) AS w FROM post GROUP BY token"))
+@query(chain(G, TOK, POST, select="SELECT token, count(*) AS n, round(sum(w), 6) AS w FROM post GROUP BY token"))
 def sink_index(spark, sf):
-    index = readers.bucketed_index(spark, one_post(spark, sf, SMALL), "postings_index", 8)
+    index = readers.bucketed_index(spark, one_post(spark, sf), "postings_index", 8)
     return rounded(index.groupBy("token").agg(F.count("*").alias("n"), F.sum("w").alias("w")), "w")
 
 
@@ -353,21 +353,20 @@ def dedup_exact(spark, sf):
     return d.groupBy("h").agg(F.min("doc_id").alias("doc_id"))
 
 
-@query(None)
+@query(chain(G, TOK, POST, SIM, "e AS MATERIALIZED (SELECT rid AS x, sid AS y FROM sim WHERE sim > 0.3 UNION ALL SELECT sid, rid FROM sim WHERE sim > 0.3)", "r AS (SELECT x AS node, x AS reached FROM e UNION SELECT r.node, e.y FROM r JOIN e ON e.x = r.reached)", select="SELECT node AS row, min(reached) AS cluster FROM r GROUP BY node", recursive=True))
 def dedup_clusters(spark, sf):
     """Connected row pairs as groups: smallest neighbours and label jumping, tables between rounds."""
-    edges = tupsim(one_post(spark, sf, SMALL)).filter("sim > 0.3").select(F.col("rid").alias("x"), F.col("sid").alias("y"))
+    edges = tupsim(one_post(spark, sf)).filter("sim > 0.3").select(F.col("rid").alias("x"), F.col("sid").alias("y"))
     edges = staged(spark, edges.union(edges.select("y", "x")), "edges")
     labels = staged(spark, edges.groupBy("x").agg(F.least(F.col("x"), F.min("y")).alias("c")), "labels")
-    for _ in range(50):
+    done = edges.isEmpty()
+    while not done:  # the label moves at least one step a round, and jumps double it
         near = edges.join(labels.select(F.col("x").alias("y"), "c"), "y").groupBy("x").agg(F.min("c").alias("m"))
         step = labels.join(near, "x").select("x", "c", F.least("c", "m").alias("n"))
         jump = step.select(F.col("x").alias("n"), F.col("n").alias("nn"))
         after = staged(spark, step.join(jump, "n", "left").select("x", "c", F.least("n", F.coalesce("nn", "n")).alias("new")), "labels")
         done = after.filter("new <> c").isEmpty()
         labels = after.select("x", F.col("new").alias("c"))
-        if done:
-            break
     return labels.select(F.col("x").alias("row"), F.col("c").alias("cluster"))
 
 
@@ -414,10 +413,10 @@ def st_late(spark, sf):
     return streams.replayed(spark, out.select(F.col("w.start").alias("start"), "n"))
 
 
-@query(chain(G_SMALL, TOK, POST, SIM, select="SELECT rid, sid, round(sim, 6) AS sim, row_number() OVER (ORDER BY round(sim, 9) DESC, rid, sid)::INT AS rank FROM sim QUALIFY rank <= 10"))
+@query(chain(G, TOK, POST, SIM, select="SELECT rid, sid, round(sim, 6) AS sim, row_number() OVER (ORDER BY round(sim, 9) DESC, rid, sid)::INT AS rank FROM sim QUALIFY rank <= 10"))
 def st_topk(spark, sf):
     """New rows' postings against the stored other side, one batch of rows after the other."""
-    post = staged(spark, one_post(spark, sf, SMALL), "index")
+    post = staged(spark, one_post(spark, sf), "index")
     left = post.filter("side = 0")
     rows = streams.stream(spark, streams.split_files(spark, left, "tid", 4), left.schema, 1)
     right = post.filter("side = 1")
@@ -457,17 +456,18 @@ def udtf_tokens(spark, sf):
     return spark.sql("SELECT c_custkey, t.token FROM rb_customer, LATERAL text_tokens(c_name) t")
 
 
-@query(chain(G_SMALL, TOK, POST, SIM, select="SELECT rid, sid, round(sim, 6) AS sim FROM sim"))
+@query(chain(G, TOK, POST, SIM, select=ROW_SUMS))
 def sql_tupsim(spark, sf):
     """Row similarity written in SQL over views and SQL functions."""
     from rowbridge.functions.table import register_sql_functions
     from rowbridge.queries.base import one
 
     register_sql_functions(spark)
-    one(spark, sf, SMALL).createOrReplaceTempView("rb_fields")
+    one(spark, sf).createOrReplaceTempView("rb_fields")
     return spark.sql("""
         WITH bag AS (SELECT side, tid, token, count(*) AS tf FROM (SELECT side, tid, explode(tokens) AS token FROM (SELECT side, tid, rb_tokens(value) AS tokens FROM rb_fields)) GROUP BY ALL),
         df AS (SELECT token, count(*) AS df FROM bag GROUP BY token), n AS (SELECT count(*) AS n FROM (SELECT DISTINCT side, tid FROM bag)),
         raw AS (SELECT side, tid, token, rb_weight(tf, df, n) AS w FROM bag JOIN df USING (token) CROSS JOIN n),
-        post AS (SELECT side, tid, token, w / sqrt(sum(w * w) OVER (PARTITION BY side, tid)) AS w FROM raw)
-        SELECT r.tid AS rid, s.tid AS sid, round(sum(r.w * s.w), 6) AS sim FROM post r JOIN post s ON r.token = s.token AND r.side = 0 AND s.side = 1 GROUP BY 1, 2""")
+        post AS (SELECT side, tid, token, w / sqrt(sum(w * w) OVER (PARTITION BY side, tid)) AS w FROM raw),
+        sim AS (SELECT r.tid AS rid, s.tid AS sid, sum(r.w * s.w) AS sim FROM post r JOIN post s ON r.token = s.token AND r.side = 0 AND s.side = 1 GROUP BY 1, 2)
+        SELECT rid, count(*) AS partners, round(sum(sim), 6) AS total, round(max(sim), 6) AS best FROM sim GROUP BY rid""")

@@ -56,47 +56,44 @@ def truth_columns(configs: list[Config]) -> list[tuple[str, str, str]]:
     return [(c, left[c, r], o) for c, side, _, r, o in rows if side == 1 and (c, r) in left]
 
 
-def hashed(purpose: str, key: str = "k") -> Column:
+def hashed(purpose: Column | str, key: str = "k") -> Column:
     """28 bits of md5(seed:purpose:key)."""
-    return F.conv(F.substring(F.md5(F.concat_ws(":", F.col("seed"), F.lit(purpose), F.col(key)).cast("binary")), 1, 7), 16, 10).cast("long")
+    what = F.lit(purpose) if isinstance(purpose, str) else purpose
+    return F.conv(F.substring(F.md5(F.concat_ws(":", F.col("seed"), what, F.col(key)).cast("binary")), 1, 7), 16, 10).cast("long")
 
 
 def word_lists(documents: DataFrame) -> DataFrame:
-    """One row with the arrays en, fr, es, de: the first words of each language in md5 order."""
-    words = documents.filter(F.col("lang").isin(*LISTS)).select("lang", F.explode(F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit("([a-z]{5,12})"), 1))).alias("w")).distinct()
-    first = Window.partitionBy("lang").orderBy(F.md5(F.col("w").cast("binary")), "w")
+    """(lang, at, word): the first words of each language in md5 order, a few thousand rows."""
+    words = documents.filter(F.col("lang").isin(*LISTS)).select("lang", F.explode(F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit("([a-z]{5,12})"), 1))).alias("word")).distinct()
+    first = Window.partitionBy("lang").orderBy(F.md5(F.col("word").cast("binary")), "word")
     cut = F.element_at(F.create_map(*(F.lit(x) for kv in LISTS.items() for x in kv)), F.col("lang"))
-    ranked = words.withColumn("r", F.row_number().over(first)).filter(F.col("r") <= cut)
-    made = [F.transform(F.sort_array(F.collect_list(F.when(F.col("lang") == lang, F.struct("r", "w")))), lambda x: x.w).alias(lang) for lang in LISTS]
-    return ranked.agg(*made)
-
-
-def drawn(role: str) -> Column:
-    """The value of a role for entity k."""
-    h = hashed("city" if role == "city" else role)
-    pick = lambda words, n, start=0: F.element_at(F.col(words), (h % n + 1 + start).cast("int"))
-    return {
-        "ssn": F.substring(F.md5(F.concat_ws(":", F.col("seed"), F.lit("ssn"), F.col("k")).cast("binary")), 1, 9),
-        "profession": pick("de", 100),
-        "surname": pick("en", LISTS["en"]),
-        "given": pick("fr", LISTS["fr"]),
-        "birth_date": F.date_format(F.date_add(F.lit("1940-01-01").cast("date"), (h % 18000).cast("int")), "yyyy-MM-dd"),
-        "birth_place": pick("es", LISTS["es"]),
-        "birth_district": pick("de", 20, 100),
-        "sex": F.when(h % 2 == 0, "m").otherwise("f"),
-        "city": F.when(hashed("same") % 100 < F.col("same_city"), F.element_at("es", (hashed("birth_place") % LISTS["es"] + 1).cast("int"))).otherwise(pick("es", LISTS["es"])),
-        "district": pick("de", 20, 100),
-        "street_number": (h % 200 + 1).cast("string"),
-        "address": F.concat(pick("fr", LISTS["fr"]), F.lit(" street")),
-        "postal_code": F.lpad((h % 5000 + 10000).cast("string"), 5, "0"),
-    }[role]
-
-
-def damaged(role: str, value: Column) -> Column:
+    return words.withColumn("at", F.row_number().over(first)).filter(F.col("at") <= cut)
+
+
+#: List, length and start of the roles whose values are words.
+WORD_ROLES = {"profession": ("de", 100, 0), "surname": ("en", LISTS["en"], 0), "given": ("fr", LISTS["fr"], 0), "birth_place": ("es", LISTS["es"], 0), "birth_district": ("de", 20, 100), "city": ("es", LISTS["es"], 0), "district": ("de", 20, 100), "address": ("fr", LISTS["fr"], 0)}
+
+
+def drawn(h: Column) -> Column:
+    """The value of a role, from its hash and its word."""
+    role = F.col("role")
+    return (
+        F.when(role == "ssn", F.substring(F.md5(F.concat_ws(":", F.col("seed"), F.lit("ssn"), F.col("k")).cast("binary")), 1, 9))
+        .when(role == "birth_date", F.date_format(F.date_add(F.lit("1940-01-01").cast("date"), (h % 18000).cast("int")), "yyyy-MM-dd"))
+        .when(role == "sex", F.when(h % 2 == 0, "m").otherwise("f"))
+        .when(role == "street_number", (h % 200 + 1).cast("string"))
+        .when(role == "postal_code", F.lpad((h % 5000 + 10000).cast("string"), 5, "0"))
+        .when(role == "address", F.concat("word", F.lit(" street")))
+        .otherwise(F.col("word"))
+    )
+
+
+def damaged(value: Column) -> Column:
     """A replacement of one character or a deletion, with the configuration's probabilities in per cent."""
-    u = hashed(f"err:{role}") % 100
-    at = (hashed(f"pos:{role}") % F.length(value) + 1).cast("int")
-    letter = F.char((hashed(f"chr:{role}") % 26 + 97).cast("int"))
+    of = lambda kind: hashed(F.concat(F.lit(f"{kind}:"), "role"))
+    u = of("err") % 100
+    at = (of("pos") % F.length(value) + 1).cast("int")
+    letter = F.char((of("chr") % 26 + 97).cast("int"))
     replaced = F.concat(F.substring(value, F.lit(1), at - 1), letter, F.substring(value, at + 1, F.length(value)))
     return F.when(u < F.col("replace"), replaced).when(u >= F.col("replace") + F.col("delete"), value)
 
@@ -118,23 +115,19 @@ def entities(spark: SparkSession, sf_dir: str, configs: list[Config], size: int)
 def generated(spark: SparkSession, sf_dir: str, configs: list[Config], size: int = 5000) -> DataFrame:
     """Fields (cfg, side, tid, col, value) of both tables; columns are opaque."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("lang", "text")
-    base = entities(spark, sf_dir, configs, size).crossJoin(F.broadcast(word_lists(docs)))
-    names = F.broadcast(spark.createDataFrame(labels(configs), "cfg string, side int, slot string, role string, col string"))
-    struct = lambda slot, v: F.struct(F.lit(slot).alias("slot"), v.alias("value"))
-
-    def swapped(slot: str, wrap) -> Column:
-        out = wrap(slot, drawn(slot))
-        for s, new, least in SWAPS:
-            if s == slot:
-                out = F.when(F.col("overlap") < least, wrap(new, drawn(new))).otherwise(out)
-        return out
-
-    plain = lambda role, v: v
-    left = base.filter("pos <= n").select("cfg", F.lit(0).alias("side"), F.col("k").cast("long").alias("tid"), F.explode(F.array(*(struct(s, drawn(s)) for s in SLOTS_LEFT))).alias("f"))
-    fresh = base.filter("pos > n").select("cfg", F.lit(1).alias("side"), (F.col("k") + OFFSET).cast("long").alias("tid"), F.explode(F.array(*(struct(s, swapped(s, plain)) for s in SLOTS_RIGHT))).alias("f"))
-    copies = base.filter("pos <= d").select("cfg", F.lit(1).alias("side"), (F.col("k") + OFFSET).cast("long").alias("tid"), F.explode(F.array(*(struct(s, swapped(s, damaged)) for s in SLOTS_RIGHT))).alias("f"))
-    rows = left.unionByName(fresh).unionByName(copies).select("cfg", "side", "tid", F.col("f.slot").alias("slot"), F.col("f.value").alias("value"))
-    return rows.join(names, ["cfg", "side", "slot"]).select("cfg", "side", "tid", "col", "value").filter("value IS NOT NULL")
+    base = entities(spark, sf_dir, configs, size)
+    rows = [(c, side, role, col, *WORD_ROLES.get(role, (None, 1, 0))) for c, side, _, role, col in labels(configs)]
+    names = F.broadcast(spark.createDataFrame(rows, "cfg string, side int, role string, col string, lang string, modulus int, first int"))
+    left = base.filter("pos <= n").withColumn("side", F.lit(0)).withColumn("copy", F.lit(False))
+    fresh = base.filter("pos > n").withColumn("side", F.lit(1)).withColumn("copy", F.lit(False))
+    copies = base.filter("pos <= d").withColumn("side", F.lit(1)).withColumn("copy", F.lit(True))
+    own = F.when((F.col("role") == "city") & (hashed("same") % 100 < F.col("same_city")), "birth_place").otherwise(F.col("role"))
+    cells = left.unionByName(fresh).unionByName(copies).join(names, ["cfg", "side"]).withColumn("h", hashed(own))
+    cells = cells.withColumn("at", (F.col("h") % F.col("modulus") + 1 + F.col("first")).cast("int")).join(F.broadcast(word_lists(docs)), ["lang", "at"], "left")
+    cells = cells.withColumn("value", drawn(F.col("h")))
+    value = F.when(F.col("copy"), damaged(F.col("value"))).otherwise(F.col("value"))
+    tid = F.when(F.col("side") == 1, F.col("k") + OFFSET).otherwise(F.col("k")).cast("long")
+    return cells.select("cfg", "side", tid.alias("tid"), "col", value.alias("value")).filter("value IS NOT NULL")
 
 
 def truth_pairs(spark: SparkSession, sf_dir: str, configs: list[Config], size: int = 5000) -> DataFrame:

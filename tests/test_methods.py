@@ -11,7 +11,8 @@ from rowbridge.functions.text import close_term
 from rowbridge.operators.assign import greedy, matched, solve, total
 from rowbridge.operators.fieldsim import columns_of, field_postings, fieldsim, full_grid, mean_matrix, token_pairs
 from rowbridge.operators.pairs import topk_pairs, tupsim
-from rowbridge.operators.partial import etupsim, known_from_user
+from rowbridge.operators.partial import etupsim, etupsim_best, known_from_user
+from rowbridge.operators import search
 from rowbridge.operators.search import best_first_topk, resume_topk, salted_join
 from rowbridge.operators.tokens import field_tokens, fields_of, opaque, row_tokens
 from rowbridge.operators.weights import postings
@@ -107,10 +108,34 @@ def test_unit_length_and_column_order(spark):
 
 def test_salted_join_equals_plain_join(spark):
     post = postings(row_tokens(field_tokens(tiny(spark, 3))))
+    salts = F.when(F.length("token") == 3, 5).otherwise(1)
     left = post.filter("side = 0").select("token", F.col("tid").alias("rid"))
     right = post.filter("side = 1").select("token", F.col("tid").alias("sid"))
-    hot = post.groupBy("token").count().filter("count > 3").select("token")
-    assert sorted(map(tuple, salted_join(left, right, hot).collect())) == sorted(map(tuple, left.join(right, "token").collect()))
+    assert sorted(map(tuple, salted_join(left, right, ["token"], salts).collect())) == sorted(map(tuple, left.join(right, "token").select("token", "rid", "sid").collect()))
+
+
+def test_a_hot_token_is_dealt_over_tasks(spark, monkeypatch):
+    monkeypatch.setattr(search, "SALT_WORK", 40)
+    rows = spark.range(60).selectExpr("cast(id % 2 as int) AS side", "id AS tid", "concat('hot w', id % 7) AS value").withColumn("col", F.lit("c"))
+    post = postings(row_tokens(field_tokens(rows)))
+    state = search.start(spark, post, 900, bands=1)
+    hot = state.post.filter("token = 'hot' AND side = 1").select(F.pmod(F.xxhash64("tid"), F.ceil(F.col("work") / search.SALT_WORK)).alias("s")).distinct().count()
+    assert hot > 10
+    got, _ = best_first_topk(spark, post, 900, bands=1)
+    assert sorted((r.rid, r.sid, round(r.sim, 9)) for r in got.collect()) == sorted((r.rid, r.sid, round(r.sim, 9)) for r in tupsim(post).collect())
+
+
+def test_best_first_over_configurations(spark):
+    fields = None
+    for seed in range(3):
+        part = tiny(spark, seed).withColumn("cfg", F.lit(f"c{seed}"))
+        fields = part if fields is None else fields.unionByName(part)
+    post = postings(row_tokens(field_tokens(fields, by=["cfg"]), ["cfg"]), by=["cfg"]).cache()
+    full = topk_pairs(tupsim(post, ["cfg"]), 15, ["cfg"])
+    key = lambda df: sorted((r.cfg, r["rank"], r.rid, r.sid, round(r.sim, 9)) for r in df.collect())
+    got, state = best_first_topk(spark, post, 5, bands=4, first_budget=60.0, growth=4.0, by=["cfg"])
+    assert key(got) == key(full.filter("rank <= 5"))
+    assert key(resume_topk(spark, state, 10)[0]) == key(full.filter("rank > 5"))
 
 
 def test_known_columns(spark):
@@ -121,6 +146,23 @@ def test_known_columns(spark):
     assert etupsim(fields, known_from_user(spark, [("c0", "c0")])).count() > 0
 
 
+@pytest.mark.parametrize("theta", [None, 0.6])
+def test_bounded_search_with_known_columns_equals_all_pairs(spark, theta):
+    rng = random.Random(7)
+    word = lambda: "".join(rng.choice("abc") for _ in range(rng.randint(1, 6)))
+    rows = [(side, tid, f"c{c}", f"{word()} {word()}") for side in (0, 1) for tid in range(25) for c in range(3) if rng.random() > 0.1]
+    fields = spark.createDataFrame(rows, "side int, tid long, col string, value string")
+    known = known_from_user(spark, [("c0", "c1"), ("c1", "c0")])
+    every = fields.filter("side = 0").select(F.col("tid").alias("rid")).distinct().crossJoin(fields.filter("side = 1").select(F.col("tid").alias("sid")).distinct())
+    full = {(r.rid, r.sid): r.sim for r in every.join(etupsim(fields, known, theta, soft_q=1 if theta else 0), ["rid", "sid"]).collect()}
+    best = sorted(full.items(), key=lambda x: (-round(x[1], 9), x[0]))[:40]
+    got, state = etupsim_best(fields, known, 20, theta, bands=5, first_budget=30.0, growth=3.0)
+    assert [(r.rid, r.sid, round(r.sim, 9)) for r in got.orderBy("rank").collect()] == [(*p, round(s, 9)) for p, s in best[:20]]
+    assert state.counters()["scored"] < len(full)
+    more, _ = resume_topk(spark, state, 20)
+    assert [(r.rid, r.sid, round(r.sim, 9)) for r in more.orderBy("rank").collect()] == [(*p, round(s, 9)) for p, s in best[20:]]
+
+
 def test_assignment_equals_brute_force():
     rng = random.Random(0)
     for _ in range(200):
