@@ -2,25 +2,27 @@
 
 A document's set holds the 64-bit hashes of its distinct word shingles.  Two sets of a and b elements have a
 Jaccard similarity of t percent or more only if at most (a + b)(100 - t) / (100 + t) elements differ.  For a band
-of sizes the hash domain is cut into first-level partitions and each of these into n2 cells; a signature is the
-content of a subset of n2 - k2 cells.  As a partition whose difference is at most k2 leaves one subset untouched,
-similar sets of a band share a signature.  Signatures of empty subsets say nothing and are not made; whether
-enough others remain is checked set by set ("strength": what must differ to spoil all of them), and a set
-for which too few remain is compared with all sets directly.  A set near the lower edge of its band also
-signs for the band below.
+of sizes the hash domain is cut into first-level partitions and each of these into n2 = 3 cells; a signature is the
+content of a subset of n2 - k2 = 2 of them.  A partition in which at most k2 = 1 elements differ leaves a subset
+untouched, and there are so many partitions that similar sets of a band cannot spoil them all.  Signatures of empty
+subsets say nothing and are not made; whether enough others remain is checked set by set ("strength": what must
+differ to spoil all of them), and a set for which too few remain is compared with all sets directly; band_plan
+makes that rarer than one in 10**9.  A set near the lower edge of its band also signs for the band below.
 
 Signatures never travel as rows.  A task sorts those of a chunk of documents and sends each range of the hash
 space as one packed block; the receiving task finds those that two or more sets share and answers by chunk.
-There each set is judged: similar sets share at least `need` signatures, so one with fewer shared ones has no
-partner, and any need - 1 may be ignored.  The most frequent are, which takes common passages out.
+There each set is judged: to spoil a partition costs at most k2 + 1 differing elements, so similar sets agree in at
+least `need` partitions.  A set with fewer shared ones has no partner, and any need - 1 may be ignored.  The most
+frequent are, which takes common passages out.
 
 Within a signature's group every set is checked against one hub, the set with the most company, so copies and near
 copies make as many pairs as members; those that the hub does not take are checked against a second one.  What is
-left are pairs across components within a group.  For these every member is written as its difference from the
-hub: two members differ by the difference of their differences, so a member x that is not similar to the hub and a
-member m can be similar only if they share over percent / (100 + percent) of m's difference, and from the place of a first common
-element in rarity order follows how many can be common at most.  So members join on rare differences, not on what the
-group has in common.  Similarities are exact counts on the sets.
+left are pairs across components within a hub's groups.  For these every member is written as its difference from their
+core, the elements that more than half of the members have: two members differ by the difference of their differences.
+Members whose differences are together no more than may differ are linked for certain, and all such by a star from the
+nearest to the core; others must share elements of their differences, and from the place of a first common one
+in rarity order follows how many can be common at most.  So members join on rare differences, not on what the
+group has in common, neither what most have nor what most lack.  Similarities are exact counts on the sets.
 
 Equal sets are one entity (64-bit key; two different sets of one key have probability 2**-64 a pair).
 
@@ -31,6 +33,7 @@ is alone; repeated rows are copies; an empty table gives no rows; further column
 
 from __future__ import annotations
 
+import functools
 import itertools
 import math
 
@@ -44,9 +47,9 @@ from rowbridge.llm.common import staged, table, text_bytes
 from rowbridge.llm.components import components
 
 MULT, SPREAD = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
-SIG_BITS, FINE = 48, 64
-#: Mean number of elements in a cell for the largest sets of a band, and the band's ratio of sizes.
-CELL_LOAD, BAND_RATIO = 1.5, 4
+SIG_BITS, TAG_BITS, FINE, BAND_RATIO = 48, 10, 16, 2
+#: Cells of a partition, and differing elements that a partition may have.
+CELLS, SPOILT = 3, 1
 
 
 def mixed(x: np.ndarray) -> np.ndarray:
@@ -86,7 +89,7 @@ def set_key(s: np.ndarray) -> int:
 
 
 def band_of(n: int) -> int:
-    """0 for sets under FINE elements, then one band for each factor of BAND_RATIO."""
+    """0 for sets under FINE elements, then one band for each doubling."""
     band, top = 0, FINE
     while n >= top:
         band, top = band + 1, top * BAND_RATIO
@@ -97,10 +100,28 @@ def band_top(band: int) -> int:
     return FINE * BAND_RATIO**band
 
 
-def band_plan(band: int) -> tuple[int, int, int]:
-    """(first-level partitions, cells in each, allowed differences in each) of a band above 0."""
-    n2, k2 = 2, 1
-    return max(1, math.ceil(band_top(band) / CELL_LOAD / n2)), n2, k2
+def strength_least(n: int, n1: int, sigmas: float = 7.0) -> float:
+    """What a random set of n elements falls short of so rarely: mean strength of n1 partitions less that many deviations."""
+    x = n / n1
+    e0, e1 = math.exp(-x), math.exp(-2 * x / 3)
+    mean, slope, one = 2 + e0 - 3 * e1, 2 * e1 - e0, 3 * e1 - 3 * e0
+    # Elements are dealt, not drawn, so their number adds no variance.
+    variance = n1 * (one + 4 * (1 - e0 - one) - mean * mean) - n * slope * slope
+    return n1 * mean - sigmas * math.sqrt(max(variance, 0.0))
+
+
+@functools.cache
+def band_plan(band: int, percent: int = 75) -> tuple[int, int, int]:
+    """(first-level partitions, cells in each, allowed differences in each): the fewest partitions that serve the whole band."""
+    if band == 0:
+        return 1 << 16, CELLS, SPOILT
+    low, top = band_top(band - 1), band_top(band)
+    reach = lambda n, other: (n + other) * (100 - percent) // (100 + percent)
+    cases = [(n, reach(n, n * 100 // percent)) for n in (low, (low + top) // 2, top - 1)] + [(top * 100 // percent, reach(top * 100 // percent, top - 1))]
+    n1 = max(4, top // 8)
+    while any(strength_least(n, n1) < differ + 1 for n, differ in cases):
+        n1 = n1 * 17 // 16 + 1
+    return n1, CELLS, SPOILT
 
 
 def contexts(n: int, percent: int) -> list[tuple[int, int]]:
@@ -113,27 +134,29 @@ def contexts(n: int, percent: int) -> list[tuple[int, int]]:
     return found
 
 
-def signatures(s: np.ndarray, band: int, plan: tuple[int, int, int] | None = None) -> tuple[np.ndarray, int, bool]:
-    """Distinct signatures of a set in a band; its strength; whether each signature stands for one cell, so that shared ones can be counted."""
+def signatures(s: np.ndarray, band: int, plan: tuple[int, int, int] | None = None) -> tuple[np.ndarray, int, int]:
+    """Distinct signatures of a set in a band, their partition in the last TAG_BITS; its strength; the strength that partitions of one tag hold at most."""
     salt = np.uint64((band * 2 + 1) * 0x51_7C_C1_B7_27_22_0A_95 & 0xFFFFFFFFFFFFFFFF)
-    if band == 0 and plan is None:
-        return np.unique(mixed(s ^ salt) >> np.uint64(64 - SIG_BITS)), len(s), True
     n1, n2, k2 = plan or band_plan(band)
     cell = ((s >> np.uint64(24)) % np.uint64(n1 * n2)).astype(np.int64)
     order = np.argsort(cell, kind="stable")
-    used, first = np.unique(cell[order], return_index=True)
-    content = np.zeros(n1 * n2, np.uint64)
-    content[used] = mixed(np.add.reduceat(mixed(s[order] + salt), first) + used.astype(np.uint64) * MULT)
-    content, full = content.reshape(n1, n2), np.zeros(n1 * n2, bool)
-    full[used] = True
-    full = full.reshape(n1, n2)
+    cell = cell[order]
+    first = np.flatnonzero(np.concatenate([[True], cell[1:] != cell[:-1]]))
+    used = cell[first]
+    # Partitions that hold anything, and the contents of their cells.
+    part, row = np.unique(used // n2, return_inverse=True)
+    content, full = np.zeros((len(part), n2), np.uint64), np.zeros((len(part), n2), bool)
+    content[row, used % n2] = mixed(np.add.reduceat(mixed(s[order] + salt), first) + used.astype(np.uint64) * MULT)
+    full[row, used % n2] = True
+    tag = part.astype(np.uint64) & np.uint64((1 << TAG_BITS) - 1)
     found = []
     for subset in itertools.combinations(range(n2), n2 - k2):
         some = full[:, subset].any(axis=1)
-        tag = np.uint64(sum(1 << j for j in subset) * int(SPREAD) & 0xFFFFFFFFFFFFFFFF)
-        found.append(mixed(content[some][:, subset].sum(axis=1, dtype=np.uint64) + tag) >> np.uint64(64 - SIG_BITS))
-    strength = int(np.minimum(full.sum(axis=1), k2 + 1).sum())
-    return np.unique(np.concatenate(found)), strength, n2 - k2 == 1
+        name = np.uint64(sum(1 << j for j in subset) * int(SPREAD) & 0xFFFFFFFFFFFFFFFF)
+        body = mixed(content[some][:, subset].sum(axis=1, dtype=np.uint64) + name + part[some].astype(np.uint64) * SPREAD)
+        found.append(body >> np.uint64(64 - SIG_BITS + TAG_BITS) << np.uint64(TAG_BITS) | tag[some])
+    weight = np.minimum(full.sum(axis=1), k2 + 1)
+    return np.unique(np.concatenate(found)), int(weight.sum()), int(np.bincount(tag.astype(np.int64), weight).max())
 
 
 def packed(names_types: dict, rows: list[tuple]) -> pa.RecordBatch:
@@ -198,9 +221,9 @@ def signed_blocks(docs: DataFrame, percent: int, buckets: int, width: int, chunk
                 if len(s) and key not in seen:
                     seen.add(key)
                     for band, differ in contexts(len(s), percent):
-                        sig, strength, countable = signatures(s, band)
-                        need = strength - differ
-                        entries.append((key, min(need, 1) if not countable else need, len(s)))
+                        sig, strength, unit = signatures(s, band)
+                        # Similar sets agree in partitions of strength - differ together, so in so many tags at least.
+                        entries.append((key, -(-(strength - differ) // unit), len(s)))
                         sigs.append(sig)
                         held += len(sig)
                 if len(ids) >= chunk_sets or held >= chunk_signatures:
@@ -265,15 +288,19 @@ def judged(buckets: int):
             sig = np.concatenate([np.frombuffer(r["a"], np.uint64)[0] + np.cumsum(np.frombuffer(r["b"], np.uint32 if len(r["b"]) == 4 * len(n) else np.uint64), dtype=np.uint64) for r, n in zip(back, times, strict=True)])
             owner = np.concatenate([np.frombuffer(r["c"], np.uint16) for r in back])
             times = np.concatenate(times)
-            shared = np.bincount(owner, minlength=len(key))
-            alive = shared[owner] >= need[owner]
-            sig, owner, times = sig[alive], owner[alive], times[alive]
-            order = np.lexsort((sig, times, owner))
-            sig, owner, times = sig[order], owner[order], times[order]
-            first = np.searchsorted(owner, owner)
-            keep = np.arange(len(owner)) - first < np.maximum(1, shared[owner] - np.maximum(need[owner], 1) + 1)
             company = np.bincount(owner, times.astype(np.float64), len(key))
-            sig, owner = sig[keep], owner[keep]
+            # What is counted, and ignored from the most frequent on, are the partitions of a set.
+            place = owner.astype(np.int64) << TAG_BITS | (sig & np.uint64((1 << TAG_BITS) - 1)).astype(np.int64)
+            places, at = np.unique(place, return_inverse=True)
+            often = np.zeros(len(places))
+            np.maximum.at(often, at, times)
+            of = places >> TAG_BITS
+            shared = np.bincount(of, minlength=len(key))
+            order = np.lexsort((places, often, of))
+            turn = np.empty(len(places), np.int64)
+            turn[order] = np.arange(len(places)) - np.searchsorted(of[order], of[order])
+            stays = (shared[of] >= need[of]) & (turn < np.maximum(1, shared[of] - np.maximum(need[of], 1) + 1))
+            sig, owner = sig[stays[at]], owner[stays[at]]
             order = np.argsort(sig, kind="stable")
             sig, owner = sig[order], owner[order]
             bucket = (sig >> np.uint64(16)) * np.uint64(buckets) >> np.uint64(SIG_BITS - 16)
@@ -378,33 +405,39 @@ def second_star(spark: SparkSession, docs: DataFrame, sets: DataFrame, open_: Da
 
 
 def across_by_differences(spark: SparkSession, docs: DataFrame, sets: DataFrame, open_: DataFrame, percent: int, width: int) -> DataFrame:
-    """(x, y): members of a hub's groups, of different components, whose differences from the hub leave a similarity possible.
+    """(x, y): members of a hub's groups, of different components, whose differences from the core leave a similarity possible.
 
-    With D the difference of a member from the hub h, |x + m| the sum of sizes and t the allowed difference for that sum:
-    similar x and m share at least (|Dx| + |Dm| - t(x, m)) / 2 elements of their differences.
+    With d the size of a member's difference from the core and n its own: x and m are similar if and only if
+    (100 + t) |x - m| <= (100 - t) (nx + nm), and |x - m| = dx + dm less twice what their differences share.  With
+    c = (100 + t) d - (100 - t) n they are linked for certain where cx + cm <= 0, and otherwise share at least
+    (cx + cm) / (2 (100 + t)) elements of their differences, which is more than none.
     """
-    members = open_.filter(F.col("x") != F.col("hub")).select("hub", "x", "nx", "comp", "hub_comp").distinct()
-    several = members.groupBy("hub").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select("hub")
-    members = staged(spark, staged(spark, members, "hub-members", few_files=True).join(staged(spark, several, "open-hubs", few_files=True), "hub", "left_semi"), "open-hub-members", few_files=True)
-    ends = members.select(F.col("hub").alias("key")).union(members.select(F.col("x").alias("key"))).distinct()
-    whole = staged(spark, sets_of(docs, sets.join(ends, "key").select("doc_id", "key"), width), "open-sets").dropDuplicates(["key"])
-    whole = staged(spark, whole, "open-sets-once")
-    near = staged(spark, members.join(whole.select(F.col("key").alias("x"), F.col("s").alias("sx")), "x"), "open-members")
-    both = near.join(whole.select(F.col("key").alias("hub"), F.col("s").alias("sh")), "hub")
-    differ = F.concat(F.array_except("sh", "sx"), F.array_except("sx", "sh"))
-    each = both.select("hub", "x", differ.alias("d")).select("hub", "x", F.size("d").alias("nd"), F.explode("d").alias("e"))
-    each = staged(spark, each, "differences")
+    whole, less = 100 + percent, 100 - percent
+    members = open_.select("hub", "x", "nx", "comp", "hub_comp").distinct()
+    several = members.groupBy("hub").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("many")).filter("lo <> hi").select("hub", "many")
+    members = staged(spark, staged(spark, members, "hub-members", few_files=True).join(staged(spark, several, "open-hubs", few_files=True), "hub"), "open-hub-members", few_files=True)
+    once = staged(spark, sets_of(docs, sets.join(members.select(F.col("x").alias("key")).distinct(), "key").select("doc_id", "key"), width), "open-sets").dropDuplicates(["key"])
+    near = staged(spark, members.join(once.select(F.col("key").alias("x"), F.col("s").alias("sx")), "x"), "open-members")
+    held = near.select("hub", "many", F.explode("sx").alias("e")).groupBy("hub", "many", "e").agg(F.count("*").alias("f"))
+    core = staged(spark, held.filter(F.col("f") * 2 > F.col("many")).groupBy("hub").agg(F.collect_list("e").alias("core")), "cores", few_files=True)
+    both = near.join(core, "hub", "left").withColumn("core", F.coalesce("core", F.array().cast("array<bigint>")))
+    differ = F.concat(F.array_except("core", "sx"), F.array_except("sx", "core"))
+    far = staged(spark, both.select("hub", "x", "nx", "comp", "hub_comp", differ.alias("d")).withColumn("nd", F.size("d")).withColumn("c", (whole * F.col("nd") - less * F.col("nx")).cast("long")), "far")
+    nearest = staged(spark, far.groupBy("hub").agg(F.min(F.struct("c", "x", "comp")).alias("z")).select("hub", F.col("z.c").alias("least"), F.col("z.x").alias("z"), F.col("z.comp").alias("zcomp")), "nearest", few_files=True)
+    placed_in = far.join(nearest, "hub")
+    star = placed_in.filter((F.col("comp") != F.col("zcomp")) & (F.col("c") + F.col("least") <= 0)).select(F.least("x", "z").alias("x"), F.greatest("x", "z").alias("y"))
+    each = staged(spark, placed_in.select("hub", "x", "nx", "comp", "hub_comp", "nd", "c", "least", F.explode("d").alias("e")), "differences")
     # What one member alone has cannot be common: it only takes the first places.
     often = staged(spark, each.groupBy("hub", "e").agg(F.count("*").alias("often")).filter("often > 1"), "difference-counts")
     own = Window.partitionBy("hub", "x")
     placed = each.join(often, ["hub", "e"]).withColumn("at", F.col("nd") - F.count("*").over(own) + F.row_number().over(own.orderBy("often", "e")))
-    placed = staged(spark, placed.select("hub", "x", "e", "nd", "at").join(members, ["hub", "x"]), "placed-differences")
-    m = placed.filter(F.col("at") <= F.col("nd") - F.floor(F.col("nd") * percent / (100 + percent))).select("hub", "e", "x", "nx", "comp", "nd", "at")
-    o = placed.filter(F.col("comp") != F.col("hub_comp")).select("hub", "e", F.col("x").alias("y"), F.col("nx").alias("ny"), F.col("comp").alias("comp2"), F.col("nd").alias("nd2"), F.col("at").alias("at2"))
-    allowed = F.floor((F.col("nx").cast("long") + F.col("ny")) * (100 - percent) / (100 + percent))
-    possible = 2 * (1 + F.least(F.col("nd") - F.col("at"), F.col("nd2") - F.col("at2"))) >= F.col("nd") + F.col("nd2") - allowed
+    least_common = lambda c: F.greatest(F.lit(1), F.ceil(c / (2.0 * whole) - 1e-9))
+    placed = staged(spark, placed.filter(F.col("at") <= F.col("nd") - least_common(F.col("c") + F.col("least")) + 1), "placed-differences")
+    m = placed.select("hub", "e", "x", "nx", "comp", "nd", "at", "c")
+    o = placed.filter(F.col("comp") != F.col("hub_comp")).select("hub", "e", F.col("x").alias("y"), F.col("nx").alias("ny"), F.col("comp").alias("comp2"), F.col("nd").alias("nd2"), F.col("at").alias("at2"), F.col("c").alias("c2"))
+    possible = 1 + F.least(F.col("nd") - F.col("at"), F.col("nd2") - F.col("at2")) >= least_common(F.col("c") + F.col("c2"))
     met = m.join(o, ["hub", "e"]).filter((F.col("comp") != F.col("comp2")) & possible & fitting("nx", "ny", percent))
-    return met.select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).distinct()
+    return star.union(met.select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y"))).distinct()
 
 
 def unreliable_pairs(spark: SparkSession, docs: DataFrame, weak: DataFrame, percent: int, width: int, block: int = 500) -> DataFrame | None:

@@ -191,18 +191,43 @@ def test_similar_sets_share_a_signature_or_are_flagged():
             ca, cb = dict(partenum.contexts(len(a), 75)), dict(partenum.contexts(len(b), 75))
             best = []
             for band in ca.keys() & cb.keys():
-                (sa, pa_, _), (sb, pb, _) = partenum.signatures(a, band), partenum.signatures(b, band)
-                shared = len(np.intersect1d(sa, sb))
-                assert shared >= min(pa_ - ca[band], pb - cb[band])
+                (sa, pa_, ua), (sb, pb, ub) = partenum.signatures(a, band), partenum.signatures(b, band)
+                shared = len(np.unique(np.intersect1d(sa, sb) & np.uint64((1 << partenum.TAG_BITS) - 1)))
+                assert shared * ua >= pa_ - ca[band] >= 1 and shared * ub >= pb - cb[band] >= 1
                 best.append(shared)
             assert max(best) >= 1
 
 
 def test_subsets_of_several_cells():
     a = np.unique(np.random.default_rng(1).integers(1, 2**63, 200, dtype=np.uint64))
-    sig, strength, countable = partenum.signatures(a, 1, (40, 4, 2))
+    sig, strength, unit = partenum.signatures(a, 1, (40, 4, 2))
     other = partenum.signatures(a[2:], 1, (40, 4, 2))[0]
-    assert not countable and strength > 60 and len(np.intersect1d(sig, other)) > 0
+    assert unit == 3 and strength > 60 and len(np.intersect1d(sig, other)) > 0
+    # Signatures hold several cells: one element taken out spoils two of three subsets in its partition alone.
+    n1, n2, k2 = partenum.band_plan(partenum.band_of(200))
+    sig, less = partenum.signatures(a, partenum.band_of(200))[0], partenum.signatures(a[1:], partenum.band_of(200))[0]
+    assert n2 - k2 == 2 and 1 <= len(np.setdiff1d(sig, less)) <= 2 and len(sig) <= 3 * n1
+
+
+def test_templated_documents_join_in_proportion(spark, monkeypatch):
+    """Documents of one template share 80 % of their words, yet nothing links: what is joined grows as they do."""
+    rng = random.Random(3)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(6))
+    template = [word() for _ in range(240)]
+    joined, plain = {}, partenum.staged
+
+    def counting(spark, df, name, **how):
+        out = plain(spark, df, name, **how)
+        if name in ("more-pairs", "placed-differences", "pairs"):
+            joined[n] = joined.get(n, 0) + out.count()
+        return out
+
+    monkeypatch.setattr(partenum, "staged", counting)
+    for n in (400, 800):
+        rows = [(i, " ".join(template + [word() for _ in range(60)])) for i in range(n)]
+        got = partenum.near_duplicates(spark, docs_of(spark, rows)).collect()
+        assert all(r.component_id == r.doc_id for r in got) and len(got) == n
+    assert joined[800] <= 2.2 * max(joined[400], 400) and joined[800] < 50 * 800
 
 
 def test_unreliable_sets_are_compared_directly(spark):
