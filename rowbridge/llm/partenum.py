@@ -135,7 +135,7 @@ def contexts(n: int, percent: int) -> list[tuple[int, int]]:
 
 
 def signatures(s: np.ndarray, band: int, plan: tuple[int, int, int] | None = None) -> tuple[np.ndarray, int, int]:
-    """Distinct signatures of a set in a band, their partition in the last TAG_BITS; its strength; the strength that partitions of one tag hold at most."""
+    """Signatures of a set in a band, their partition in the last TAG_BITS; its strength; the strength that partitions of one tag hold at most."""
     salt = np.uint64((band * 2 + 1) * 0x51_7C_C1_B7_27_22_0A_95 & 0xFFFFFFFFFFFFFFFF)
     n1, n2, k2 = plan or band_plan(band)
     cell = ((s >> np.uint64(24)) % np.uint64(n1 * n2)).astype(np.int64)
@@ -144,19 +144,25 @@ def signatures(s: np.ndarray, band: int, plan: tuple[int, int, int] | None = Non
     first = np.flatnonzero(np.concatenate([[True], cell[1:] != cell[:-1]]))
     used = cell[first]
     # Partitions that hold anything, and the contents of their cells.
-    part, row = np.unique(used // n2, return_inverse=True)
+    part = used // n2
+    fresh = np.concatenate([[True], part[1:] != part[:-1]])
+    row, part = np.cumsum(fresh) - 1, part[fresh]
     content, full = np.zeros((len(part), n2), np.uint64), np.zeros((len(part), n2), bool)
-    content[row, used % n2] = mixed(np.add.reduceat(mixed(s[order] + salt), first) + used.astype(np.uint64) * MULT)
-    full[row, used % n2] = True
+    at = row * n2 + used % n2
+    content.ravel()[at] = mixed(np.add.reduceat(mixed(s[order] + salt), first) + used.astype(np.uint64) * MULT)
+    full.ravel()[at] = True
     tag = part.astype(np.uint64) & np.uint64((1 << TAG_BITS) - 1)
+    own = part.astype(np.uint64) * SPREAD
     found = []
     for subset in itertools.combinations(range(n2), n2 - k2):
-        some = full[:, subset].any(axis=1)
+        some, body = full[:, subset[0]], content[:, subset[0]]
+        for j in subset[1:]:
+            some, body = some | full[:, j], body + content[:, j]
         name = np.uint64(sum(1 << j for j in subset) * int(SPREAD) & 0xFFFFFFFFFFFFFFFF)
-        body = mixed(content[some][:, subset].sum(axis=1, dtype=np.uint64) + name + part[some].astype(np.uint64) * SPREAD)
-        found.append(body >> np.uint64(64 - SIG_BITS + TAG_BITS) << np.uint64(TAG_BITS) | tag[some])
+        found.append((mixed(body + own + name) >> np.uint64(64 - SIG_BITS + TAG_BITS) << np.uint64(TAG_BITS) | tag)[some])
     weight = np.minimum(full.sum(axis=1), k2 + 1)
-    return np.unique(np.concatenate(found)), int(weight.sum()), int(np.bincount(tag.astype(np.int64), weight).max())
+    most = weight.max() if n1 <= 1 << TAG_BITS else np.bincount(tag.astype(np.int64), weight).max()
+    return np.concatenate(found), int(weight.sum()), int(most)
 
 
 def packed(names_types: dict, rows: list[tuple]) -> pa.RecordBatch:
@@ -424,11 +430,11 @@ def across_by_differences(spark: SparkSession, docs: DataFrame, sets: DataFrame,
     differ = F.concat(F.array_except("core", "sx"), F.array_except("sx", "core"))
     far = staged(spark, both.select("hub", "x", "nx", "comp", "hub_comp", differ.alias("d")).withColumn("nd", F.size("d")).withColumn("c", (whole * F.col("nd") - less * F.col("nx")).cast("long")), "far")
     nearest = staged(spark, far.groupBy("hub").agg(F.min(F.struct("c", "x", "comp")).alias("z")).select("hub", F.col("z.c").alias("least"), F.col("z.x").alias("z"), F.col("z.comp").alias("zcomp")), "nearest", few_files=True)
-    placed_in = far.join(nearest, "hub")
+    placed_in, parts = far.join(nearest, "hub"), far.select("hub", F.explode("d").alias("e"))
     star = placed_in.filter((F.col("comp") != F.col("zcomp")) & (F.col("c") + F.col("least") <= 0)).select(F.least("x", "z").alias("x"), F.greatest("x", "z").alias("y"))
-    each = staged(spark, placed_in.select("hub", "x", "nx", "comp", "hub_comp", "nd", "c", "least", F.explode("d").alias("e")), "differences")
+    each = placed_in.select("hub", "x", "nx", "comp", "hub_comp", "nd", "c", "least", F.explode("d").alias("e"))
     # What one member alone has cannot be common: it only takes the first places.
-    often = staged(spark, each.groupBy("hub", "e").agg(F.count("*").alias("often")).filter("often > 1"), "difference-counts")
+    often = staged(spark, parts.groupBy("hub", "e").agg(F.count("*").alias("often")).filter("often > 1"), "difference-counts")
     own = Window.partitionBy("hub", "x")
     placed = each.join(often, ["hub", "e"]).withColumn("at", F.col("nd") - F.count("*").over(own) + F.row_number().over(own.orderBy("often", "e")))
     least_common = lambda c: F.greatest(F.lit(1), F.ceil(c / (2.0 * whole) - 1e-9))
