@@ -28,10 +28,9 @@ def main(wanted: list[str], sf_dir: str) -> None:
     if "w3" in wanted:
         tell("w3", studies.by_group(studies.swept_curve(spark, sf_dir, studies.W3, size=SIZE)).orderBy("grp", "recall"))
     if "w4" in wanted:
-        tell("w4", studies.known_curve(spark, sf_dir, size=1000).orderBy("grp", "recall"))
+        tell("w4", studies.known_curve(spark, sf_dir, size=SIZE).orderBy("grp", "recall"))
     if "w5" in wanted:
-        for t in (0.1, 0.3):
-            tell(f"w5 threshold {t}", studies.few_duplicates(spark, sf_dir, threshold=t, size=SIZE).orderBy("grp"))
+        tell("w5", studies.few_duplicates(spark, sf_dir, size=SIZE).orderBy("config", "threshold"))
     if "w6" in wanted:
         tell("w6", studies.false_pairs(spark, sf_dir, size=SIZE).orderBy("overlap", "threshold", "f"))
     if "w7" in wanted:

@@ -13,10 +13,15 @@ SF = "/root/testdata/sf0.001"
 REPO = pathlib.Path(__file__).resolve().parents[1]
 QUICK = ["opaque_view", "tokens_row", "vocab_df", "topk_pairs", "best_first_topk", "match_schemas", "refine_rounds", "b_vertical", "m_curve", "join_asof", "join_interval", "src_pair", "sink_index", "st_dedupe", "st_state", "st_topk", "udtf_tokens", "sql_tupsim", "n7_match"]
 
+#: A match of tables that have nothing in common.
+MAY_BE_EMPTY = {"n7_match"}
+
 
 @pytest.mark.parametrize("name", QUICK)
 def test_query_runs(spark, name):
-    assert library.QUERIES[name](spark, SF).count() >= 0
+    rows = library.QUERIES[name](spark, SF).collect()
+    assert rows or name in MAY_BE_EMPTY
+    assert all(any(v is not None for v in r) for r in rows)
 
 
 def test_sql_belongs_to_queries():
