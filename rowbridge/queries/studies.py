@@ -218,17 +218,22 @@ def curve_sql(configs: tuple, k: int = 300) -> str:
 
 
 SEEDS = range(5)
+#: SQL of the sweeps, too slow at 5,000 rows a side and many configurations: tests hold the queries against it on small tables.
+SMALL_SQL: dict[str, str] = {}
 W2 = tuple(Config(f"d{d}/{s}", s, d) for d in (10, 50, 100) for s in SEEDS)
 W3 = tuple(Config(f"overlap{o}/{s}", s, 50, o) for o in (6, 5, 4, 3) for s in SEEDS)
 
 
-@query(curve_sql(W2))
+SMALL_SQL |= {"w2_curve": curve_sql(W2), "w3_curve": curve_sql(W3)}
+
+
+@query(None)
 def w2_curve(spark, sf):
     """Precision over recall for 10, 50 and 100 duplicates."""
     return by_group(swept_curve(spark, sf, W2))
 
 
-@query(curve_sql(W3))
+@query(None)
 def w3_curve(spark, sf):
     """Precision over recall for 6, 5, 4 and 3 common columns."""
     return by_group(swept_curve(spark, sf, W3))
@@ -262,7 +267,10 @@ def _w4_sql() -> str:
     return chain(gen_sql(tuple(c for c, _ in W4), STUDY), TOK, *known_sim_ctes(known, 300, 0.6), topk_cte("300"), *curve_ctes(), select="SELECT split_part(cfg, '/', 1) AS grp, round(recall, 6) AS recall, count(*) AS runs, round(avg(precision), 6) AS precision FROM curve GROUP BY ALL")
 
 
-@query(_w4_sql())
+SMALL_SQL["w4_curve"] = _w4_sql()
+
+
+@query(None)
 def w4_curve(spark, sf):
     """Precision over recall for 0 to 4 known column pairs, four common columns."""
     return known_curve(spark, sf)
@@ -321,7 +329,10 @@ def _match_sql(configs: tuple, k: int, pairs: str, keys: str, grid: tuple[str, .
 _RANKED = "SELECT *, row_number() OVER (PARTITION BY cfg ORDER BY round(sim, 9) DESC, rid, sid)::INT AS rank FROM sim"
 
 
-@query(_match_sql(W5, 10, f"pairs AS MATERIALIZED (SELECT p.* FROM ({_RANKED}) p JOIN lim USING (cfg) WHERE rank <= k)", "split_part(cfg, '/', 1) AS config", (matrix_cte(), "matrix2 AS (SELECT * FROM matrix)", "truth AS (SELECT * FROM truth_cols)")))
+SMALL_SQL["w5_match"] = _match_sql(W5, 10, f"pairs AS MATERIALIZED (SELECT p.* FROM ({_RANKED}) p JOIN lim USING (cfg) WHERE rank <= k)", "split_part(cfg, '/', 1) AS config", (matrix_cte(), "matrix2 AS (SELECT * FROM matrix)", "truth AS (SELECT * FROM truth_cols)"))
+
+
+@query(None)
 def w5_match(spark, sf):
     """Match quality with very few duplicates, four common columns, seeds that tuned nothing."""
     return few_duplicates(spark, sf)
@@ -331,18 +342,19 @@ W6 = tuple(Config(f"overlap{o}/{s}", s, 50, o) for o in (6, 4, 3) for s in range
 FALSE_STEPS = tuple(range(0, 21, 2))
 
 
-@query(
-    _match_sql(
-        tuple((c, 200) for c in W6), 200,
-        f"nth AS MATERIALIZED (SELECT p.*, t.rid IS NOT NULL AS hit, row_number() OVER (PARTITION BY p.cfg, t.rid IS NOT NULL ORDER BY rank) AS nth FROM (SELECT * FROM ({_RANKED}) WHERE rank <= 200) p LEFT JOIN truth_pairs t ON t.cfg = p.cfg AND t.rid = p.rid AND t.sid = p.sid), pairs AS MATERIALIZED (SELECT * FROM nth WHERE nth <= CASE WHEN hit THEN 10 ELSE 20 END)",
-        "split_part(cfg, '/', 1) AS overlap, split_part(cfg, '+', 2)::INT AS f",
-        (
-            f"grid AS (SELECT unnest({list(FALSE_STEPS)}) AS f)", "probe AS MATERIALIZED (SELECT cfg || '+' || f AS cfg, p.cfg AS c, rid, sid FROM pairs p, grid WHERE hit OR nth <= f)",
-            "cells2 AS (SELECT p.cfg, c.rid, c.sid, left_col, right_col, fieldsim FROM probe p JOIN cells c ON c.cfg = p.c AND c.rid = p.rid AND c.sid = p.sid)", "fields2 AS (SELECT DISTINCT p.cfg, side, col FROM (SELECT DISTINCT cfg, c FROM probe) p JOIN (SELECT DISTINCT cfg, side, col FROM fields) f ON f.cfg = p.c)",
-            matrix_cte("probe", "cells2", "matrix2", "fields2"), "truth AS (SELECT t.cfg || '+' || f AS cfg, left_col, right_col FROM truth_cols t, grid)",
-        ),
-    )
+SMALL_SQL["w6_match"] = _match_sql(
+    tuple((c, 200) for c in W6), 200,
+    f"nth AS MATERIALIZED (SELECT p.*, t.rid IS NOT NULL AS hit, row_number() OVER (PARTITION BY p.cfg, t.rid IS NOT NULL ORDER BY rank) AS nth FROM (SELECT * FROM ({_RANKED}) WHERE rank <= 200) p LEFT JOIN truth_pairs t ON t.cfg = p.cfg AND t.rid = p.rid AND t.sid = p.sid), pairs AS MATERIALIZED (SELECT * FROM nth WHERE nth <= CASE WHEN hit THEN 10 ELSE 20 END)",
+    "split_part(cfg, '/', 1) AS overlap, split_part(cfg, '+', 2)::INT AS f",
+    (
+        f"grid AS (SELECT unnest({list(FALSE_STEPS)}) AS f)", "probe AS MATERIALIZED (SELECT cfg || '+' || f AS cfg, p.cfg AS c, rid, sid FROM pairs p, grid WHERE hit OR nth <= f)",
+        "cells2 AS (SELECT p.cfg, c.rid, c.sid, left_col, right_col, fieldsim FROM probe p JOIN cells c ON c.cfg = p.c AND c.rid = p.rid AND c.sid = p.sid)", "fields2 AS (SELECT DISTINCT p.cfg, side, col FROM (SELECT DISTINCT cfg, c FROM probe) p JOIN (SELECT DISTINCT cfg, side, col FROM fields) f ON f.cfg = p.c)",
+        matrix_cte("probe", "cells2", "matrix2", "fields2"), "truth AS (SELECT t.cfg || '+' || f AS cfg, left_col, right_col FROM truth_cols t, grid)",
+    ),
 )
+
+
+@query(None)
 def w6_match(spark, sf):
     """Ten true pairs and 0 to 20 false ones, by overlap and threshold."""
     return false_pairs(spark, sf)

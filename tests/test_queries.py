@@ -7,7 +7,7 @@ import sys
 
 import pytest
 
-from rowbridge.queries import library
+from rowbridge.queries import library, studies
 
 SF = "/root/testdata/sf0.001"
 REPO = pathlib.Path(__file__).resolve().parents[1]
@@ -24,6 +24,22 @@ def test_query_runs(spark, name):
     assert all(any(v is not None for v in r) for r in rows)
 
 
+@pytest.mark.parametrize("name", sorted(studies.SMALL_SQL))
+def test_sweeps_equal_their_sql_on_small_tables(spark, name):
+    import duckdb
+
+    con = duckdb.connect()
+    for table in ("orders", "documents"):
+        con.execute(f"CREATE VIEW {table} AS SELECT * FROM read_parquet('{SF}/{table}.parquet')")
+    found = con.execute(studies.SMALL_SQL[name])
+    cols = sorted(d[0] for d in found.description)
+    at = [[d[0] for d in found.description].index(c) for c in cols]
+    shown = lambda v: round(v, 5) + 0.0 if isinstance(v, float) else v
+    expected = sorted(tuple(str(shown(r[i])) for i in at) for r in found.fetchall())
+    got = library.QUERIES[name](spark, SF)
+    assert sorted(got.columns) == cols and sorted(tuple(str(shown(r[c])) for c in cols) for r in got.collect()) == expected
+
+
 def test_sql_belongs_to_queries():
     assert set(library.SQL) <= set(library.QUERIES)
 
