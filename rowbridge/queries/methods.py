@@ -177,7 +177,7 @@ def sampled_query(spark, sf):
     return rounded(sampled_topk(one_post(spark, sf), 10), "sim")
 
 
-RATES = (0.05, 0.1, 0.2, 0.3)
+RATES = (0.1, 0.2, 0.3, 0.5, 0.7)
 
 
 @query(chain(G, TOK, POST, *best_sim_ctes(10), topk_cte("10"), *(c for i, r in enumerate(RATES) for c in (*sampled_ctes(r, f"sim{i}"), topk_cte("10", f"sim{i}", f"pairs{i}"))),
