@@ -78,7 +78,8 @@ def fit_quality(docs: DataFrame, labels: DataFrame, max_per_class: int = 1000, s
 
 
 def score_quality(spark: SparkSession, docs: DataFrame, model: tuple[np.ndarray, np.ndarray], tail_from: int = 1, sizes: tuple[int, ...] = SIZES, bits: int = BITS) -> DataFrame:
-    """docs with expected_grade and tail_probability, P(grade >= tail_from)."""
+    """docs with expected_grade and tail_probability, P(grade >= tail_from), in place of columns of these names."""
+    docs = docs.drop("expected_grade", "tail_probability")
     shared = spark.sparkContext.broadcast((model[0].astype(np.float32), model[1]))
     schema = docs.withColumn("expected_grade", F.lit(0.0)).withColumn("tail_probability", F.lit(0.0)).schema
 

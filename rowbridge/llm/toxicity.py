@@ -81,7 +81,8 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, max_per_class: int = 1000,
 
 
 def score_toxicity(spark: SparkSession, docs: DataFrame, model: tuple[np.ndarray, float], sizes: tuple[int, ...] = SIZES, bits: int = BITS) -> DataFrame:
-    """docs with a column score; the model is 2**bits numbers, whatever the data."""
+    """docs with a column score, in place of one of that name; the model is 2**bits numbers, whatever the data."""
+    docs = docs.drop("score")
     shared = spark.sparkContext.broadcast((model[0].astype(np.float32), model[1]))
     schema = docs.withColumn("score", F.lit(0.0)).schema
 

@@ -263,7 +263,7 @@ def test_toxicity_learns_planted_words(spark):
 
 def test_classifiers_on_odd_rows(spark):
     model = np.zeros(1 << toxicity.BITS), -2.0
-    got = toxicity.score_toxicity(spark, docs_of(spark, ODD).drop("score"), model).collect()
+    got = toxicity.score_toxicity(spark, docs_of(spark, ODD), model).collect()
     assert len(got) == len(ODD) and all(abs(r.score - 1 / (1 + math.exp(2))) < 1e-9 for r in got)
     labels = spark.createDataFrame([(1, None), (None, 1)], "doc_id long, toxic int")
     w, b = toxicity.fit_toxicity(docs_of(spark, ODD), labels)
