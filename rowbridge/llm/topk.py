@@ -5,8 +5,14 @@ are accumulated dimension block by dimension block; after each block a pair's sc
 norms of what remains, and pairs that cannot reach the query's k-th best so far are dropped and the rest
 compacted.  Dimensions run from the largest spread to the smallest, so bounds close early.
 
-Queries are read in blocks of bounded size, one broadcast and one pass over the vectors for each.  A first, exact search
-among the block's own vectors gives every query a score that its k-th best reaches at least; it starts the pruning.
+Queries are packed in blocks of bounded size, one stored row each, in the shared folder.  One pass goes over the vectors;
+each task holds one block of them and reads the query blocks from the folder in turn, so plan, driver and memory are the
+same for one query block and for thousands, and nothing is broadcast.  A first, exact search among a query block's
+own vectors gives every query a score that its k-th best reaches at least; it starts the pruning, and within a
+task each block of vectors raises it for the next (kept for floors_kept queries at most: speed only).
+
+Components too large for exact doubles take the same way with rounded sums: what their error bounds cannot exclude is
+computed again in whole numbers.
 
 Components become floor(1024 * x).  Defined cases: vectors that are null or hold a null or non-finite component, and
 null ids, take no part; an empty vector scores 0 everywhere, shorter vectors count as filled with zeros; scores outside 64 bits are
@@ -17,16 +23,23 @@ no rows; further columns are ignored.
 
 from __future__ import annotations
 
+import pickle
+from collections.abc import Iterable, Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from rowbridge.llm.common import staged, table
+from rowbridge.llm.common import fresh_dir, table
 
 SCALE = 1024
-#: Up to this size of components products are summed exactly in doubles.
-EXACT = 2**22
+#: Sums of products up to this size are exact in doubles.
+EXACT = 2**53
+#: Scores are cut to 64 bits.
+LOW, HIGH = -(2**63), 2**63 - 1
+#: Most components that a block of queries or vectors holds.
+BLOCK_ITEMS = 1 << 22
 
 
 def quantised(vectors: list) -> np.ndarray | None:
@@ -35,15 +48,17 @@ def quantised(vectors: list) -> np.ndarray | None:
     out = np.zeros((len(vectors), width))
     for i, v in enumerate(vectors):
         out[i, : len(v)] = v
-    out = np.floor(out * SCALE)
-    if out.size and np.abs(out).max() > EXACT:
-        return np.array([[int(x) for x in row] for row in out], object).reshape(out.shape).T
-    return np.ascontiguousarray(out.T)
+    with np.errstate(over="ignore"):
+        whole = np.floor(out * SCALE)
+    if out.size and np.abs(whole).max() ** 2 > EXACT / width:
+        exact = [[int(n) if np.isfinite(n) else int(x) * SCALE for n, x in zip(*rows, strict=True)] for rows in zip(whole, out, strict=True)]
+        return np.array(exact, object).reshape(out.shape).T
+    return np.ascontiguousarray(whole.T)
 
 
-def best_of(rows: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
-    """Positions of the k highest scores, ties to the smaller id."""
-    return np.lexsort((ids, -rows))[:k]
+def same_height(queries: np.ndarray, vectors: np.ndarray) -> list[np.ndarray]:
+    dims = max(queries.shape[0], vectors.shape[0])
+    return [np.vstack([m, np.zeros((dims - m.shape[0], m.shape[1]), m.dtype)]) if m.shape[0] < dims else m for m in (queries, vectors)]
 
 
 def pruned_scores(queries: np.ndarray, vectors: np.ndarray, floor: np.ndarray, own: np.ndarray, k: int, block: int = 16) -> tuple[np.ndarray, np.ndarray, np.ndarray, list[int]]:
@@ -51,12 +66,8 @@ def pruned_scores(queries: np.ndarray, vectors: np.ndarray, floor: np.ndarray, o
 
     floor holds scores that each query's k-th best reaches; own marks pairs (query, vector) to leave out.
     """
-    dims = max(queries.shape[0], vectors.shape[0])
-    queries, vectors = (np.vstack([m, np.zeros((dims - m.shape[0], m.shape[1]), m.dtype)]) if m.shape[0] < dims else m for m in (queries, vectors))
-    if queries.dtype == object or vectors.dtype == object:
-        score = queries.T.dot(vectors) if dims else np.zeros((queries.shape[1], vectors.shape[1]), object)
-        q, c = np.nonzero(~own)
-        return q, c, score[q, c], [len(q)]
+    queries, vectors = same_height(queries, vectors)
+    dims = len(queries)
     order = np.argsort(-(np.abs(queries).sum(axis=1)), kind="stable")
     queries, vectors = queries[order], vectors[order]
     rest_q = np.sqrt(np.cumsum((queries**2)[::-1], axis=0)[::-1])
@@ -91,23 +102,90 @@ def pruned_scores(queries: np.ndarray, vectors: np.ndarray, floor: np.ndarray, o
     return q[keep], c[keep], part[keep], left
 
 
-def k_best(queries, query_ids, vectors, ids, floor, k) -> list[tuple[int, int, int]]:
-    """(query id, vector id, score), k at most a query."""
+def rounded(matrix: np.ndarray) -> tuple[np.ndarray, int]:
+    """Whole numbers as doubles of at most 400 bits, and by how many bits they were cut."""
+    if matrix.dtype != object:
+        return matrix, 0
+    cut = max(0, max((abs(x).bit_length() for x in matrix.flat), default=0) - 400)
+    return np.array([float(x >> cut) for x in matrix.flat]).reshape(matrix.shape), cut
+
+
+def large_scores(queries: np.ndarray, vectors: np.ndarray, floor: np.ndarray, own: np.ndarray, k: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """For each query (positions, scores cut to 64 bits) of the vectors that may be among its k best."""
+    queries, vectors = same_height(queries, vectors)
+    (q, q_cut), (v, v_cut), dims = rounded(queries), rounded(vectors), len(queries)
+    q_norm, v_norm = (np.sqrt(((np.abs(m) + 1) ** 2).sum(axis=0)) for m in (q, v))
+    whole_q, whole_v = (np.frompyfunc(int, 1, 1)(m) if m.size else m for m in (queries, vectors))
+    for i in range(q.shape[1]):
+        about = q[:, i] @ v
+        error = (dims + 4) * 2.0**-50 * q_norm[i] * v_norm + (dims * (q_norm[i] + v_norm) if q_cut or v_cut else 0)
+        with np.errstate(over="ignore"):
+            least, most = (np.clip(np.ldexp(x, q_cut + v_cut), LOW, HIGH) for x in (about - error, about + error))
+        at = np.flatnonzero(~own[i])
+        if len(at) > k:
+            at = at[most[at] >= np.partition(least[at], -k)[-k]]
+        at = at[most[at] >= floor[i]]
+        exact = whole_q[:, i].dot(whole_v[:, at]) if dims else np.zeros(len(at), int)
+        yield at, np.array([max(LOW, min(HIGH, int(x))) for x in exact], np.int64)
+
+
+def k_best(queries, query_ids, vectors, ids, floor, k) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Places of queries, vector ids and scores, k at most a query."""
     own = query_ids[:, None] == ids[None, :]
-    q, c, score, _ = pruned_scores(queries, vectors, floor, own, k)
-    out = []
-    cuts = np.searchsorted(q, np.arange(len(query_ids) + 1))
-    for i in range(len(query_ids)):
-        s, v = score[cuts[i] : cuts[i + 1]], ids[c[cuts[i] : cuts[i + 1]]]
-        if s.dtype == object:
-            take = sorted(range(len(s)), key=lambda j: (-s[j], v[j]))[:k]
-        else:
-            take = best_of(s, v, k)
-        out += [(int(query_ids[i]), int(v[j]), max(-(2**63), min(2**63 - 1, int(s[j])))) for j in take]
+    if queries.dtype == object or vectors.dtype == object:
+        found = large_scores(queries, vectors, floor, own, k)
+    else:
+        q, c, score, _ = pruned_scores(queries, vectors, floor, own, k)
+        cuts = np.searchsorted(q, np.arange(len(query_ids) + 1))
+        found = ((c[a:b], score[a:b].astype(np.int64)) for a, b in zip(cuts[:-1], cuts[1:], strict=True))
+    out = [(np.zeros(0, np.int64),) * 3]
+    for i, (at, scores) in enumerate(found):
+        # Ones' complement turns the order without leaving 64 bits.
+        take = np.lexsort((ids[at], ~scores))[:k]
+        out.append((np.full(len(take), i), ids[at[take]], scores[take]))
+    return tuple(np.concatenate(x) for x in zip(*out, strict=True))
+
+
+def raised(floor: np.ndarray, places: np.ndarray, scores: np.ndarray, k: int) -> np.ndarray:
+    """floor with the k-th best of every query that has k; scores lie best first."""
+    last = np.flatnonzero(np.diff(places, append=-1) != 0)
+    last = last[np.bincount(places, minlength=len(floor))[places[last]] == k]
+    out = floor.copy()
+    # Scores beyond exact doubles are rounded down.
+    out[places[last]] = np.maximum(out[places[last]], np.nextafter(scores[last].astype(float), -np.inf))
     return out
 
 
-def top_k(spark: SparkSession, vectors: DataFrame, queries: DataFrame, k: int = 10, id_col: str = "vec_id", vector_col: str = "embedding", query_block: int = 2048, vector_block: int = 4096) -> DataFrame:
+def held_vectors(batches: Iterable[pa.RecordBatch], most: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(ids, matrix) of blocks of vectors, bounded in number and in components."""
+    ids, held, items = [], [], 0
+    for b in batches:
+        column = b.column("v")
+        flat, cuts = column.flatten().to_numpy(zero_copy_only=False), column.offsets.to_numpy()
+        cuts = cuts - cuts[0]
+        for i, x, y in zip(b.column("id").to_pylist(), cuts[:-1], cuts[1:], strict=True):
+            if held and (len(held) >= most or max(items, y - x) * (len(held) + 1) > BLOCK_ITEMS):
+                yield np.array(ids, np.int64), quantised(held)
+                ids, held, items = [], [], 0
+            ids.append(i)
+            held.append(flat[x:y])
+            items = max(items, y - x)
+    if held:
+        yield np.array(ids, np.int64), quantised(held)
+
+
+def stored_blocks(path: str) -> Iterator[tuple[str, tuple[np.ndarray, np.ndarray, np.ndarray]]]:
+    """Query blocks of the shared folder, one file and one in memory at a time."""
+    from pyarrow import fs, parquet
+
+    store, root = fs.FileSystem.from_uri(path)
+    for name in sorted(i.path for i in store.get_file_info(fs.FileSelector(root)) if i.path.endswith(".parquet")):
+        with store.open_input_file(name) as file:
+            for n, row in enumerate(parquet.read_table(file, columns=["packed"]).column("packed")):
+                yield f"{name}:{n}", pickle.loads(row.as_buffer())
+
+
+def top_k(spark: SparkSession, vectors: DataFrame, queries: DataFrame, k: int = 10, id_col: str = "vec_id", vector_col: str = "embedding", query_block: int = 2048, vector_block: int = 4096, floors_kept: int = 1 << 22) -> DataFrame:
     """query_id, rank, vec_id, score of the k highest integer inner products; queries has the columns of vectors."""
 
     def clean(df: DataFrame) -> DataFrame:
@@ -115,45 +193,30 @@ def top_k(spark: SparkSession, vectors: DataFrame, queries: DataFrame, k: int =
         whole = F.forall(x, lambda e: e.isNotNull() & ~F.isnan(e) & (F.abs(e) != float("inf")))
         return df.filter(F.col(id_col).isNotNull() & x.isNotNull() & whole).select(F.col(id_col).cast("long").alias("id"), x.cast("array<double>").alias("v"))
 
-    schema = "query_id long, vec_id long, score long"
     asked = clean(queries).groupBy("id").agg(F.min("v").alias("v"))
-    asked = staged(spark, asked.withColumn("block", F.pmod(F.xxhash64("id"), F.greatest(F.lit(1), F.lit(-(-queries.count() // query_block))))), "queries", by=["block"])
-    found = None
-    for number in sorted(r.block for r in asked.select("block").distinct().collect()):
-        rows = asked.filter(F.col("block") == number).select("id", "v").collect()
-        query_ids = np.array([r.id for r in rows], np.int64)
-        matrix = quantised([r.v for r in rows])
-        floor = np.full(len(rows), -np.inf)
-        if matrix.dtype != object:
-            best: dict[int, list[int]] = {}
-            for q, _, s in k_best(matrix, query_ids, matrix, query_ids, floor, k):
-                best.setdefault(q, []).append(s)
-            floor = np.array([best[int(i)][-1] if len(best.get(int(i), [])) == k else -np.inf for i in query_ids])
-        shared = spark.sparkContext.broadcast((query_ids, matrix, floor))
-
-        def search(batches, shared=shared):
-            query_ids, matrix, floor = shared.value
-            held_ids, held = [], []
-
-            def run():
-                ids = np.array(held_ids, np.int64)
-                hits = k_best(matrix, query_ids, quantised(held), ids, floor, k)
-                cols = list(zip(*hits, strict=True)) if hits else [[]] * 3
-                return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["query_id", "vec_id", "score"])
-
-            for b in batches:
-                held_ids += b.column("id").to_pylist()
-                held += [np.array(v, float) for v in b.column("v").to_pylist()]
-                if len(held) >= vector_block:
-                    yield run()
-                    held_ids, held = [], []
-            if held:
-                yield run()
-
-        one = clean(vectors).mapInArrow(search, schema)
-        found = one if found is None else found.unionByName(one)
-    if found is None:
-        return spark.createDataFrame([], "query_id long, rank int, vec_id long, score long")
+    size = clean(queries).agg(F.count("*").alias("n"), F.max(F.size("v")).alias("w")).first()
+    blocks = max(1, -(-size.n // max(1, min(query_block, BLOCK_ITEMS // max(size.w or 1, 1)))))
+
+    def pack(group: pa.Table) -> pa.Table:
+        ids, matrix = group.column("id").to_numpy(), quantised([np.array(v, float) for v in group.column("v").to_pylist()])
+        places, _, scores = k_best(matrix, ids, matrix, ids, np.full(len(ids), -np.inf), k)
+        block = pickle.dumps((ids, matrix, raised(np.full(len(ids), -np.inf), places, scores, k)))
+        return pa.table({"block": group.column("block").slice(0, 1), "packed": pa.array([block], pa.binary())})
+
+    path = fresh_dir(spark, "query-blocks")
+    asked.withColumn("block", F.pmod(F.xxhash64("id"), F.lit(blocks))).groupBy("block").applyInArrow(pack, "block long, packed binary").write.option("maxRecordsPerFile", 1).parquet(path)
+
+    def search(batches):
+        floors: dict[str, np.ndarray] = {}
+        for ids, matrix in held_vectors(batches, vector_block):
+            for name, (query_ids, asked_for, floor) in stored_blocks(path):
+                floor = floors.get(name, floor)
+                places, found, scores = k_best(asked_for, query_ids, matrix, ids, floor, k)
+                if name in floors or sum(map(len, floors.values())) + len(floor) <= floors_kept:
+                    floors[name] = raised(floor, places, scores, k)
+                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in (query_ids[places], found, scores)], names=["query_id", "vec_id", "score"])
+
+    found = clean(vectors).mapInArrow(search, "query_id long, vec_id long, score long")
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(best)).filter(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 

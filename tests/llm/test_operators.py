@@ -429,10 +429,28 @@ def test_top_k_equals_brute_force(spark):
     assert topk.top_k(spark, df.limit(0), df.limit(0)).count() == 0
 
 
+def test_top_k_has_one_plan_whatever_the_number_of_query_blocks(spark):
+    rng = np.random.default_rng(4)
+    df = spark.createDataFrame([(i, [float(x) for x in rng.normal(size=8)]) for i in range(600)], "vec_id long, embedding array<double>").repartition(3)
+    few, many = (topk.top_k(spark, df, df, k=3, query_block=b, vector_block=50, floors_kept=300) for b in (1000, 5))
+    shape = lambda d: [x.split("#")[0].strip(" :+-*()0123456789") for x in d._jdf.queryExecution().optimizedPlan().toString().splitlines()]
+    assert [x.split()[0] for x in shape(few)] == [x.split()[0] for x in shape(many)]
+    assert {tuple(r) for r in few.collect()} == {tuple(r) for r in many.collect()} and few.count() == 1800
+
+
 def test_top_k_large_components_and_pruning(spark):
     df = spark.createDataFrame([(0, [1e7, 1.0]), (1, [1e5, 2.0]), (2, [-1e5, 5.0]), (3, [1e9, 0.0])], "vec_id long, embedding array<double>")
     got = sorted(topk.top_k(spark, df, df.filter("vec_id = 0")).collect(), key=lambda r: r["rank"])
     assert [(r.vec_id, r.score) for r in got] == [(3, 2**63 - 1), (1, 1024**2 * (10**12 + 2)), (2, 1024**2 * (5 - 10**12))]
+    huge = [(i, [1.5 * 10.0 ** (300 if i % 7 == 0 else 5), -(2.0 ** (i % 40)), float(i)]) for i in range(60)]
+    table = spark.createDataFrame(huge, "vec_id long, embedding array<double>")
+    whole = {i: [int(math.floor(x * 1024)) if x < 1e300 else int(x) * 1024 for x in v] for i, v in huge}
+    cut = lambda n: max(-(2**63), min(2**63 - 1, n))
+    expected = set()
+    for q in (0, 7, 33):
+        s = sorted((-cut(sum(a * b for a, b in zip(whole[q], v))), i) for i, v in whole.items() if i != q)[:10]
+        expected |= {(q, n + 1, i, -x) for n, (x, i) in enumerate(s)}
+    assert {tuple(r) for r in topk.top_k(spark, table, table.filter("vec_id IN (0, 7, 33)"), vector_block=16).collect()} == expected
     rng = np.random.default_rng(0)
     q, v = np.floor(rng.normal(size=(64, 5)) * 1024), np.floor(rng.normal(size=(64, 4000)) * 1024)
     q[:8] *= 20
