@@ -45,12 +45,12 @@ def fresh_dir(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
 
-def staged(spark: SparkSession, df: DataFrame, name: str, by: list[str] | None = None, few_files: bool = False) -> DataFrame:
+def staged(spark: SparkSession, df: DataFrame, name: str, by: list[str] | None = None, few_files: bool = False, path: str | None = None) -> DataFrame:
     """Writes df to the shared folder and reads it back: cuts lineage and survives lost executors.
 
     few_files deals a small table to a tenth of the shuffle partitions, so that it is not thousands of tiny files.
     """
-    path = fresh_dir(spark, name)
+    path = path or fresh_dir(spark, name)
     if few_files:
         df = df.repartition(max(8, int(spark.conf.get("spark.sql.shuffle.partitions")) // 10))
     writer = df.write.option("compression", "zstd")
@@ -58,6 +58,18 @@ def staged(spark: SparkSession, df: DataFrame, name: str, by: list[str] | None =
     return spark.read.schema(df.schema).parquet(path)
 
 
+def swept(spark: SparkSession) -> None:
+    """Lets Spark drop the shuffle files of jobs that are over: it does so only once the driver's heap was collected."""
+    spark._jvm.System.gc()
+
+
+def removed(spark: SparkSession, path: str) -> None:
+    """Deletes a staged table, or a part of it, that no later plan reads."""
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+    swept(spark)
+
+
 def text_bytes(df: DataFrame, text: str) -> int:
     """Bytes of a text column over all rows, from which partition counts are derived."""
     return df.agg(F.sum(F.octet_length(text)).alias("b")).first().b or 0

@@ -43,7 +43,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from rowbridge.llm.common import staged, table, text_bytes
+from rowbridge.llm.common import fresh_dir, removed, staged, swept, table, text_bytes
 from rowbridge.llm.components import components
 
 MULT, SPREAD = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
@@ -422,13 +422,16 @@ def across_by_differences(spark: SparkSession, docs: DataFrame, sets: DataFrame,
     members = open_.select("hub", "x", "nx", "comp", "hub_comp").distinct()
     several = members.groupBy("hub").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("many")).filter("lo <> hi").select("hub", "many")
     members = staged(spark, staged(spark, members, "hub-members", few_files=True).join(staged(spark, several, "open-hubs", few_files=True), "hub"), "open-hub-members", few_files=True)
-    once = staged(spark, sets_of(docs, sets.join(members.select(F.col("x").alias("key")).distinct(), "key").select("doc_id", "key"), width), "open-sets").dropDuplicates(["key"])
-    near = staged(spark, members.join(once.select(F.col("key").alias("x"), F.col("s").alias("sx")), "x"), "open-members")
+    sets_at, near_at = fresh_dir(spark, "open-sets"), fresh_dir(spark, "open-members")
+    once = staged(spark, sets_of(docs, sets.join(members.select(F.col("x").alias("key")).distinct(), "key").select("doc_id", "key"), width), "open-sets", path=sets_at).dropDuplicates(["key"])
+    near = staged(spark, members.join(once.select(F.col("key").alias("x"), F.col("s").alias("sx")), "x"), "open-members", path=near_at)
+    removed(spark, sets_at)
     held = near.select("hub", "many", F.explode("sx").alias("e")).groupBy("hub", "many", "e").agg(F.count("*").alias("f"))
     core = staged(spark, held.filter(F.col("f") * 2 > F.col("many")).groupBy("hub").agg(F.collect_list("e").alias("core")), "cores", few_files=True)
     both = near.join(core, "hub", "left").withColumn("core", F.coalesce("core", F.array().cast("array<bigint>")))
     differ = F.concat(F.array_except("core", "sx"), F.array_except("sx", "core"))
     far = staged(spark, both.select("hub", "x", "nx", "comp", "hub_comp", differ.alias("d")).withColumn("nd", F.size("d")).withColumn("c", (whole * F.col("nd") - less * F.col("nx")).cast("long")), "far")
+    removed(spark, near_at)
     nearest = staged(spark, far.groupBy("hub").agg(F.min(F.struct("c", "x", "comp")).alias("z")).select("hub", F.col("z.c").alias("least"), F.col("z.x").alias("z"), F.col("z.comp").alias("zcomp")), "nearest", few_files=True)
     placed_in, parts = far.join(nearest, "hub"), far.select("hub", F.explode("d").alias("e"))
     star = placed_in.filter((F.col("comp") != F.col("zcomp")) & (F.col("c") + F.col("least") <= 0)).select(F.least("x", "z").alias("x"), F.greatest("x", "z").alias("y"))
@@ -477,8 +480,12 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, percent: int = 75, wid
     buckets = max(64, math.ceil(text_bytes(docs, "text") / block_bytes))
     blocks = signed_blocks(docs, percent, buckets, width)
     answers = blocks.groupBy("grp").applyInArrow(shared_only, BLOCK_DDL)
-    kept = staged(spark, answers.groupBy("chunk").applyInArrow(judged(buckets), BLOCK_DDL), "kept-signatures", by=["kind"])
+    kept_at = fresh_dir(spark, "kept-signatures")
+    kept = staged(spark, answers.groupBy("chunk").applyInArrow(judged(buckets), BLOCK_DDL), "kept-signatures", by=["kind"], path=kept_at)
+    swept(spark)
     grouped = staged(spark, kept.filter("kind = 'k'").groupBy("grp").applyInArrow(hubs_of(percent), GROUPED_DDL), "groups", by=["kind"])
+    # The signatures themselves (kind k) are in their groups now; only members and weak sets are read again.
+    removed(spark, f"{kept_at}/kind=k")
 
     def members(batches):
         for b in batches:
