@@ -2,8 +2,8 @@
 
 The labelled training rows are those whose crc32 of the id is not 0 modulo 5.  The fit uses at most
 max_per_class of them for each class (documented bound; chosen by md5 order of the id), gathered as hashed
-n-gram lists; the decision is set back to the class shares counted over all training rows.  Every whole text is
-scored.
+n-gram lists, with balanced classes; a quarter of the log odds of the classes over all training rows is then added
+to the intercept, so that a text without evidence is clean but rare toxic words still decide.  Every whole text is scored.
 
 Defined cases: a null or blank text has no features and gets the score of the intercept; documents whose label
 is null or missing are scored only; a document labelled twice counts twice; with no training row of one class

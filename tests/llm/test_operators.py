@@ -272,6 +272,45 @@ def test_classifiers_on_odd_rows(spark):
     assert all(0 <= r.tail_probability <= 1 for r in ordinal.score_quality(spark, docs_of(spark, ODD), q).collect())
 
 
+def test_first_step_follows_the_log_count_ratios():
+    lists, y = [[0, 1], [0, 2], [1, 2, 3], [3], [0]], [1, 1, 0, 0, 0]
+    starts, flat = np.cumsum([0, *map(len, lists)]), np.concatenate(lists).astype(np.int32)
+    got, bias = toxicity.fit_nb_linear(np.array(y, float), starts, flat, 2, steps=1, reg=0.0, rate=0.01)
+    slope = 0.0
+    for f in range(4):
+        p, n = (sum(f in d and c == k for d, c in zip(lists, y)) for k in (1, 0))
+        ratio, grad = math.log((p + 1) / 4) - math.log((n + 1) / 5), 0.0
+        for d, c in zip(lists, y):
+            grad += (f in d) * (0.5 - c) * (0.5 / 2 if c else 0.5 / 3) * ratio
+        assert abs(got[f] + 0.01 * grad / (abs(grad) + 1e-6) * ratio) < 1e-5
+    for c in y:
+        slope += (0.5 - c) * (0.5 / 2 if c else 0.5 / 3)
+    assert abs(bias + 0.1 * slope) < 1e-9
+
+
+def test_ordinal_fit_is_the_likeliest():
+    rng = np.random.default_rng(1)
+    lists = [list(rng.choice(4, rng.integers(1, 4), replace=False)) for _ in range(80)]
+    y = np.array([min(2, max(0, int(rng.normal(1 + (0 in d) - (3 in d), 0.8) + 0.5))) for d in lists], float)
+    starts, flat = np.cumsum([0, *map(len, lists)]), np.concatenate(lists).astype(np.int32)
+    w, cuts = ordinal.fit_ordinal(y, starts, flat, np.full(80, 1 / 80), 2, 3, steps=3000, reg=1e-2)
+
+    def loss(w, cuts):
+        total = 0.005 * sum(x * x for x in w)
+        for d, g in zip(lists, y):
+            z = sum(w[f] for f in d) / math.sqrt(len(d))
+            below = [0.0, *(1 / (1 + math.exp(z - c)) for c in cuts), 1.0]
+            total -= math.log(below[int(g) + 1] - below[int(g)]) / 80
+        return total
+
+    best = loss(w, cuts)
+    for i in range(6):
+        for move in (-0.1, 0.1):
+            other = np.concatenate([w, cuts])
+            other[i] += move
+            assert loss(other[:4], other[4:]) > best
+
+
 def test_ordinal_orders_grades(spark):
     got = {r.doc_id: r for r in ordinal.op9_ordinal(spark, f"{SF}/../sf0.01").collect()}
     labels = spark.read.parquet(f"{SF}/../sf0.01/labels.parquet").collect()
