@@ -218,6 +218,40 @@ def context_logs(symbol: np.ndarray, before: list[np.ndarray], root: np.ndarray,
     return np.log(p)
 
 
+def range_sums(blocks: list[tuple], depth: int, scale: float, min_gain: float, mass: float) -> list[np.ndarray]:
+    """Of one range of last words, given as pairs of functions that read a block's two parts, the sums of logs by document.
+
+    What is held at once decides an executor's memory: blocks are read one by one into arrays of the range's size, and
+    the logs take the place of the counts that they come from, 31 bytes a position if ids fit in 32 bits.
+    """
+    owned = [unpacked(b())[0].astype(np.int32) for _, b in blocks]
+    ends = np.cumsum([0, *(int(n.sum()) for n in owned)])
+    logs, train, parts = np.empty(ends[-1]), np.empty(ends[-1], bool), [np.empty(ends[-1], np.int32) for _ in range(depth + 1)]
+    for i, (a, b) in enumerate(blocks):
+        here, (per_doc, held, counts) = slice(ends[i], ends[i + 1]), unpacked(b())
+        for j, column in enumerate(unpacked(a())):
+            if j == 0:
+                logs[here] = (counts + 1)[np.unique(column, return_inverse=True)[1]]
+            elif j > 1:
+                column -= 1
+            if parts[j].dtype == np.int32 and column.max(initial=0) >= 1 << 31:
+                parts[j] = parts[j].astype(np.int64)
+            parts[j][here] = column
+        train[here] = np.repeat(held == 0, per_doc)
+    # Subtrees of different last words are apart: some last words at a time bound what is held beside the input.
+    turns = min(max(1, len(logs) // 500_000), 1 << 16)
+    turn = (parts[1] % turns).astype(np.uint16)
+    for k in range(turns):
+        mine = np.flatnonzero(turn == k)
+        logs[mine] = context_logs(parts[0][mine], [p[mine] for p in parts[1:]], logs[mine] / scale, train[mine], min_gain, mass) / math.log(10)
+    del parts, train, turn
+    sums = []
+    for i, per_doc in enumerate(owned):
+        owner = np.repeat(np.arange(len(per_doc), dtype=np.int32), per_doc)
+        sums.append(np.rint(np.bincount(owner, logs[ends[i] : ends[i + 1]], len(per_doc)) * -FIXED).astype(np.int64))
+    return sums
+
+
 def word_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_rest: int = 2, depth: int = 3, min_gain: float = 8.0, mass: float = 4.0, chunk_tokens: int = 1_500_000, block_bytes: int = 4 << 20) -> DataFrame:
     """docs(doc_id, text) to doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, by a tree over words."""
     size = text_bytes(docs, "text")
@@ -237,7 +271,7 @@ def word_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_re
         ids[n:] = END_ID, START_ID
         for number, c, i in found:
             count[number], ids[number] = c, i
-        base, rare, home = np.log10((count + 1) / scale), count < MIN_COUNT, ids % ranges
+        base, rare, home = np.log10((count + 1) / scale), count < MIN_COUNT, (ids % ranges).astype(np.int32)
         rows = []
         for r in texts.select(["chunk", "a", "b"]).to_pylist():
             head, (flat,) = np.frombuffer(r["a"], np.int64).reshape(-1, 4), unpacked(r["b"])
@@ -248,8 +282,8 @@ def word_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_re
             inner[starts] = inner[starts + lengths - 1] = False
             line[inner], line[starts], line[starts + lengths - 1] = flat, n + 1, n
             doc = np.repeat(np.arange(len(head), dtype=np.int32), lengths)
-            offset = np.arange(len(line)) - np.repeat(starts, lengths)
-            scored = np.flatnonzero(offset > 0)
+            offset = np.arange(len(line), dtype=np.int32) - np.repeat(starts.astype(np.int32), lengths)
+            scored = np.flatnonzero(offset > 0).astype(np.int32)
             before, open_ = [], np.ones(len(scored), bool)
             for d in range(1, depth + 1):
                 # At most as many places back as the text has; a rare word ends the context.
@@ -261,10 +295,11 @@ def word_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_re
             known = np.bincount(owner, count[x] > 0, len(head)).astype(np.int64)
             sums = np.stack([np.bincount(owner, base[x], len(head)), np.bincount(owner[alone], base[x[alone]], len(head))])
             rows.append((r["chunk"] % ranges, "s", r["chunk"], r["a"], known.tobytes() + sums.tobytes()))
-            shared = np.flatnonzero(~alone)
+            shared = np.flatnonzero(~alone).astype(np.int32)
             to = home[before[0][shared]]
-            order = np.argsort(to, kind="stable")
+            order = np.argsort(to, kind="stable").astype(np.int32)
             cuts = np.searchsorted(to[order], np.arange(ranges + 1))
+            del line, inner, doc, offset, scored, open_, back_, alone, to
             for k in range(ranges):
                 mine = shared[order[cuts[k] : cuts[k + 1]]]
                 if not len(mine):
@@ -275,6 +310,7 @@ def word_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_re
                 contexts = [ids[before[0][mine]] // ranges, *(np.where(b[mine] >= 0, ids[b[mine]] + 1, 0) for b in before[1:])]
                 per_doc = np.bincount(owner[mine], minlength=len(head))
                 rows.append((k, "o", r["chunk"], packed(ids[met][local], *contexts), packed(per_doc, head[:, 1], count[met][by_id])))
+        pa.default_memory_pool().release_unused()
         return table_of(rows)
 
     exchanged = read.filter("kind = 'd'").groupBy("chunk").cogroup(answers.filter("kind = 'r'").groupBy("chunk")).applyInArrow(dealt, BLOCK_DDL)
@@ -286,29 +322,9 @@ def word_scores(spark: SparkSession, docs: DataFrame, held_mod: int = 7, held_re
         if not t.num_rows:
             return heads
         grp, of = t.column("grp")[0].as_py(), t.column("chunk").to_pylist()
-        parts, roots, owners, train, docs_of = [], [], [], [], []
-        for i in range(t.num_rows):
-            symbol, last, *further = unpacked(t.column("a")[i].as_py())
-            per_doc, held, counts = unpacked(t.column("b")[i].as_py())
-            columns = [symbol, last, *(f - 1 for f in further)]
-            width = np.int32 if max(c.max(initial=0) for c in columns) < 1 << 31 else np.int64
-            parts.append(np.stack([c.astype(width) for c in columns]))
-            roots.append((counts + 1)[np.unique(symbol, return_inverse=True)[1]].astype(float))
-            owners.append(np.repeat(np.arange(len(per_doc), dtype=np.int32), per_doc))
-            train.append(np.repeat(held == 0, per_doc))
-            docs_of.append(len(per_doc))
-        t = t.select(["chunk"])
-        root, train = np.concatenate(roots), np.concatenate(train)
-        parts = [np.concatenate([p[j] for p in parts]) for j in range(depth + 1)]
-        # Subtrees of different last words are apart: some last words at a time bound what is held beside the input.
-        logs = np.zeros(len(root))
-        turns = max(1, len(root) // 500_000)
-        turn = (parts[1] % turns).astype(np.int32)
-        for k in range(turns):
-            mine = np.flatnonzero(turn == k)
-            logs[mine] = context_logs(parts[0][mine], [p[mine] for p in parts[1:]], root[mine] / scale, train[mine], min_gain, mass) / math.log(10)
-        ends = np.cumsum([0, *map(len, owners)])
-        sums = [(grp, "p", of[i], packed(np.rint(np.bincount(owners[i], logs[ends[i] : ends[i + 1]], docs_of[i]) * -FIXED).astype(np.int64)), None) for i in range(len(owners))]
+        sums = range_sums([(t.column("a")[i].as_py, t.column("b")[i].as_py) for i in range(t.num_rows)], depth, scale, min_gain, mass)
+        sums = [(grp, "p", chunk, packed(s), None) for chunk, s in zip(of, sums, strict=True)]
+        pa.default_memory_pool().release_unused()
         return pa.concat_tables([heads.cast(table_of([]).schema), table_of(sums)])
 
     def joined(t: pa.Table) -> pa.Table:

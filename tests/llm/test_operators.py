@@ -428,6 +428,28 @@ def test_word_tree_equals_brute_force(spark):
     assert all(r.score == r.base_score and r.n_known == 0 for r in suffixtree.word_scores(spark, docs_of(spark, held)).collect())
 
 
+def test_suffix_tree_range_holds_few_bytes_a_position():
+    """An executor's memory is that of two ranges at once: arrays of the range's size, no second copy of them."""
+    import tracemalloc
+
+    rng, n, docs, per = np.random.default_rng(0), 40_000, 20, 20
+    blocks = []
+    for _ in range(docs):
+        symbol = rng.integers(0, 50, n)
+        a = suffixtree.packed(symbol, rng.integers(0, 300, n), rng.integers(0, 9, n), rng.integers(0, 9, n))
+        b = suffixtree.packed(np.full(per, n // per), np.zeros(per, np.int64), np.arange(50))
+        blocks.append((lambda a=a: a, lambda b=b: b))
+    tracemalloc.start()
+    try:
+        sums = suffixtree.range_sums(blocks, 3, 1e6, 8.0, 4.0)
+        peak = tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+    assert len(sums) == docs and all(len(s) == per and (s > 0).all() for s in sums)
+    # 500,000 positions at a time in `context_logs` take up to 90 MB beside the 31 bytes a position.
+    assert peak < 31 * n * docs + 90_000_000, peak
+
+
 def op8(spark, rows, at):
     docs_of(spark, rows).select("doc_id", "text").write.parquet(f"{at}/documents.parquet")
     return {r.doc_id: r.score for r in suffixtree.op8_suffix_tree(spark, str(at)).collect()}
