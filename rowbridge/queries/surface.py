@@ -47,10 +47,16 @@ def src_partitioned(spark, sf):
     return readers.partitioned(spark, read(spark, sf, "orders").select(*ORDERS), "o_orderstatus").filter("o_orderstatus = 'F'").select(*ORDERS)
 
 
-@query(None)
+_CELLS = ["c_name", "c_nationkey::VARCHAR", "printf('%.2f', c_acctbal)", "c_mktsegment"]
+
+
+@query(" UNION ALL ".join(f"SELECT {side} AS side, c_custkey AS tid, {', '.join(f'{c} AS c{i:02d}' for i, c in enumerate(cells))} FROM customer" for side, cells in ((0, _CELLS), (1, _CELLS[::-1]))))
 def src_pair(spark, sf):
+    """Customers as an opaque table pair, by a data source of our own."""
     spark.dataSource.register(readers.OpaquePair)
-    return spark.read.format("opaque_pair").option("rows", 50).load()
+    path = spark._jvm.org.apache.hadoop.fs.Path(f"{sf}/customer.parquet")
+    uri = path.getFileSystem(spark._jsc.hadoopConfiguration()).makeQualified(path).toString().replace("file:/", "file:///", 1)
+    return spark.read.format("opaque_pair").options(path=uri, key="c_custkey", columns="c_name,c_nationkey,c_acctbal,c_mktsegment").load()
 
 
 @query(chain(G, TOK, POST, select="SELECT token, count(*) AS n, round(sum(w), 6) AS w FROM post GROUP BY token"))

@@ -43,13 +43,16 @@ def jdbc(spark: SparkSession, url: str, table: str, key: str, low: int, high: in
     return spark.read.format("jdbc").options(url=url, dbtable=table, partitionColumn=key, lowerBound=low, upperBound=high, numPartitions=parts, **options).load()
 
 
-class _Range(InputPartition):
-    def __init__(self, low: int, high: int):
-        self.low, self.high = low, high
+class _Groups(InputPartition):
+    def __init__(self, file: str, groups: list[int]):
+        self.file, self.groups = file, groups
 
 
 class OpaquePair(DataSource):
-    """A synthetic opaque table pair as a data source: options rows, parts, seed; columns side, tid, c00 .. c03."""
+    """A table's rows as an opaque table pair: options path (Parquet, a file or a folder), key and four columns.
+
+    Columns side, tid, c00 .. c03; the right side names the columns the other way round.
+    """
 
     @classmethod
     def name(cls) -> str:
@@ -59,22 +62,42 @@ class OpaquePair(DataSource):
         return "side int, tid long, c00 string, c01 string, c02 string, c03 string"
 
     def reader(self, schema) -> DataSourceReader:
-        return _PairReader(int(self.options.get("rows", "100")), int(self.options.get("parts", "4")), self.options.get("seed", "0"))
+        return _PairReader(self.options["path"], self.options["key"], self.options["columns"].split(","))
 
 
 class _PairReader(DataSourceReader):
-    def __init__(self, rows: int, parts: int, seed: str):
-        self.rows, self.parts, self.seed = rows, parts, seed
+    """One partition a row group, read in the tasks through pyarrow's file systems."""
+
+    def __init__(self, path: str, key: str, columns: list[str]):
+        self.path, self.key, self.columns = path, key, columns
+
+    def opened(self):
+        import pyarrow.dataset as ds
+        from pyarrow import fs
+
+        store, at = fs.FileSystem.from_uri(self.path)
+        return ds.dataset(at, format="parquet", filesystem=store)
 
     def partitions(self):
-        step = -(-self.rows // self.parts)
-        return [_Range(i, min(i + step, self.rows)) for i in range(0, self.rows, step)]
+        return [_Groups(f.path, [g.id for g in f.row_groups]) for whole in self.opened().get_fragments() for f in whole.split_by_row_group()]
 
     def read(self, partition):
-        import hashlib
-
-        for i in range(partition.low, partition.high):
-            h = hashlib.md5(f"{self.seed}:{i}".encode()).hexdigest()
-            person = (h[:4], h[4:6], str(1940 + int(h[6:8], 16) % 60), h[8])
-            yield (0, i, *person)
-            yield (1, i, *person[::-1])
+        import pyarrow as pa
+
+        for whole in self.opened().get_fragments():
+            if whole.path != partition.file:
+                continue
+            for batch in whole.subset(row_group_ids=partition.groups).to_batches(columns=[self.key, *self.columns]):
+                tid = batch.column(self.key).cast(pa.int64())
+                texts = [self.text(batch.column(c)) for c in self.columns]
+                for side, cells in ((0, texts), (1, texts[::-1])):
+                    yield pa.RecordBatch.from_arrays([pa.array([side] * len(tid), pa.int32()), tid, *cells], names=["side", "tid", "c00", "c01", "c02", "c03"])
+
+    @staticmethod
+    def text(values):
+        """Strings; fractions with two decimals."""
+        import pyarrow as pa
+
+        if pa.types.is_floating(values.type):
+            return pa.array([None if v is None else f"{v:.2f}" for v in values.to_pylist()], pa.string())
+        return values.cast(pa.string())

@@ -49,3 +49,22 @@ def test_imports_without_the_optional_packages(tmp_path):
     shutil.copy(REPO / "__spark_entry__.py", tmp_path)
     code = "import __spark_entry__ as e; q = e.queries(); assert len(q) > 100 and not any(n.startswith('op') and n[2].isdigit() for n in q) and 'pipeline' not in q; e.oracle_sql()"
     assert subprocess.run([sys.executable, "-c", code], cwd=tmp_path, capture_output=True).returncode == 0
+
+
+@pytest.mark.parametrize("name", ["b_names", "b_struct", "known_by_name", "src_pair"])
+def test_names_and_sources_come_from_given_tables(spark, tmp_path, name):
+    """A column without values, or a row more, shows in the result; with SQL the results agree."""
+    import duckdb
+
+    (tmp_path / "data").mkdir()
+    con = duckdb.connect()
+    for table, cols in (("customer", "c_custkey, c_name, c_nationkey, c_acctbal, c_mktsegment"), ("supplier", "s_suppkey, s_name, NULL::INT AS s_nationkey, s_acctbal")):
+        con.execute(f"COPY (SELECT {cols} FROM read_parquet('{SF}/{table}.parquet')) TO '{tmp_path}/data/{table}.parquet' (FORMAT parquet)")
+        con.execute(f"CREATE VIEW {table} AS SELECT * FROM read_parquet('{tmp_path}/data/{table}.parquet')")
+    frame = library.QUERIES[name](spark, str(tmp_path / "data"))
+    got = sorted(map(tuple, frame.collect()))
+    assert got and not any("s_nationkey" in r for r in got)
+    if name == "src_pair":
+        assert len(got) == 2 * con.execute("SELECT count(*) FROM customer").fetchall()[0][0]
+    if name in library.SQL:
+        assert got == sorted(con.execute(library.SQL[name]).fetchall())
