@@ -191,14 +191,15 @@ def dropped(spark: SparkSession, df: DataFrame, part: str) -> None:
     jvm.System.gc()
 
 
-def context_logs(symbol: np.ndarray, before: list[np.ndarray], root: np.ndarray, train: np.ndarray, min_gain: float, mass: float) -> np.ndarray:
+def context_logs(symbol: np.ndarray, before: list[np.ndarray], root: np.ndarray, train: np.ndarray, min_gain: float, mass: float, state: np.ndarray | None = None) -> np.ndarray:
     """Natural logs of P(symbol | longest retained suffix) by position.
 
     before[d-1] is the symbol d places back, -1 where contexts of d symbols end; root is P(symbol | no context).  All
-    positions of a last context symbol must be given at once.
+    positions of a last context symbol must be given at once.  With state, a context that positions already have, root is
+    P(symbol | state) and before goes on from there.
     """
     p = root.copy()
-    at, state = np.arange(len(symbol)), np.zeros(len(symbol), np.int64)
+    at, state = np.arange(len(symbol)), np.zeros(len(symbol), np.int64) if state is None else state.astype(np.int64)
     span = np.int64(max([symbol.max(initial=0), *(b.max(initial=0) for b in before)]) + 1)
     for back in before:
         go = back[at] >= 0
@@ -218,6 +219,35 @@ def context_logs(symbol: np.ndarray, before: list[np.ndarray], root: np.ndarray,
     return np.log(p)
 
 
+def last_word_level(symbol: np.ndarray, last: np.ndarray, p: np.ndarray, train: np.ndarray, min_gain: float, mass: float, step: int = 500_000) -> None:
+    """P(symbol | last word) in place of p = P(symbol | no context), where that state is retained.
+
+    A last word can have most of the positions, so these are gone through a step at a time; held are the distinct
+    (last word, symbol) only.
+    """
+    span = np.int64(symbol.max(initial=0)) + 1
+    edges = lambda lo: last[lo : lo + step].astype(np.int64) * span + symbol[lo : lo + step]
+    parts, held, merged = [], 0, 0
+    for lo in range(0, len(symbol), step):
+        key, first, at = np.unique(edges(lo), return_index=True, return_inverse=True)
+        parts.append((key, np.bincount(at, train[lo : lo + step], len(key)), p[lo : lo + step][first]))
+        held += len(key)
+        if held > 2 * merged + step or lo + step >= len(symbol):
+            key, first, at = np.unique(np.concatenate([x[0] for x in parts]), return_index=True, return_inverse=True)
+            n, below = np.bincount(at, np.concatenate([x[1] for x in parts]), len(key)), np.concatenate([x[2] for x in parts])[first]
+            parts, held, merged = [(key, n, below)], len(key), len(key)
+    if not parts:
+        return
+    (key, n, below), parts = parts[0], []
+    owner = np.unique(key // span, return_inverse=True)[1]
+    total, seen = np.bincount(owner, n), n > 0
+    gain = np.bincount(owner[seen], n[seen] * (np.log(n[seen] / total[owner[seen]]) - np.log(below[seen])), len(total))
+    kept = (total >= MIN_COUNT) & (gain >= min_gain)
+    smooth = np.where(kept[owner], (n + mass * below) / (total[owner] + mass), below)
+    for lo in range(0, len(symbol), step):
+        p[lo : lo + step] = smooth[np.searchsorted(key, edges(lo))]
+
+
 def range_sums(blocks: list[tuple], depth: int, scale: float, min_gain: float, mass: float) -> list[np.ndarray]:
     """Of one range of last words, given as pairs of functions that read a block's two parts, the sums of logs by document.
 
@@ -238,12 +268,21 @@ def range_sums(blocks: list[tuple], depth: int, scale: float, min_gain: float, m
                 parts[j] = parts[j].astype(np.int64)
             parts[j][here] = column
         train[here] = np.repeat(held == 0, per_doc)
-    # Subtrees of different last words are apart: some last words at a time bound what is held beside the input.
-    turns = min(max(1, len(logs) // 500_000), 1 << 16)
-    turn = (parts[1] % turns).astype(np.uint16)
-    for k in range(turns):
-        mine = np.flatnonzero(turn == k)
-        logs[mine] = context_logs(parts[0][mine], [p[mine] for p in parts[1:]], logs[mine] / scale, train[mine], min_gain, mass) / math.log(10)
+    logs /= scale
+    last_word_level(parts[0], parts[1], logs, train, min_gain, mass)
+    # Below the last word, subtrees of different last two words are apart: some at a time bound what is held beside the input.
+    turns, turn = 0, np.zeros(1, np.uint16)
+    if depth > 1:
+        turns = min(max(1, len(logs) // 500_000), 1 << 15)
+        turn = np.empty(len(logs), np.uint16)
+        for lo in range(0, len(logs), 500_000):
+            two = parts[1][lo : lo + 500_000].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + parts[2][lo : lo + 500_000].astype(np.uint64)
+            turn[lo : lo + 500_000] = np.where(parts[2][lo : lo + 500_000] < 0, turns, (two * np.uint64(0xC2B2AE3D27D4EB4F) >> np.uint64(33)) % np.uint64(turns))
+        for k in range(turns):
+            mine = np.flatnonzero(turn == k)
+            logs[mine] = context_logs(parts[0][mine], [p[mine] for p in parts[2:]], logs[mine], train[mine], min_gain, mass, parts[1][mine])
+    np.log(logs, out=logs, where=turn == turns)
+    logs /= math.log(10)
     del parts, train, turn
     sums = []
     for i, per_doc in enumerate(owned):

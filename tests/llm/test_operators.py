@@ -450,6 +450,34 @@ def test_suffix_tree_range_holds_few_bytes_a_position():
     assert peak < 31 * n * docs + 90_000_000, peak
 
 
+def test_suffix_tree_range_of_one_last_word_is_gone_through_in_parts():
+    """All positions of a frequent last word meet in one range; its sums are those of the whole range at once, in less memory."""
+    import tracemalloc
+
+    rng, n, docs = np.random.default_rng(1), 150_000, 10
+    blocks, columns, lengths = [], [[], [], []], np.full(10, n // 10)
+    for _ in range(docs):
+        symbol, second = np.minimum(rng.zipf(1.3, n), 5000), np.minimum(rng.zipf(1.3, n), 5000) - 1
+        third = np.where(second > 0, np.minimum(rng.zipf(1.3, n), 5000) - 1, 0)
+        a, b = suffixtree.packed(symbol, np.zeros(n, np.int64), second, third), suffixtree.packed(lengths, np.zeros(10, np.int64), np.arange(len(np.unique(symbol))))
+        blocks.append((lambda a=a: a, lambda b=b: b))
+        for column, x in zip(columns, ((np.unique(symbol, return_inverse=True)[1] + 1) / 1e6, symbol, np.stack([second, third])), strict=True):
+            column.append(x)
+    root, symbol, (second, third) = np.concatenate(columns[0]), np.concatenate(columns[1]), np.concatenate(columns[2], axis=1)
+    # No block's counts may contradict another's: a symbol has one count.
+    root = root[np.unique(symbol, return_index=True)[1]][np.unique(symbol, return_inverse=True)[1]]
+    blocks = [(a, lambda x=np.unique(symbol[i * n : (i + 1) * n], return_index=True)[1], i=i: suffixtree.packed(lengths, np.zeros(10, np.int64), np.rint(root[i * n : (i + 1) * n][x] * 1e6).astype(np.int64) - 1)) for i, (a, _) in enumerate(blocks)]
+    whole = suffixtree.context_logs(symbol, [np.zeros(len(symbol), np.int64), second - 1, third - 1], root, np.ones(len(symbol), bool), 8.0, 4.0) / np.log(10)
+    tracemalloc.start()
+    try:
+        sums = suffixtree.range_sums(blocks, 3, 1e6, 8.0, 4.0)
+        peak = tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+    assert np.allclose(np.concatenate(sums) / -suffixtree.FIXED, whole.reshape(-1, n // 10).sum(axis=1))
+    assert peak < 31 * len(symbol) + 90_000_000, peak
+
+
 def op8(spark, rows, at):
     docs_of(spark, rows).select("doc_id", "text").write.parquet(f"{at}/documents.parquet")
     return {r.doc_id: r.score for r in suffixtree.op8_suffix_tree(spark, str(at)).collect()}
