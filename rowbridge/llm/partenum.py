@@ -22,7 +22,7 @@ core, the elements that more than half of the members have: two members differ b
 Members whose differences are together no more than may differ are linked for certain, and all such by a star from the
 nearest to the core; others must share elements of their differences, and from the place of a first common one
 in rarity order follows how many can be common at most.  So members join on rare differences, not on what the
-group has in common, neither what most have nor what most lack.  Similarities are exact counts on the sets.
+group has in common, neither what most have nor what most lack, nor on what members of one component alone have.  Similarities are exact counts on the sets.
 
 Equal sets are one entity (64-bit key; two different sets of one key have probability 2**-64 a pair).
 
@@ -50,6 +50,8 @@ MULT, SPREAD = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 SIG_BITS, TAG_BITS, FINE, BAND_RATIO = 48, 10, 16, 2
 #: Cells of a partition, and differing elements that a partition may have.
 CELLS, SPOILT = 3, 1
+#: Bits of the map of wanted ids: at most a million words are broadcast; where it fills up, more texts are exchanged.
+MAP_BITS = 1 << 26
 
 
 def mixed(x: np.ndarray) -> np.ndarray:
@@ -358,6 +360,15 @@ def hubs_of(percent: int):
     return run
 
 
+def likely(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """docs without most rows whose id is not in wanted(_id), found by a bitmap of hashed ids, of fixed size, so that their texts need no exchange."""
+    spot = lambda c: F.xxhash64(F.col(c).cast("long")).bitwiseAND(MAP_BITS - 1)
+    word, bit = F.shiftright("_spot", 6), F.expr("shiftleft(1L, cast(_spot & 63 AS int))")
+    marks = wanted.select(spot("_id").alias("_spot")).groupBy(word.alias("_word")).agg(F.bit_or(bit).alias("_bits"))
+    near = docs.withColumn("_spot", spot("doc_id")).withColumn("_word", word).join(F.broadcast(marks), "_word")
+    return near.filter(F.col("_bits").bitwiseAND(bit) != 0).select(*docs.columns)
+
+
 def sets_of(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
     """(key, s) for wanted(doc_id, key): the sets of those documents, made again from their texts."""
 
@@ -373,8 +384,8 @@ def sets_of(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
                     sets.append(s.view(np.int64))
             yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(sets, pa.list_(pa.int64()))], names=["key", "s"])
 
-    wanted = wanted.withColumnRenamed("doc_id", "_id")
-    return docs.select("doc_id", "text").join(wanted, F.col("doc_id").eqNullSafe(F.col("_id"))).select("key", "text").mapInArrow(run, "key long, s array<long>")
+    wanted = staged(docs.sparkSession, wanted.withColumnRenamed("doc_id", "_id"), "wanted", few_files=True)
+    return likely(docs.select("doc_id", "text"), wanted).join(wanted, F.col("doc_id").eqNullSafe(F.col("_id"))).select("key", "text").mapInArrow(run, "key long, s array<long>")
 
 
 def verified(spark: SparkSession, docs: DataFrame, first: DataFrame, pairs: DataFrame, percent: int, width: int) -> DataFrame:
@@ -384,6 +395,7 @@ def verified(spark: SparkSession, docs: DataFrame, first: DataFrame, pairs: Data
     sets = staged(spark, sets_of(docs, first.join(ends, "key").select("doc_id", "key"), width), "sets").dropDuplicates(["key"])
     sets = staged(spark, sets, "sets-once")
     left = staged(spark, pairs.join(sets.select(F.col("key").alias("x"), F.col("s").alias("sx")), "x"), "pair-left")
+    swept(spark)
     both = left.join(sets.select(F.col("key").alias("y"), F.col("s").alias("sy")), "y")
     common = F.size(F.array_intersect("sx", "sy")).cast("long")
     return both.filter(common * 100 >= (F.size("sx") + F.size("sy") - common) * percent).select(F.col("x").alias("a"), F.col("y").alias("b"))
@@ -433,13 +445,14 @@ def across_by_differences(spark: SparkSession, docs: DataFrame, sets: DataFrame,
     far = staged(spark, both.select("hub", "x", "nx", "comp", "hub_comp", differ.alias("d")).withColumn("nd", F.size("d")).withColumn("c", (whole * F.col("nd") - less * F.col("nx")).cast("long")), "far")
     removed(spark, near_at)
     nearest = staged(spark, far.groupBy("hub").agg(F.min(F.struct("c", "x", "comp")).alias("z")).select("hub", F.col("z.c").alias("least"), F.col("z.x").alias("z"), F.col("z.comp").alias("zcomp")), "nearest", few_files=True)
-    placed_in, parts = far.join(nearest, "hub"), far.select("hub", F.explode("d").alias("e"))
+    placed_in = far.join(nearest, "hub")
     star = placed_in.filter((F.col("comp") != F.col("zcomp")) & (F.col("c") + F.col("least") <= 0)).select(F.least("x", "z").alias("x"), F.greatest("x", "z").alias("y"))
-    each = placed_in.select("hub", "x", "nx", "comp", "hub_comp", "nd", "c", "least", F.explode("d").alias("e"))
-    # What one member alone has cannot be common: it only takes the first places.
-    often = staged(spark, parts.groupBy("hub", "e").agg(F.count("*").alias("often")).filter("often > 1"), "difference-counts")
-    own = Window.partitionBy("hub", "x")
-    placed = each.join(often, ["hub", "e"]).withColumn("at", F.col("nd") - F.count("*").over(own) + F.row_number().over(own.orderBy("often", "e")))
+    # What the members of one component alone have is common to no pair that is looked for: it only takes the first places.
+    same, own = Window.partitionBy("hub", "e"), Window.partitionBy("hub", "x")
+    each = far.select("hub", "x", "comp", F.explode("d").alias("e")).select("hub", "x", "e", F.count("*").over(same).alias("often"), F.min("comp").over(same).alias("lo"), F.max("comp").over(same).alias("hi"))
+    each = each.filter("lo <> hi").select("hub", "x", "e", "often")
+    turned = each.withColumn("kept", F.count("*").over(own)).withColumn("turn", F.row_number().over(own.orderBy("often", "e")))
+    placed = turned.join(placed_in.select("hub", "x", "nx", "comp", "hub_comp", "nd", "c", "least"), ["hub", "x"]).withColumn("at", F.col("nd") - F.col("kept") + F.col("turn"))
     least_common = lambda c: F.greatest(F.lit(1), F.ceil(c / (2.0 * whole) - 1e-9))
     placed = staged(spark, placed.filter(F.col("at") <= F.col("nd") - least_common(F.col("c") + F.col("least")) + 1), "placed-differences")
     m = placed.select("hub", "e", "x", "nx", "comp", "nd", "at", "c")
@@ -504,6 +517,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, percent: int = 75, wid
     pairs = staged(spark, pairs, "pairs", few_files=True)
     links = staged(spark, verified(spark, docs, sets, pairs, percent, width), "links", few_files=True)
     comps = components(spark, links)
+    swept(spark)
 
     # Groups that the hubs' links leave in several components.
     groups = grouped.filter("kind = 'g'").select("sig", "x", F.col("y").alias("hub"), "nx", F.col("ny").alias("company"))

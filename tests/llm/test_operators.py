@@ -450,6 +450,15 @@ def test_suffix_tree_range_holds_few_bytes_a_position():
     assert peak < 31 * n * docs + 90_000_000, peak
 
 
+def test_only_wanted_texts_are_exchanged(spark):
+    """The sets of a few documents are made without an exchange of all texts; none that is wanted is lost, a null id neither."""
+    docs = docs_of(spark, [(i, f"text {i}") for i in [None, *range(-50, 2000)]]).select("doc_id", "text")
+    ids = [None, -50, -1, 0, 7, 63, 64, 1999]
+    got = [r.doc_id for r in partenum.likely(docs, spark.createDataFrame([(i,) for i in ids], "_id long")).collect()]
+    assert set(ids) <= set(got) and len(got) <= len(ids) + 2
+    assert partenum.likely(docs, spark.createDataFrame([], "_id long")).count() == 0
+
+
 def test_suffix_tree_range_of_one_last_word_is_gone_through_in_parts():
     """All positions of a frequent last word meet in one range; its sums are those of the whole range at once, in less memory."""
     import tracemalloc
