@@ -17,8 +17,8 @@ frequent are, which takes common passages out.
 
 Within a signature's group every set is checked against one hub, the set with the most company, so copies and near
 copies make as many pairs as members; those that the hub does not take are checked against a second one.  What is
-left are pairs across components within a hub's groups.  For these every member is written as its difference from their
-core, the elements that more than half of the members have: two members differ by the difference of their differences.
+left are pairs across components within a hub's groups.  The members' sets of a hub of bounded work meet in one task,
+which counts what is common; for larger ones every member is written as its difference from their core, the elements that more than half of the members have: two members differ by the difference of their differences.
 Members whose differences are together no more than may differ are linked for certain, and all such by a star from the
 nearest to the core; others must share elements of their differences, and from the place of a first common one
 in rarity order follows how many can be common at most.  So members join on rare differences, not on what the
@@ -52,6 +52,8 @@ SIG_BITS, TAG_BITS, FINE, BAND_RATIO = 48, 10, 16, 2
 CELLS, SPOILT = 3, 1
 #: Bits of the map of wanted ids: at most a million words are broadcast; where it fills up, more texts are exchanged.
 MAP_BITS = 1 << 26
+#: Hubs of at most so many members times elements, and elements, have their sets compared in one task; larger ones go by their differences.
+HUB_WORK, HUB_HELD = 100_000_000, 1 << 19
 
 
 def mixed(x: np.ndarray) -> np.ndarray:
@@ -422,7 +424,50 @@ def second_star(spark: SparkSession, docs: DataFrame, sets: DataFrame, open_: Da
     return met.select(F.least("x", "h").alias("x"), F.greatest("x", "h").alias("y")).distinct()
 
 
-def across_by_differences(spark: SparkSession, docs: DataFrame, sets: DataFrame, open_: DataFrame, percent: int, width: int) -> DataFrame:
+def hub_members(spark: SparkSession, open_: DataFrame) -> DataFrame:
+    """(hub, x, nx, comp, hub_comp, many, held) of hubs whose members are in more than one component; held: elements of all their sets."""
+    members = staged(spark, open_.select("hub", "x", "nx", "comp", "hub_comp").distinct(), "hub-members", few_files=True)
+    several = members.groupBy("hub").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("many"), F.sum("nx").alias("held")).filter("lo <> hi").select("hub", "many", "held")
+    return staged(spark, members.join(staged(spark, several, "open-hubs", few_files=True), "hub"), "open-hub-members", few_files=True)
+
+
+def linked_in_hub(percent: int):
+    """Of one hub's members (x, comp, hub_comp, sx): links (a, b) that join all its components that similar members join, each once."""
+
+    def run(t: pa.Table) -> pa.Table:
+        key, (_, at) = t.column("x").to_numpy(), np.unique(t.column("comp").to_numpy(), return_inverse=True)
+        outside = np.flatnonzero(t.column("comp").to_numpy() != t.column("hub_comp").to_numpy())
+        lists = t.column("sx").combine_chunks()
+        size = lists.value_lengths().to_numpy().astype(np.int64)
+        owner = np.repeat(np.arange(len(key)), size)
+        _, element, times = np.unique(lists.flatten().to_numpy(), return_inverse=True, return_counts=True)
+        # An element that one member alone has is common to no pair.
+        some = times[element] > 1
+        owner, element = owner[some], element[some]
+        by = np.argsort(element, kind="stable")
+        holders, first = owner[by], np.searchsorted(element[by], np.arange(len(times) + 1))
+        cuts, found = np.searchsorted(owner, np.arange(len(key) + 1)), []
+        for i in outside:
+            mine = element[cuts[i] : cuts[i + 1]]
+            n = first[mine + 1] - first[mine]
+            common = np.bincount(holders[np.repeat(first[mine] - np.cumsum(n) + n, n) + np.arange(n.sum())], minlength=len(key))
+            for j in np.flatnonzero((at != at[i]) & (common * 100 >= (size[i] + size - common) * percent)):
+                if at[j] != at[i]:
+                    found.append((int(key[i]), int(key[j])))
+                    at[at == at[j]] = at[i]
+        return pa.Table.from_batches([packed({"a": pa.int64(), "b": pa.int64()}, found)])
+
+    return run
+
+
+def across_in_hubs(spark: SparkSession, docs: DataFrame, sets: DataFrame, members: DataFrame, percent: int, width: int) -> DataFrame:
+    """Links (a, b) across the components of hubs of bounded work, by exact counts on their members' sets, a hub at a time."""
+    once = sets_of(docs, sets.join(members.select(F.col("x").alias("key")).distinct(), "key").select("doc_id", "key"), width)
+    once = staged(spark, once, "hub-sets").dropDuplicates(["key"]).select(F.col("key").alias("x"), F.col("s").alias("sx"))
+    return members.select("hub", "x", "comp", "hub_comp").join(once, "x").groupBy("hub").applyInArrow(linked_in_hub(percent), "a long, b long")
+
+
+def across_by_differences(spark: SparkSession, docs: DataFrame, sets: DataFrame, members: DataFrame, percent: int, width: int) -> DataFrame:
     """(x, y): members of a hub's groups, of different components, whose differences from the core leave a similarity possible.
 
     With d the size of a member's difference from the core and n its own: x and m are similar if and only if
@@ -431,9 +476,6 @@ def across_by_differences(spark: SparkSession, docs: DataFrame, sets: DataFrame,
     (cx + cm) / (2 (100 + t)) elements of their differences, which is more than none.
     """
     whole, less = 100 + percent, 100 - percent
-    members = open_.select("hub", "x", "nx", "comp", "hub_comp").distinct()
-    several = members.groupBy("hub").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("many")).filter("lo <> hi").select("hub", "many")
-    members = staged(spark, staged(spark, members, "hub-members", few_files=True).join(staged(spark, several, "open-hubs", few_files=True), "hub"), "open-hub-members", few_files=True)
     sets_at, near_at = fresh_dir(spark, "open-sets"), fresh_dir(spark, "open-members")
     once = staged(spark, sets_of(docs, sets.join(members.select(F.col("x").alias("key")).distinct(), "key").select("doc_id", "key"), width), "open-sets", path=sets_at).dropDuplicates(["key"])
     near = staged(spark, members.join(once.select(F.col("key").alias("x"), F.col("s").alias("sx")), "x"), "open-members", path=near_at)
@@ -519,17 +561,27 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, percent: int = 75, wid
     comps = components(spark, links)
     swept(spark)
 
-    # Groups that the hubs' links leave in several components.
-    groups = grouped.filter("kind = 'g'").select("sig", "x", F.col("y").alias("hub"), "nx", F.col("ny").alias("company"))
-    for step in (second_star, across_by_differences):
-        open_ = split_groups(spark, groups, comps)
-        more = staged(spark, step(spark, docs, sets, open_, percent, width).join(pairs, ["x", "y"], "left_anti"), "more-pairs", few_files=True)
+    # Groups that the hubs' links leave in several components; what is one component stays one.
+    open_ = split_groups(spark, grouped.filter("kind = 'g'").select("sig", "x", F.col("y").alias("hub"), "nx", F.col("ny").alias("company")), comps)
+    more = staged(spark, second_star(spark, docs, sets, open_, percent, width).join(pairs, ["x", "y"], "left_anti"), "more-pairs", few_files=True)
+    if not more.isEmpty():
+        fresh = staged(spark, verified(spark, docs, sets, more, percent, width), "more-links", few_files=True)
+        pairs = pairs.unionByName(more)
+        if not fresh.isEmpty():
+            links = links.unionByName(fresh)
+            comps = components(spark, links)
+            open_ = split_groups(spark, open_.select("sig", "x", "hub", "nx", "company"), comps)
+    members = hub_members(spark, open_)
+    swept(spark)
+    small = (F.col("many") * F.col("held") <= HUB_WORK) & (F.col("held") <= HUB_HELD)
+    fresh = staged(spark, across_in_hubs(spark, docs, sets, members.filter(small), percent, width), "hub-links", few_files=True)
+    large = members.filter(~small)
+    if not large.isEmpty():
+        more = staged(spark, across_by_differences(spark, docs, sets, large, percent, width).join(pairs, ["x", "y"], "left_anti"), "more-pairs", few_files=True)
         if not more.isEmpty():
-            fresh = staged(spark, verified(spark, docs, sets, more, percent, width), "more-links", few_files=True)
-            pairs = pairs.unionByName(more)
-            if not fresh.isEmpty():
-                links = links.unionByName(fresh)
-                comps = components(spark, links)
+            fresh = fresh.unionByName(staged(spark, verified(spark, docs, sets, more, percent, width), "more-links", few_files=True))
+    if not fresh.isEmpty():
+        comps = components(spark, links.unionByName(fresh))
 
     linked = comps.withColumnRenamed("v", "key").join(sets, "key")
     names = linked.groupBy("comp").agg(F.min("doc_id").alias("component_id"))

@@ -7,6 +7,7 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -172,6 +173,37 @@ def test_near_duplicates_equal_brute_force(spark, seed):
     assert Counter((r.doc_id, r.n_shingles, r.component_id) for r in got) == brute_components(rows)
 
 
+@pytest.mark.parametrize("work", [0, 20_000, None])
+def test_near_duplicates_of_small_and_large_hubs_equal_brute_force(spark, monkeypatch, work):
+    """Small hubs go without the joins on single elements, large ones through them; either way, and mixed, no link is lost."""
+    if work is not None:
+        monkeypatch.setattr(partenum, "HUB_WORK", work)
+    seen, plain = set(), partenum.staged
+    monkeypatch.setattr(partenum, "staged", lambda spark, df, name, **how: (seen.add(name), plain(spark, df, name, **how))[1])
+    rows = corpus(2)
+    got = partenum.near_duplicates(spark, docs_of(spark, rows), block_bytes=2000).collect()
+    assert Counter((r.doc_id, r.n_shingles, r.component_id) for r in got) == brute_components(rows)
+    assert ("placed-differences" in seen) == (work is not None)
+
+
+def test_links_in_a_hub_join_what_is_similar():
+    rng = np.random.default_rng(8)
+    base = [rng.integers(-(2**62), 2**62, n) for n in (40, 41, 200)]
+    sets = [np.unique(np.concatenate([rng.permutation(b)[: int(len(b) * rng.choice([0.8, 0.9, 1.0]))], rng.integers(-(2**62), 2**62, rng.integers(0, 9))])) for b in base for _ in range(12)]
+    comp = [i if i % 3 else 0 for i in range(len(sets))]
+    t = pa.table({"x": pa.array(range(len(sets)), pa.int64()), "comp": pa.array(comp, pa.int64()), "hub_comp": pa.array([0] * len(sets), pa.int64()), "sx": pa.array([s.tolist() for s in sets], pa.list_(pa.int64()))})
+    similar = {(a, b) for a in range(len(sets)) for b in range(len(sets)) if comp[a] != comp[b] and 100 * len(np.intersect1d(sets[a], sets[b])) >= 75 * len(np.union1d(sets[a], sets[b]))}
+
+    def groups(links):
+        of = list(comp)
+        for a, b in links:
+            of = [of[b] if c == of[a] else c for c in of]
+        return {frozenset(i for i, c in enumerate(of) if c == d) for d in of}
+
+    got = [tuple(r.values()) for r in partenum.linked_in_hub(75)(t).to_pylist()]
+    assert got and set(got) <= similar and groups(got) == groups(similar) and len(got) < len(sets)
+
+
 def test_near_duplicates_odd_rows(spark):
     got = partenum.near_duplicates(spark, docs_of(spark, ODD)).collect()
     assert Counter((r.doc_id, r.n_shingles, r.component_id) for r in got) == brute_components(ODD)
