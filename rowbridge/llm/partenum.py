@@ -50,7 +50,7 @@ MULT, SPREAD = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 SIG_BITS, TAG_BITS, FINE, BAND_RATIO = 48, 10, 16, 2
 #: Cells of a partition, and differing elements that a partition may have.
 CELLS, SPOILT = 3, 1
-#: Bits of the map of wanted ids: at most a million words are broadcast; where it fills up, more texts are exchanged.
+#: Bits of the map of wanted ids: at most a million words are broadcast; where it fills up, more sets are made and exchanged.
 MAP_BITS = 1 << 26
 #: Hubs of at most so many members times elements, and elements, have their sets compared in one task; larger ones go by their differences.
 HUB_WORK, HUB_HELD = 100_000_000, 1 << 19
@@ -330,7 +330,7 @@ GROUPED_DDL = "kind string, sig long, x long, y long, nx int, ny int"
 
 
 def hubs_of(percent: int):
-    """Of one hash range: (hub, member) pairs of sizes that can be similar (kind p) and the members x of groups of three or more, with the hub y and the company ny (kind g)."""
+    """Of one hash range: (hub, member) pairs of sizes that can be similar (kind p) and the members x of groups of three or more, with the hub y and the company ny (kind g), equal groups once."""
 
     def run(t: pa.Table) -> pa.Table:
         rows = t.to_pylist()
@@ -352,7 +352,11 @@ def hubs_of(percent: int):
         a, b = key[pair], key[hub[pair]]
         low, high = np.minimum(a, b), np.maximum(a, b)
         _, at = np.unique(np.stack([low, high], axis=1), axis=0, return_index=True) if len(low) else (None, np.zeros(0, int))
-        many = np.flatnonzero(np.repeat(count, count) > 2)
+        # Groups of the same members and hub say the same: the first stands for all (told by 64 bits, as sets are).
+        same = mixed(np.add.reduceat(mixed(key.view(np.uint64)), first)) + key[first + count - 1].view(np.uint64) * MULT
+        once = np.zeros(len(first), bool)
+        once[np.unique(same, return_index=True)[1]] = True
+        many = np.flatnonzero(np.repeat(once & (count > 2), count))
         batches = [
             pa.RecordBatch.from_arrays([pa.array(["p"] * len(at), pa.string()), pa.array(np.zeros(len(at), np.int64)), pa.array(low[at]), pa.array(high[at]), pa.array(np.zeros(len(at), np.int32)), pa.array(np.zeros(len(at), np.int32))], names=list(GROUPED)),
             pa.RecordBatch.from_arrays([pa.array(["g"] * len(many), pa.string()), pa.array(sig[many].astype(np.int64)), pa.array(key[many]), pa.array(key[hub[many]]), pa.array(size[many]), pa.array(np.minimum(company[many], 2**31 - 128).astype(np.int32))], names=list(GROUPED)),
@@ -362,40 +366,42 @@ def hubs_of(percent: int):
     return run
 
 
-def likely(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """docs without most rows whose id is not in wanted(_id), found by a bitmap of hashed ids, of fixed size, so that their texts need no exchange."""
+def marked(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """docs with _marked: whether a bitmap of hashed ids, of fixed size, has the row's doc_id; never false for one in ids(_id)."""
     spot = lambda c: F.xxhash64(F.col(c).cast("long")).bitwiseAND(MAP_BITS - 1)
     word, bit = F.shiftright("_spot", 6), F.expr("shiftleft(1L, cast(_spot & 63 AS int))")
-    marks = wanted.select(spot("_id").alias("_spot")).groupBy(word.alias("_word")).agg(F.bit_or(bit).alias("_bits"))
-    near = docs.withColumn("_spot", spot("doc_id")).withColumn("_word", word).join(F.broadcast(marks), "_word")
-    return near.filter(F.col("_bits").bitwiseAND(bit) != 0).select(*docs.columns)
+    marks = ids.select(spot("_id").alias("_spot")).groupBy(word.alias("_word")).agg(F.bit_or(bit).alias("_bits"))
+    near = docs.withColumn("_spot", spot("doc_id")).withColumn("_word", word).join(F.broadcast(marks), "_word", "left")
+    return near.select(*docs.columns, (F.coalesce("_bits", F.lit(0)).bitwiseAND(bit) != 0).alias("_marked"))
+
+
+def likely(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """docs without most rows whose id is not in wanted(_id), so that their texts need no exchange."""
+    return marked(docs, wanted).filter("_marked").select(*docs.columns)
 
 
 def sets_of(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
-    """(key, s) for wanted(doc_id, key): the sets of those documents, made again from their texts."""
+    """(key, s) for wanted(doc_id), made again from the texts where these are; a few further sets may come too, and one twice."""
 
     def run(batches):
         shingle = Shingler(width)
         for b in batches:
             keys, sets = [], []
-            for key, text in zip(b.column("key").to_pylist(), b.column("text").to_pylist(), strict=True):
+            for text in b.column("text").to_pylist():
                 s = shingle(text)
-                # A repeated or null doc_id may bring in other texts.
-                if len(s) and set_key(s) == key:
-                    keys.append(key)
+                if len(s):
+                    keys.append(set_key(s))
                     sets.append(s.view(np.int64))
             yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(sets, pa.list_(pa.int64()))], names=["key", "s"])
 
-    wanted = staged(docs.sparkSession, wanted.withColumnRenamed("doc_id", "_id"), "wanted", few_files=True)
-    return likely(docs.select("doc_id", "text"), wanted).join(wanted, F.col("doc_id").eqNullSafe(F.col("_id"))).select("key", "text").mapInArrow(run, "key long, s array<long>")
+    return likely(docs.select("doc_id", "text"), wanted.select(F.col("doc_id").alias("_id"))).select("text").mapInArrow(run, "key long, s array<long>")
 
 
 def verified(spark: SparkSession, docs: DataFrame, first: DataFrame, pairs: DataFrame, percent: int, width: int) -> DataFrame:
     """Of pairs(x, y) of set keys those that link, as (a, b); first(key, doc_id) names a document for each set."""
     ends = pairs.select(F.col("x").alias("key")).union(pairs.select(F.col("y").alias("key"))).distinct()
-    # One row a set even where a doc_id is repeated.
-    sets = staged(spark, sets_of(docs, first.join(ends, "key").select("doc_id", "key"), width), "sets").dropDuplicates(["key"])
-    sets = staged(spark, sets, "sets-once")
+    # One row a set even where a doc_id is repeated; the exchange by key serves the join too.
+    sets = staged(spark, sets_of(docs, first.join(ends, "key").select("doc_id"), width), "sets").dropDuplicates(["key"])
     left = staged(spark, pairs.join(sets.select(F.col("key").alias("x"), F.col("s").alias("sx")), "x"), "pair-left")
     swept(spark)
     both = left.join(sets.select(F.col("key").alias("y"), F.col("s").alias("sy")), "y")
@@ -406,10 +412,9 @@ def verified(spark: SparkSession, docs: DataFrame, first: DataFrame, pairs: Data
 def split_groups(spark: SparkSession, groups: DataFrame, comps: DataFrame) -> DataFrame:
     """(sig, x, hub, nx, company, comp, hub_comp) of the groups whose members are in more than one component."""
     at = groups.join(comps.withColumnRenamed("v", "x"), "x", "left").withColumn("comp", F.coalesce("comp", "x"))
-    at = staged(spark, at, "group-components", few_files=True)
-    split = at.groupBy("sig").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.max(F.when(F.col("x") == F.col("hub"), F.col("comp"))).alias("hub_comp")).filter("lo <> hi")
-    split = staged(spark, split.select("sig", "hub_comp"), "split-groups", few_files=True)
-    return staged(spark, at.join(split, "sig"), "open-groups", few_files=True)
+    group, found = Window.partitionBy("sig"), {"lo": F.min("comp"), "hi": F.max("comp"), "hub_comp": F.max(F.when(F.col("x") == F.col("hub"), F.col("comp")))}
+    split = at.select("*", *(c.over(group).alias(name) for name, c in found.items())).filter("lo <> hi")
+    return staged(spark, split.drop("lo", "hi"), "open-groups")
 
 
 def fitting(a: str, b: str, percent: int):
@@ -462,7 +467,7 @@ def linked_in_hub(percent: int):
 
 def across_in_hubs(spark: SparkSession, docs: DataFrame, sets: DataFrame, members: DataFrame, percent: int, width: int) -> DataFrame:
     """Links (a, b) across the components of hubs of bounded work, by exact counts on their members' sets, a hub at a time."""
-    once = sets_of(docs, sets.join(members.select(F.col("x").alias("key")).distinct(), "key").select("doc_id", "key"), width)
+    once = sets_of(docs, sets.join(members.select(F.col("x").alias("key")).distinct(), "key").select("doc_id"), width)
     once = staged(spark, once, "hub-sets").dropDuplicates(["key"]).select(F.col("key").alias("x"), F.col("s").alias("sx"))
     return members.select("hub", "x", "comp", "hub_comp").join(once, "x").groupBy("hub").applyInArrow(linked_in_hub(percent), "a long, b long")
 
@@ -477,7 +482,7 @@ def across_by_differences(spark: SparkSession, docs: DataFrame, sets: DataFrame,
     """
     whole, less = 100 + percent, 100 - percent
     sets_at, near_at = fresh_dir(spark, "open-sets"), fresh_dir(spark, "open-members")
-    once = staged(spark, sets_of(docs, sets.join(members.select(F.col("x").alias("key")).distinct(), "key").select("doc_id", "key"), width), "open-sets", path=sets_at).dropDuplicates(["key"])
+    once = staged(spark, sets_of(docs, sets.join(members.select(F.col("x").alias("key")).distinct(), "key").select("doc_id"), width), "open-sets", path=sets_at).dropDuplicates(["key"])
     near = staged(spark, members.join(once.select(F.col("key").alias("x"), F.col("s").alias("sx")), "x"), "open-members", path=near_at)
     removed(spark, sets_at)
     held = near.select("hub", "many", F.explode("sx").alias("e")).groupBy("hub", "many", "e").agg(F.count("*").alias("f"))
@@ -510,7 +515,8 @@ def unreliable_pairs(spark: SparkSession, docs: DataFrame, weak: DataFrame, perc
     rest = sorted({(r.key, r.doc_id) for r in weak.collect()})
     for at in range(0, len(rest), block):
         part = spark.createDataFrame(rest[at : at + block], "key long, doc_id long")
-        sets = [(r.key, np.array(r.s, np.int64).view(np.uint64)) for r in sets_of(docs, part, width).collect()]
+        some = sets_of(docs, part, width).join(F.broadcast(part.select("key")), "key", "left_semi").dropDuplicates(["key"])
+        sets = [(r.key, np.array(r.s, np.int64).view(np.uint64)) for r in some.collect()]
         shared = spark.sparkContext.broadcast(sets)
 
         def run(batches, shared=shared):

@@ -491,6 +491,52 @@ def test_only_wanted_texts_are_exchanged(spark):
     assert partenum.likely(docs, spark.createDataFrame([], "_id long")).count() == 0
 
 
+def test_sets_are_made_where_the_texts_are(spark):
+    """However many sets are wanted, no join exchanges texts to tell their keys."""
+    docs = docs_of(spark, [(i, f"text {i}") for i in [None, *range(500)]])
+    shingle, ids = partenum.Shingler(), [None, 3, 499]
+    keys = {partenum.set_key(shingle(f"text {i}")) for i in ids}
+    wanted = spark.createDataFrame([(i, partenum.set_key(shingle(f"text {i}"))) for i in ids], "doc_id long, key long")
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        sets = partenum.sets_of(docs, wanted, 5)
+        assert "SortMergeJoin" not in sets._jdf.queryExecution().executedPlan().toString()
+        got = [r.key for r in sets.collect()]
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+    assert keys <= set(got) and len(got) <= len(keys) + 2
+
+
+def test_groups_of_the_same_members_go_on_once():
+    sig, key = [5, 5, 5, 9, 9, 9, 12, 12, 12], [1, 2, 3, 1, 2, 3, 1, 2, 4]
+    t = pa.table({"a": [np.array(sig, np.uint64).tobytes()], "b": [np.array(key, np.int64).tobytes()], "c": [np.full(9, 40, np.int32).tobytes()], "d": [np.ones(9, np.float32).tobytes()]})
+    got = partenum.hubs_of(75)(t).to_pylist()
+    assert sorted((r["sig"], r["x"], r["y"]) for r in got if r["kind"] == "g") == [(5, 1, 1), (5, 2, 1), (5, 3, 1), (12, 1, 1), (12, 2, 1), (12, 4, 1)]
+    assert {(r["x"], r["y"]) for r in got if r["kind"] == "p"} == {(1, 2), (1, 3), (1, 4)}
+
+
+def test_groups_are_split_in_one_exchange_by_group(spark, monkeypatch):
+    groups = spark.createDataFrame([(s, x, h, 40, 9) for s, h, m in ((1, 7, (7, 8, 9)), (2, 7, (7, 8)), (3, 8, (5, 8)), (4, 6, (6, 5))) for x in m], "sig long, x long, hub long, nx int, company int")
+    comps = spark.createDataFrame([(7, 7), (8, 7), (6, 5), (5, 5)], "v long, comp long")
+    exchanges, plain = [], partenum.staged
+
+    def counting(spark, df, name, few_files=False, **how):
+        exchanges.append(df._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning") + few_files)
+        return plain(spark, df, name, few_files=few_files, **how)
+
+    monkeypatch.setattr(partenum, "staged", counting)
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        got = {(r.sig, r.x, r.comp, r.hub_comp) for r in partenum.split_groups(spark, groups, comps).collect()}
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+    assert got == {(1, 7, 7, 7), (1, 8, 7, 7), (1, 9, 9, 7), (3, 5, 5, 7), (3, 8, 7, 7)}
+    # Both sides of the join with components, then the groups.
+    assert sum(exchanges) <= 3
+
+
 def test_suffix_tree_range_of_one_last_word_is_gone_through_in_parts():
     """All positions of a frequent last word meet in one range; its sums are those of the whole range at once, in less memory."""
     import tracemalloc
