@@ -31,9 +31,14 @@ def duplicates_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
     """Keeps one document of each component of near duplicates, the one that names it; documents without a shingle stay."""
     small_batches(spark)
     groups = partenum.near_duplicates(spark, docs)
-    keep = staged(spark, groups.filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_id")).distinct(), "kept-ids")
+    names = F.col("doc_id").eqNullSafe(F.col("component_id"))
+    of_id = staged(spark, groups.groupBy(F.col("doc_id").alias("_id")).agg(F.count("*").alias("n"), F.max(names).alias("stays")), "of-id")
+    # A row that the bitmap does not mark has its id for itself and stays; the others' texts go to their ids.
+    rows = partenum.marked(docs.select(*COLUMNS), of_id.filter("n > 1 OR NOT stays"))
+    keep = of_id.filter("stays").select("_id")
     # Rows that repeat an id with the same text are copies of one another too.
-    return docs.select(*COLUMNS).join(keep, F.col("doc_id").eqNullSafe(F.col("_id")), "left_semi").dropDuplicates(["doc_id", "text"])
+    checked = rows.filter("_marked").select(*COLUMNS).join(keep, F.col("doc_id").eqNullSafe(F.col("_id")), "left_semi").dropDuplicates(["doc_id", "text"])
+    return rows.filter("NOT _marked").select(*COLUMNS).unionByName(checked)
 
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

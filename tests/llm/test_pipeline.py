@@ -35,5 +35,23 @@ def test_stages(spark):
     assert Counter(r.doc_id for r in out.collect()) == expected
 
 
+def test_only_doubtful_texts_are_exchanged(spark, monkeypatch):
+    """Documents that stay and have their ids for themselves are not compared with others for that."""
+    text = lambda i: " ".join(f"w{i}x{j}" for j in range(30))
+    rows = [(i, text(i)) for i in range(300)] + [(400, text(7)), (None, text(8)), (401, text(9) + " more"), (12, text(12)), (13, text(500)), (13, text(13)), (402, None), (403, "")]
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t or "")) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    came, plain = [], type(docs).dropDuplicates
+
+    def counting(df, subset=None):
+        if subset == ["doc_id", "text"]:
+            came.append(df.count())
+        return plain(df, subset)
+
+    monkeypatch.setattr(type(docs), "dropDuplicates", counting)
+    got = Counter((r.doc_id, r.text) for r in cp.duplicates_stage(spark, docs, SF).collect())
+    assert got == Counter([(i, text(i)) for i in range(300)] + [(13, text(500)), (402, None), (403, "")])
+    assert came and came[0] <= 10
+
+
 def test_run(spark):
     assert cp.run(spark, SF).count() > 0
