@@ -68,3 +68,21 @@ def test_names_and_sources_come_from_given_tables(spark, tmp_path, name):
         assert len(got) == 2 * con.execute("SELECT count(*) FROM customer").fetchall()[0][0]
     if name in library.SQL:
         assert got == sorted(con.execute(library.SQL[name]).fetchall())
+
+
+def test_best_first_all_goes_over_all_orders(spark, monkeypatch):
+    """Every order is in one of the tables or in both, and the pairs are those of the SQL."""
+    import duckdb
+
+    from rowbridge.queries import methods
+    from rowbridge.sources.generator import OFFSET
+
+    con = duckdb.connect()
+    for table in ("orders", "documents"):
+        con.execute(f"CREATE VIEW {table} AS SELECT * FROM read_parquet('{SF}/{table}.parquet')")
+    seen, old = [], methods.best_first_topk
+    monkeypatch.setattr(methods, "best_first_topk", lambda spark, post, *a, **k: seen.append(post.select("side", "tid").distinct().collect()) or old(spark, post, *a, **k))
+    got = sorted(map(tuple, library.QUERIES["best_first_all"](spark, SF).collect()))
+    orders = {r[0] for r in con.execute("SELECT o_orderkey FROM orders").fetchall()}
+    assert {r.tid - OFFSET * r.side for r in seen[0]} == orders and len(seen[0]) == len(orders) + 50
+    assert got == sorted(con.execute(library.SQL["best_first_all"]).fetchall())
